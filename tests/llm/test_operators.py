@@ -74,8 +74,8 @@ def test_mix_meets_its_targets(spark, medium, awkward, which):
         assert 0 <= r.taken <= 2 * r.size
         by_target[r.source_size, round(r.target, 6)] += r.taken
     assert set(by_target) == {(size[s], round(target[s], 6)) for s in size}
-    for (_, t), n in by_target.items():
-        same = sum(1 for s in size if round(target[s], 6) == t)
+    for (z, t), n in by_target.items():
+        same = sum(1 for s in size if (size[s], round(target[s], 6)) == (z, t))
         assert abs(n - t * same) <= same
     assert sorted(map(tuple, got), key=str) == sorted(map(tuple, mix.shares(docs).collect()), key=str)
 
