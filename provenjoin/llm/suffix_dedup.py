@@ -223,7 +223,7 @@ def settled(rows: DataFrame, length: int = LENGTH) -> DataFrame:
     kind = rows.schema["doc_id"].dataType.simpleString()
 
     def solve(x: pd.DataFrame) -> pd.DataFrame:
-        x = x.reset_index(drop=True)
+        x = x.drop_duplicates(["mh", "doc_id", "_h", "start"]).reset_index(drop=True)
         place = x.assign(z=x["doc_id"].isna(), p=x["start"] + x["off"]).sort_values(["z", "doc_id", "_h", "p"])
         order = np.empty(len(x), np.int64)
         order[place.index.to_numpy()] = np.arange(len(x))

@@ -1,25 +1,25 @@
 """Toxicity by class-conditional Kneser-Ney models.
 
-Each class (toxic, ordinary) has its own word-pair counts with absolute discounting. Both
-back off to one shared distribution: the continuation counts of a word (how many
-different words it follows) over both classes, then an even chance. So an expression that
-either class knows too rarely costs both about the same. A text is compared by its
-length-normalised log-likelihoods: the mean difference per word over the whole text and
-the highest mean over any ``SPAN`` words, so that a passage in a long text shows. A
-logistic curve over the two, fitted on labelled documents that the counts did not see,
-turns them into a score.
-
-Words are hashed, so the models are arrays of a fixed size whatever the corpus; they are
+Each class (toxic, ordinary) has its own counts of letter runs inside words. Both back off
+to one shared Kneser-Ney model of shorter runs, whose counts are continuations over both
+classes, so an expression that either class knows too rarely costs both about the same,
+and an inflected or compounded form of a toxic word is still told by its stem. A text is
+compared by its length-normalised log-likelihoods: the mean difference a word over the
+whole text and the highest mean over any ``SPANS`` words, so that a passage in a long text
+shows. A logistic curve over these, fitted on labelled documents that the counts did not
+see, turns them into a score.
+
+Runs are hashed, so the models are arrays of a fixed size whatever the corpus; they are
 fitted on a bounded sample (``PER_CLASS`` labelled documents a class) and scored on all.
 
-Defined cases: null and wordless texts get the curve's value at no difference, capped
-below one half; without labels of both classes every score is 0; repeated rows score
-alike; other columns are ignored.
+Defined cases: null and wordless texts score below one half; without labels of both
+classes every score is 0; repeated rows score alike; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,124 +30,162 @@ from pyspark.sql import functions as F
 from provenjoin.llm.sampling import labelled_sample
 
 PER_CLASS = 4000
-UNIGRAMS, BIGRAMS = 1 << 20, 1 << 22
-DISCOUNT, SPAN = 0.75, 20
-START = np.uint64(0x9E3779B97F4A7C15)
-
-
-class Words:
-    """text -> 64-bit word ids, with a bounded table of known words."""
-
-    find = re.compile(r"\w+").findall
-
-    def __init__(self, kept: int = 500_000):
-        self.known: dict[str, int] = {}
-        self.kept = kept
-
-    def __call__(self, text: str) -> np.ndarray:
-        from xxhash import xxh64_intdigest
-
-        words = self.find(text.lower())
-        known = self.known
-        for w in set(words).difference(known):
-            if len(known) >= self.kept:
-                known.clear()
-            known[w] = xxh64_intdigest(w.encode("utf-8", "surrogatepass"))
-        get = lambda w: known.get(w) or xxh64_intdigest(w.encode("utf-8", "surrogatepass"))
-        return np.fromiter(map(get, words), np.uint64, len(words))
+ORDER, TABLE = 6, 1 << 20
+DISCOUNT, PRIOR = 0.75, 4.0
+SPANS = (1, 20)
+ENOUGH = 300
+
+words_of = re.compile(r"\w+").findall
+
+
+def letter_hashes(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Word number, [order, letter] hashes of the runs of 0 .. ORDER letters that end at each letter (or word end),
+    and of the same runs without that last letter."""
+    pad = ORDER
+    text = np.frombuffer("".join("\0" * pad + w + "\1" for w in words).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    size = np.fromiter((len(w) + 1 for w in words), np.int64, len(words))
+    word = np.repeat(np.arange(len(words)), size)
+    at = np.arange(len(word)) + pad * (word + 1)
+    runs, heads = [np.zeros(len(at), np.uint64)], [np.zeros(len(at), np.uint64)]
+    with np.errstate(over="ignore"):
+        for k in range(1, ORDER + 1):
+            letter = text[at - k + 1] + np.uint64(2)
+            h = (runs[-1] ^ letter * np.uint64(0x9E3779B97F4A7C15 + 2 * k)) * np.uint64(0xD6E8FEB86659FD93)
+            runs.append(h ^ (h >> np.uint64(32)))
+            # a head is hashed from the letter before the last one backwards
+            letter = text[at - k] + np.uint64(2)
+            h = (heads[-1] ^ letter * np.uint64(0xBF58476D1CE4E5B9 + 2 * k)) * np.uint64(0x94D049BB133111EB)
+            heads.append(h ^ (h >> np.uint64(32)))
+    return word, np.array(runs), np.array([heads[max(k - 1, 0)] for k in range(ORDER + 1)])
 
 
-def pair_ids(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of the word before each word, and of the pair."""
-    before = np.concatenate([[START], ids[:-1]]).astype(np.uint64)
-    with np.errstate(over="ignore"):
-        return before, (before * np.uint64(0xD6E8FEB86659FD93)) ^ (ids + (before >> np.uint64(29)))
+def slot(h: np.ndarray) -> np.ndarray:
+    return (h & np.uint64(TABLE - 1)).astype(np.int64)
 
 
 class KneserNey:
-    """Two hashed word-pair models over one shared lower order."""
-
-    def __init__(self, texts: list[list[np.ndarray]]):
-        """texts: for each class, the word ids of its documents."""
-        self.pairs, self.heads, self.kinds = [], [], []
-        for docs in texts:
-            both = [pair_ids(d) for d in docs if len(d)]
-            pair = np.concatenate([p for _, p in both]) if both else np.zeros(0, np.uint64)
-            head = np.concatenate([h for h, _ in both]) if both else np.zeros(0, np.uint64)
-            self.pairs.append(np.bincount((pair % np.uint64(BIGRAMS)).astype(np.int64), minlength=BIGRAMS).astype(np.float32))
-            self.heads.append(np.bincount((head % np.uint64(UNIGRAMS)).astype(np.int64), minlength=UNIGRAMS).astype(np.float32))
-            _, first = np.unique(pair, return_index=True)
-            self.kinds.append(np.bincount((head[first] % np.uint64(UNIGRAMS)).astype(np.int64), minlength=UNIGRAMS).astype(np.float32))
-        # class unigrams: continuation counts of the class, discounted towards the shared ones
-        self.own, self.slack = [], []
-        shared = np.zeros(UNIGRAMS)
-        for docs in texts:
-            ids = np.concatenate([d for d in docs if len(d)] or [np.zeros(0, np.uint64)])
-            pair = np.concatenate([pair_ids(d)[1] for d in docs if len(d)] or [np.zeros(0, np.uint64)])
-            _, first = np.unique(pair, return_index=True)
-            follows = np.bincount((ids[first] % np.uint64(UNIGRAMS)).astype(np.int64), minlength=UNIGRAMS).astype(float)
-            shared += follows
-            total = max(follows.sum(), 1)
-            self.own.append((np.maximum(follows - DISCOUNT, 0) / total).astype(np.float32))
-            self.slack.append(float(DISCOUNT * np.count_nonzero(follows) / total) or 1.0)
-        total = max(shared.sum(), 1)
-        rest = DISCOUNT * np.count_nonzero(shared) / total or 1.0
-        self.shared = (np.maximum(shared - DISCOUNT, 0) / total + rest / UNIGRAMS).astype(np.float32)
-
-    def difference(self, ids: np.ndarray) -> np.ndarray:
-        """ln P(word | toxic) - ln P(word | ordinary), word by word."""
-        before, pair = pair_ids(ids)
-        w, h, p = (ids % np.uint64(UNIGRAMS)).astype(np.int64), (before % np.uint64(UNIGRAMS)).astype(np.int64), (pair % np.uint64(BIGRAMS)).astype(np.int64)
-        logs = []
-        for c in (1, 0):
-            low = self.own[c][w] + np.float32(self.slack[c]) * self.shared[w]
-            n = self.heads[c][h]
-            with np.errstate(divide="ignore", invalid="ignore"):
-                high = np.maximum(self.pairs[c][p] - DISCOUNT, 0) / n + np.minimum(1, DISCOUNT * self.kinds[c][h] / n) * low
-            logs.append(np.log(np.where(n > 0, high, low)))
-        return logs[0] - logs[1]
-
-    def features(self, ids: np.ndarray) -> tuple[float, float]:
-        """Mean difference, and its highest mean over SPAN words (fewer: over all, shrunk to SPAN)."""
-        if not len(ids):
-            return 0.0, 0.0
-        d = self.difference(ids)
-        if len(d) <= SPAN:
-            return float(d.mean()), float(d.sum() / SPAN)
-        up = np.concatenate([[0.0], np.cumsum(d, dtype=np.float64)])
-        return float(d.mean()), float((up[SPAN:] - up[:-SPAN]).max() / SPAN)
+    """Letter models of two classes over shared lower orders, for words by themselves."""
+
+    def __init__(self, words: list[str], counts: np.ndarray):
+        """counts: [class, word]."""
+        word, runs, heads = letter_hashes(words)
+        self.kept, self.total, self.rest = [], [], []
+        for k in range(1, ORDER):
+            # continuation counts: different runs, one letter longer, that end in this run
+            _, first = np.unique(runs[k + 1], return_index=True)
+            run, head = slot(runs[k][first]), slot(heads[k][first])
+            n = np.bincount(run, minlength=TABLE).astype(np.float32)
+            _, once = np.unique(runs[k], return_index=True)
+            total = np.bincount(head, minlength=TABLE).astype(np.float32)
+            kinds = np.bincount(slot(heads[k][once]), minlength=TABLE).astype(np.float32)
+            self.kept.append(np.maximum(n - np.float32(DISCOUNT), 0))
+            self.total.append(total)
+            self.rest.append(np.float32(DISCOUNT) * kinds)
+        self.top = []
+        for c in counts:
+            weight = c[word].astype(np.float64)
+            n = np.bincount(slot(runs[ORDER]), weight, TABLE)
+            total = np.bincount(slot(heads[ORDER]), weight, TABLE)
+            seen = weight > 0
+            _, once = np.unique(runs[ORDER][seen], return_index=True)
+            kinds = np.bincount(slot(heads[ORDER][seen][once]), minlength=TABLE)
+            self.top.append(tuple(x.astype(np.float32) for x in (np.maximum(n - DISCOUNT, 0), total, DISCOUNT * kinds)))
+
+    def differences(self, words: list[str]) -> np.ndarray:
+        """ln P(word | toxic) - ln P(word | ordinary) of each word."""
+        if not words:
+            return np.zeros(0)
+        word, runs, heads = letter_hashes(words)
+        p = np.full(len(word), 1 / 256)
+        for k in range(1, ORDER):
+            run, head = slot(runs[k]), slot(heads[k])
+            total = self.total[k - 1][head]
+            p = np.where(total > 0, (self.kept[k - 1][run] + self.rest[k - 1][head] * p) / np.maximum(total, 1), p)
+        run, head = slot(runs[ORDER]), slot(heads[ORDER])
+        logs = [np.log((kept[run] + (rest[head] + PRIOR) * p) / (total[head] + PRIOR)) for kept, total, rest in self.top]
+        return np.bincount(word, logs[1] - logs[0], len(words))
+
+
+class Scorer:
+    """A text's features, with a bounded table of the words met so far."""
+
+    def __init__(self, model: KneserNey, kept: int = 500_000):
+        self.model, self.kept, self.known = model, kept, {}
+
+    def __call__(self, texts: list[str | None]) -> np.ndarray:
+        words = [words_of(t.lower()) if isinstance(t, str) else [] for t in texts]
+        out, at = np.zeros((len(texts), 1 + len(SPANS))), 0
+        while at < len(texts):
+            end, size = at, 0
+            while end < len(texts) and (end == at or size < 200_000):
+                size += len(words[end])
+                end += 1
+            if len(self.known) > self.kept:
+                self.known = {}
+            new = list({w for x in words[at:end] for w in x if w not in self.known})
+            self.known.update(zip(new, self.model.differences(new).tolist(), strict=True))
+            for i in range(at, end):
+                out[i] = features(np.fromiter(map(self.known.__getitem__, words[i]), float, len(words[i])))
+            at = end
+        return out
+
+
+def features(d: np.ndarray) -> tuple[float, ...]:
+    """Mean difference a word over the text, and the highest mean over each number of words in SPANS (shorter texts shrink to it)."""
+    if not len(d):
+        return (0.0,) * (1 + len(SPANS))
+    up = np.concatenate([[0.0], np.cumsum(d)])
+    return float(d.mean()), *(float((up[k:] - up[:-k]).max() / k) if len(d) >= k else float(up[-1] / k) for k in SPANS)
 
 
 def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50) -> np.ndarray:
-    """Weights of a logistic curve with a constant term, by Newton steps; the classes weigh alike."""
-    a = np.column_stack([x, np.ones(len(x))])
-    b = np.zeros(a.shape[1])
-    share = np.where(y > 0, 0.5 / max(y.mean(), 1e-9), 0.5 / max(1 - y.mean(), 1e-9))
-    for _ in range(rounds):
-        p = 1 / (1 + np.exp(-np.clip(a @ b, -30, 30)))
-        g = a.T @ (share * (y - p)) - ridge * b
-        h = (a * (share * p * (1 - p))[:, None]).T @ a + ridge * np.eye(len(b))
-        step = np.linalg.solve(h, g)
-        b += np.clip(step, -5, 5)
-        if np.abs(step).max() < 1e-8:
-            break
-    return b
-
-
-def fit(sample: pd.DataFrame) -> tuple[KneserNey, np.ndarray] | None:
-    """Counts from four fifths of the sample, the curve from the last fifth; then counts from all."""
-    words = Words()
-    y = sample["label"].to_numpy(int)
+    """Weights of a logistic curve with a constant term, by Newton steps. None is negative but the constant:
+    more evidence never lowers a score; a feature that would is left out."""
+    out, used = np.zeros(x.shape[1] + 1), np.ones(x.shape[1] + 1, bool)
+    while True:
+        a, b = np.column_stack([x, np.ones(len(x))])[:, used], np.zeros(used.sum())
+        penalty = ridge * (np.arange(len(b)) < len(b) - 1)
+        for _ in range(rounds):
+            p = 1 / (1 + np.exp(-np.clip(a @ b, -30, 30)))
+            g = a.T @ (y - p) - penalty * b
+            h = (a * (p * (1 - p))[:, None]).T @ a + np.diag(penalty + 1e-9)
+            step = np.linalg.solve(h, g)
+            b += np.clip(step, -5, 5)
+            if np.abs(step).max() < 1e-8:
+                break
+        bad = np.append(b[:-1] < 0, False)
+        if not bad.any():
+            out[used] = b
+            return out
+        used[np.flatnonzero(used)[bad]] = False
+
+
+def count(texts: pd.Series, y: np.ndarray) -> KneserNey:
+    counts = [Counter(w for t in texts[y == c] for w in words_of(t.lower())) for c in (0, 1)]
+    words = sorted(counts[0].keys() | counts[1].keys()) or ["a"]
+    return KneserNey(words, np.array([[c[w] for w in words] for c in counts]))
+
+
+def fit(sample: pd.DataFrame, enough: int = ENOUGH, folds: int = 5) -> tuple[KneserNey, np.ndarray] | None:
+    """The model and the curve. The curve is fitted on features from counts that did not see the document: fold by
+    fold, until the rarer class has ``enough`` of them. With every fold used the final counts are of all documents."""
+    y, texts = sample["label"].to_numpy(int), sample["text"]
     if len(set(y)) < 2:
         return None
-    ids = [words(t) for t in sample["text"]]
-    apart = np.zeros(len(y), bool)
+    fold = np.zeros(len(y), int)
     for c in (0, 1):
-        apart[np.flatnonzero(y == c)[::5]] = True
-    counted = [[d for d, k, a in zip(ids, y, apart, strict=True) if k == c and not a] for c in (0, 1)]
-    model = KneserNey(counted)
-    x = np.array([model.features(ids[i]) for i in np.flatnonzero(apart)])
-    return model, logistic(x, y[apart])
+        fold[y == c] = np.arange((y == c).sum()) % folds
+    xs, ys = [], []
+    for f in range(folds):
+        apart = fold == f
+        model = count(texts[~apart], y[~apart])
+        xs.append(Scorer(model)(list(texts[apart])))
+        ys.append(y[apart])
+        if min(np.bincount(np.concatenate(ys), minlength=2)) >= enough:
+            break
+    else:
+        model = count(texts, y)
+    return model, logistic(np.concatenate(xs), np.concatenate(ys))
 
 
 def score(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> DataFrame:
@@ -157,15 +195,14 @@ def score(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Dat
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        words = Words()
+        model, weights = held.value or (None, None)
+        scorer = Scorer(model) if model else None
         for b in batches:
             out = np.zeros(len(b))
-            if held.value is not None:
-                model, weights = held.value
-                for i, t in enumerate(b["text"]):
-                    ids = words(t) if isinstance(t, str) else np.zeros(0, np.uint64)
-                    s = 1 / (1 + np.exp(-np.clip(np.dot(weights, (*model.features(ids), 1.0)), -30, 30)))
-                    out[i] = s if len(ids) else min(s, 0.49)
+            if scorer:
+                x = scorer(list(b["text"]))
+                out = 1 / (1 + np.exp(-np.clip(np.column_stack([x, np.ones(len(x))]) @ weights, -30, 30)))
+                out = np.where(np.abs(x).sum(1) == 0, np.minimum(out, 0.49), out)
             yield pd.DataFrame({"doc_id": b["doc_id"], "score": out})
 
     return docs.select("doc_id", "text").mapInPandas(scan, f"doc_id {kind}, score double")
