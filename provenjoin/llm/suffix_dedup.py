@@ -12,8 +12,9 @@ two sends on only stretches whose anchor occurs again (a bitmap of those anchors
 the tasks while it is of a bounded size; beyond it a semi join does the same) and sorts
 them by the remaining digits, 8 bytes each, the outermost first. What is equal after the
 last digit are exactly the repeated strings; all but the earliest of a group are covered.
-Anchors with more than ``HOT`` occurrences are taken out of that sort: their strings are
-grouped by a 128-bit digest with map-side combination, so no task holds a hot anchor.
+Anchors with more than ``HOT`` occurrences are taken out of that sort: equal stretches
+are told first, next to each other where they are read and then by text, and the strings of
+the distinct ones are grouped by a 128-bit digest, so no task holds all of a hot anchor.
 
 Defined cases: null text is no bytes; texts under ``LENGTH`` bytes lose nothing; rows with
 equal doc_id and text are one document, with the same result for each row; null doc_id
@@ -133,15 +134,25 @@ def has(bitmap: np.ndarray, bits: int, mh: np.ndarray) -> np.ndarray:
     return (bitmap[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1
 
 
-def stretches(docs: DataFrame, again: tuple[bytes, int] | None, hot: tuple[bytes, int], want_hot: bool, length: int = LENGTH) -> DataFrame:
-    """Text around repeated anchors: mh, doc_id, _h, start, n, off (anchor less start) and text of n + length - 1 bytes;
-    with ``want_hot`` the strings of hot anchors instead: doc_id, _h, start, d1, d2 (their digest)."""
+COLD, SAME, SETTLED = 0, 1, 2
+
+
+def earlier_first(x: pd.DataFrame) -> pd.DataFrame:
+    """Rows in the order of documents and places."""
+    return x.assign(z=x["doc_id"].isna(), p=x["start"] + x["off"]).sort_values(["z", "doc_id", "_h", "p"], kind="stable").drop(columns=["z", "p"])
+
+
+def stretches(docs: DataFrame, again: tuple[bytes, int] | None, hot: tuple[bytes, int], length: int = LENGTH) -> DataFrame:
+    """Text around repeated anchors: key, mh, doc_id, _h, start, n, off (anchor less start), state and text of
+    n + length - 1 bytes. A stretch is keyed by its anchor, or by its text if the anchor is hot; of equal hot
+    stretches that lie near each other only the earliest goes on, the others are settled here."""
     sc = docs.sparkSession.sparkContext
     held = sc.broadcast((again, hot))
     kind = docs.schema["doc_id"].dataType.simpleString()
+    columns = ["key", "mh", "doc_id", "_h", "start", "n", "off", "state", "text"]
 
     def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        from xxhash import xxh3_128_digest
+        from xxhash import xxh3_64_intdigest
 
         again, hot = held.value
         maps = [(np.frombuffer(x[0], np.uint8), x[1]) if x else None for x in (again, hot)]
@@ -149,25 +160,25 @@ def stretches(docs: DataFrame, again: tuple[bytes, int] | None, hot: tuple[bytes
             ids, hs = batch["doc_id"], batch["_h"].to_numpy()
             for b, ends, whose, where in laid_out(as_bytes(batch["text"]), length=length):
                 mh, place, first, n = anchors(b, ends, length)
-                keep = has(*maps[1], mh) == want_hot
                 if maps[0]:
-                    keep &= has(*maps[0], mh)
-                mh, place, first, n = mh[keep], place[keep], first[keep], n[keep]
+                    keep = has(*maps[0], mh)
+                    mh, place, first, n = mh[keep], place[keep], first[keep], n[keep]
                 part = np.searchsorted(ends, first, "right")
                 doc = whose[part]
                 start = first - np.concatenate([[0], ends[:-1]])[part] + where[part]
                 raw = b.tobytes()
-                if want_hot:
-                    each = np.repeat(np.arange(len(n)), n)
-                    p = np.arange(len(each)) - np.repeat(np.cumsum(n) - n, n)
-                    d = np.frombuffer(b"".join([xxh3_128_digest(raw[x : x + length]) for x in (first[each] + p).tolist()]), ">i8").reshape(-1, 2).astype(np.int64)
-                    yield pd.DataFrame({"doc_id": ids.iloc[doc[each]].to_numpy(), "_h": hs[doc[each]], "start": start[each] + p, "d1": d[:, 0], "d2": d[:, 1]})
-                else:
-                    text = [raw[x : x + k + length - 1] for x, k in zip(first.tolist(), n.tolist(), strict=True)]
-                    yield pd.DataFrame({"mh": mh, "doc_id": ids.iloc[doc].to_numpy(), "_h": hs[doc], "start": start, "n": n, "off": place - first, "text": text})
+                text = [raw[x : x + k + length - 1] for x, k in zip(first.tolist(), n.tolist(), strict=True)]
+                is_hot = has(*maps[1], mh)
+                out = pd.DataFrame({"key": mh, "mh": mh, "doc_id": ids.iloc[doc].to_numpy(), "_h": hs[doc], "start": start, "n": n, "off": place - first, "state": np.where(is_hot, SAME, COLD), "text": text})
+                if is_hot.any():
+                    some = earlier_first(out[is_hot])
+                    later = some.duplicated("text")
+                    some.loc[later, ["state", "text"]] = SETTLED, b""
+                    some["key"] = [xxh3_64_intdigest(t) - (1 << 63) if t else k for t, k in zip(some["text"], some["_h"], strict=True)]
+                    out = pd.concat([out[~is_hot], some])
+                yield out[columns]
 
-    schema = f"doc_id {kind}, _h long, start long, d1 long, d2 long" if want_hot else f"mh long, doc_id {kind}, _h long, start long, n long, off long, text binary"
-    return docs.select("doc_id", "_h", "text").mapInPandas(scan, schema)
+    return docs.select("doc_id", "_h", "text").mapInPandas(scan, f"key long, mh long, doc_id {kind}, _h long, start long, n long, off long, state int, text binary")
 
 
 def repeats(mh: np.ndarray, off: np.ndarray, n: np.ndarray, texts: list[bytes], order: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
@@ -177,7 +188,7 @@ def repeats(mh: np.ndarray, off: np.ndarray, n: np.ndarray, texts: list[bytes],
     the others are sorted by digits of 8 bytes, each pass only those whose group still has two.
     """
     none = np.zeros(0, np.int64)
-    _, same = np.unique(np.array(texts, object), return_inverse=True) if len(texts) else (none, none)
+    same = pd.factorize(np.array(texts, object))[0] if len(texts) else none
     kinds = pd.DataFrame({"mh": mh, "off": off, "same": same, "order": order, "row": np.arange(len(mh))}).sort_values(["mh", "off", "same", "order"])
     repeat = kinds.duplicated(["mh", "off", "same"]).to_numpy()
     whole = kinds["row"].to_numpy()[repeat]
@@ -219,30 +230,46 @@ def repeats(mh: np.ndarray, off: np.ndarray, n: np.ndarray, texts: list[bytes],
 
 
 def settled(rows: DataFrame, length: int = LENGTH) -> DataFrame:
-    """(doc_id, _h, start, stop): bytes covered by later copies of repeated strings of ``stretches``."""
+    """(doc_id, _h, start, stop, d1, d2) from ``stretches``: spans covered by later copies, with null d1 and d2, and
+    the strings of stretches with a hot anchor, first of their text, with a digest to compare them by."""
     kind = rows.schema["doc_id"].dataType.simpleString()
+    columns = ["doc_id", "_h", "start", "stop", "d1", "d2"]
 
     def solve(x: pd.DataFrame) -> pd.DataFrame:
-        x = x.drop_duplicates(["mh", "doc_id", "_h", "start"]).reset_index(drop=True)
-        place = x.assign(z=x["doc_id"].isna(), p=x["start"] + x["off"]).sort_values(["z", "doc_id", "_h", "p"])
-        order = np.empty(len(x), np.int64)
-        order[place.index.to_numpy()] = np.arange(len(x))
-        r, s = repeats(x["mh"].to_numpy(), x["off"].to_numpy(), x["n"].to_numpy(), list(x["text"]), order, length)
-        o = np.lexsort((s, r))
-        r, s = r[o], s[o]
-        cut = np.flatnonzero(np.append(True, (r[1:] != r[:-1]) | (s[1:] != s[:-1] + 1))) if len(r) else np.zeros(0, int)
-        last = np.append(cut[1:], len(r)) - 1 if len(r) else cut
-        one, begin = x.iloc[r[cut]], x["start"].to_numpy()
-        return pd.DataFrame({"doc_id": one["doc_id"].to_numpy(), "_h": one["_h"].to_numpy(), "start": begin[r[cut]] + s[cut], "stop": begin[r[cut]] + s[last] + length})
+        from xxhash import xxh3_128_digest
+
+        out = [x[x["state"] == SETTLED].assign(stop=lambda y: y["start"] + y["n"] - 1 + length)]
+        hot = x[x["state"] == SAME]
+        if len(hot):
+            # rows that repeat a document tell the same place twice; neither is later
+            hot = earlier_first(hot.drop_duplicates(["text", "doc_id", "_h", "start"]))
+            later = hot.duplicated("text")
+            out.append(hot[later].assign(stop=lambda y: y["start"] + y["n"] - 1 + length))
+            new = hot[~later]
+            each = new.loc[new.index.repeat(new["n"])] if new.index.is_unique else new.reset_index(drop=True).loc[lambda y: y.index.repeat(y["n"])]
+            s = np.concatenate([np.arange(k) for k in new["n"]] or [np.zeros(0, int)])
+            d = np.frombuffer(b"".join(xxh3_128_digest(t[k : k + length]) for t, n in zip(new["text"], new["n"], strict=True) for k in range(n)), ">i8").reshape(-1, 2).astype(np.int64)
+            out.append(each.assign(start=each["start"].to_numpy() + s, stop=each["start"].to_numpy() + s + length, d1=pd.array(d[:, 0], "Int64"), d2=pd.array(d[:, 1], "Int64")))
+        cold = x[x["state"] == COLD].drop_duplicates(["mh", "doc_id", "_h", "start"])
+        if len(cold):
+            cold = earlier_first(cold)
+            r, s = repeats(cold["mh"].to_numpy(), cold["off"].to_numpy(), cold["n"].to_numpy(), list(cold["text"]), np.arange(len(cold)), length)
+            o = np.lexsort((s, r))
+            r, s = r[o], s[o]
+            cut = np.flatnonzero(np.append(True, (r[1:] != r[:-1]) | (s[1:] != s[:-1] + 1))) if len(r) else np.zeros(0, int)
+            last = np.append(cut[1:], len(r)) - 1 if len(r) else cut
+            begin = cold["start"].to_numpy()[r]
+            out.append(cold.iloc[r[cut]][["doc_id", "_h"]].assign(start=begin[cut] + s[cut], stop=begin[cut] + s[last] + length))
+        return pd.concat([y.reindex(columns=columns) for y in out if len(y)] or [x.reindex(columns=columns)[:0]]).astype({"d1": "Int64", "d2": "Int64"})
 
     def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[pd.DataFrame] = []
         size = 0
         for b in batches:
             while len(b):
-                # up to the last change of anchor; equal anchors stay together
-                change = np.flatnonzero(np.diff(b["mh"].to_numpy())) + 1
-                if held and b["mh"].iloc[0] != held[-1]["mh"].iloc[-1]:
+                # up to the last change of key; equal keys stay together
+                change = np.flatnonzero(np.diff(b["key"].to_numpy())) + 1
+                if held and b["key"].iloc[0] != held[-1]["key"].iloc[-1]:
                     change = np.append(0, change)
                 enough = change[change + size >= ROWS_AT_ONCE]
                 if not len(enough):
@@ -250,12 +277,12 @@ def settled(rows: DataFrame, length: int = LENGTH) -> DataFrame:
                     size += len(b)
                     break
                 e = int(enough[0])
-                yield solve(pd.concat([*held, b.iloc[:e]]) if held else b.iloc[:e])
+                yield solve(pd.concat([*held, b.iloc[:e]], ignore_index=True))
                 held, size, b = [], 0, b.iloc[e:]
         if held:
-            yield solve(pd.concat(held))
+            yield solve(pd.concat(held, ignore_index=True))
 
-    return rows.repartition("mh").sortWithinPartitions("mh").mapInPandas(scan, f"doc_id {kind}, _h long, start long, stop long")
+    return rows.repartition("key").sortWithinPartitions("key").mapInPandas(scan, f"doc_id {kind}, _h long, start long, stop long, d1 long, d2 long")
 
 
 def removed_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT, max_bits: int = MAX_BITS) -> DataFrame:
@@ -266,19 +293,19 @@ def removed_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT, max_bit
     size = lambda k: max(1 << 15, 1 << (16 * k - 1).bit_length()) if k else 1 << 15
     hot_map = (bitmap_of(again.where(F.col("n") > hot), "mh", min(max_bits, size(n_hot))), min(max_bits, size(n_hot)))
     some = (bitmap_of(again, "mh", size(n)), size(n)) if size(n) <= max_bits else None
-    rows = stretches(docs, some, hot_map, False, length)
+    rows = stretches(docs, some, hot_map, length)
     if some is None:
         rows = rows.join(again.select("mh"), "mh", "left_semi")
-    out = settled(rows, length)
+    out = materialise(settled(rows, length), "spans")
+    discard(again)
+    spans = out.where("d1 is null").select("doc_id", "_h", "start", "stop")
     if n_hot:
-        strings = materialise(stretches(docs, some, hot_map, True, length), "hot-strings")
+        strings = out.where("d1 is not null")
         place = F.struct(F.col("doc_id").isNull().alias("z"), F.col("doc_id").alias("d"), F.col("_h").alias("h"), F.col("start").alias("p"))
         firsts = strings.groupBy("d1", "d2").agg(F.min(place).alias("_first"), F.max(place).alias("_last")).where("_first < _last").drop("_last")
         later = strings.join(firsts, ["d1", "d2"]).where(place != F.col("_first"))
-        out = out.unionByName(later.select("doc_id", "_h", "start", (F.col("start") + length).alias("stop")))
-    out = materialise(out, "spans")
-    discard(again)
-    return out
+        spans = spans.unionByName(later.select("doc_id", "_h", "start", "stop"))
+    return spans
 
 
 def unite(spans: list[tuple[int, int]]) -> list[list[int]]:
