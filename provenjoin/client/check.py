@@ -44,7 +44,7 @@ def check_range(proof: Proof, key: PublicKey, expect: dict | None = None) -> Ver
     rows = C.with_key(proof.sections["rows_s"], h["key"])
     limits = (proof.terms["lo"], proof.terms["hi"])
     asked = interval(rows, *limits)
-    rules = {"root_s": C.root_rule(C.leaves(proof.sections["rows_s"], h), proof.sections["digests_s"], h), "boundaries": C.closed_rule(C.gaps(rows, h["n"]), asked)}
+    rules = {"root_s": C.root_rule(C.leaves(proof.sections["rows_s"], h), proof.sections["digests_s"], h), "boundaries": C.closed_rule(C.gaps(rows, h["n"]), asked, h["n"] + 2)}
     return judge(ok, rules, in_range(rows, limits).select("row.*"))
 
 
@@ -78,7 +78,7 @@ def check_one_index(proof: Proof, key: PublicKey, expect: dict | None = None) ->
         "seal_r": C.root_rule(C.leaves(proof.sections["rows_r"], hr, "seq"), None, hr),
         "ranks": C.rank_rule(proof.sections["ranks"].withColumn("side", F.lit(0)), r.select(F.lit(0).alias("side"), "seq", "k")),
         "root_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs), proof.sections["digests_s"], hs),
-        "boundaries": C.closed_rule(C.gaps(s, hs["n"], band), spans),
+        "boundaries": C.closed_rule(C.gaps(s, hs["n"], band), spans, hs["n"] + hr["n"] + 1),
     }
     if "marks_r" in proof.sections:
         marked = asked.join(proof.sections["marks_r"], "seq", "left").select("k", F.coalesce("mark", F.lit(False)).alias("mark"))
@@ -95,18 +95,18 @@ def check_two_index(proof: Proof, key: PublicKey, expect: dict | None = None) ->
     r, s = C.with_key(proof.sections["rows_r"], hr["key"]), C.with_key(proof.sections["rows_s"], hs["key"])
     gaps_r, gaps_s = C.gaps(r, hr["n"], band), C.gaps(s, hs["n"])
     wide_s = C.gaps(s, hs["n"], band) if band else gaps_s
-    asked_r, asked_s = in_range(r, limits), in_range(s, limits)
+    asked_r, asked_s, both = in_range(r, limits), in_range(s, limits), hr["n"] + hs["n"] + 2
     rules = {
         "root_r": C.root_rule(C.leaves(proof.sections["rows_r"], hr), proof.sections["digests_r"], hr),
         "root_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs), proof.sections["digests_s"], hs),
-        "boundaries_s": C.closed_rule(wide_s, C.points(asked_r)),
+        "boundaries_s": C.closed_rule(wide_s, C.points(asked_r), both),
     }
     if limits:
         # nothing of R is hidden in the range, so what S hides there has no partner
-        rules["hidden"] = C.closed_rule(gaps_r, interval(r, *limits))
+        rules["hidden"] = C.closed_rule(gaps_r, interval(r, *limits), both)
     else:
-        rules["boundaries_r"] = C.closed_rule(gaps_r, C.points(asked_s))
-        rules["hidden"] = C.disjoint_rule(gaps_r, gaps_s)
+        rules["boundaries_r"] = C.closed_rule(gaps_r, C.points(asked_s), both)
+        rules["hidden"] = C.disjoint_rule(gaps_r, gaps_s, both)
     return judge(ok, rules, joined(asked_r, asked_s, band))
 
 

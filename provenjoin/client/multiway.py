@@ -12,9 +12,9 @@ from provenjoin.functions.signing import PublicKey
 from provenjoin.proof import Proof
 
 
-def _split(s: DataFrame, hidden: DataFrame) -> tuple[DataFrame, DataFrame]:
+def _split(s: DataFrame, hidden: DataFrame, most: int) -> tuple[DataFrame, DataFrame]:
     """S rows whose key is closed in R, and those that were handed on unprobed."""
-    unprobed = C.open_keys(hidden, s)
+    unprobed = C.open_keys(hidden, s, most)
     return s.join(unprobed, "k", "left_anti"), s.join(unprobed, "k", "left_semi").select("k", "row")
 
 
@@ -26,15 +26,15 @@ def first_operator(proof: Proof, key: PublicKey, expect: dict | None = None) ->
         (hr, _), (hs, _) = proof.headers["r"], proof.headers["s"]
         r, s = C.with_key(p["rows_r"], hr["key"]), C.with_key(p["rows_s"], hs["key"])
         gaps_r, gaps_s = C.gaps(r, hr["n"]), C.gaps(s, hs["n"])
-        rules = {"root_r": C.root_rule(C.leaves(p["rows_r"], hr), p["digests_r"], hr), "root_s": C.root_rule(C.leaves(p["rows_s"], hs), p["digests_s"], hs), "boundaries_s": C.closed_rule(gaps_s, C.points(r)), "hidden": C.disjoint_rule(gaps_r, gaps_s)}
-        probed, handed = _split(s, gaps_r)
+        rules = {"root_r": C.root_rule(C.leaves(p["rows_r"], hr), p["digests_r"], hr), "root_s": C.root_rule(C.leaves(p["rows_s"], hs), p["digests_s"], hs), "boundaries_s": C.closed_rule(gaps_s, C.points(r), hr["n"] + hs["n"] + 2), "hidden": C.disjoint_rule(gaps_r, gaps_s, hr["n"] + hs["n"] + 2)}
+        probed, handed = _split(s, gaps_r, hr["n"] + hs["n"] + 2)
         return ok, rules, joined(r, probed), handed
     if proof.method == "one_index_on_demand":
         ok = signed(proof, key, {"r": "tree", "s": "seal"}, expect)
         (hr, _), (hs, _) = proof.headers["r"], proof.headers["s"]
         r, s = C.with_key(p["rows_r"], hr["key"]), C.with_key(p["rows_s"], proof.terms["s_key"], "seq")
         rules = {"root_r": C.root_rule(C.leaves(p["rows_r"], hr), p["digests_r"], hr), "seal_s": C.root_rule(C.leaves(p["rows_s"], hs, "seq"), None, hs), "ranks": C.rank_rule(p["ranks"].withColumn("side", F.lit(0)), s.select(F.lit(0).alias("side"), "seq", "k"))}
-        probed, handed = _split(s, C.gaps(r, hr["n"]))
+        probed, handed = _split(s, C.gaps(r, hr["n"]), hr["n"] + hs["n"] + 2)
         return ok, rules, joined(r, probed), handed
     if proof.method == "index_free_on_demand":
         ok = signed(proof, key, {"r": "seal", "s": "seal"}, expect)

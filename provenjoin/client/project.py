@@ -45,8 +45,9 @@ def check_projected(proof: Proof, key: PublicKey, expect: dict | None = None) ->
         own = held.select((F.col("pos") - 1).alias("idx"), leaf_digest(HELD, F.col("k"), h["hash"]).alias("digest"))
         rules[f"root_{x}"] = C.root_rule(own, proof.sections[f"digests_{x}"], h)
         sides[x], found[x] = rows, C.gaps(rows.select("pos", "k"), h["n"])
-    rules |= {"boundaries_s": C.closed_rule(found["s"], C.points(sides["r"])), "boundaries_r": C.closed_rule(found["r"], C.points(sides["s"])), "hidden": C.disjoint_rule(found["r"], found["s"])}
+    both = proof.headers["r"][0]["n"] + proof.headers["s"][0]["n"] + 2
+    rules |= {"boundaries_s": C.closed_rule(found["s"], C.points(sides["r"]), both), "boundaries_r": C.closed_rule(found["r"], C.points(sides["s"]), both), "hidden": C.disjoint_rule(found["r"], found["s"], both)}
     # a row that joins must have come with its attributes
-    both = sides["r"].select("k", F.col("is_partner").alias("a")).join(sides["s"].select("k", F.col("is_partner").alias("b")), "k")
-    rules["attributes"] = C.count(both.where("not a or not b"))
+    pairs = sides["r"].select("k", F.col("is_partner").alias("a")).join(sides["s"].select("k", F.col("is_partner").alias("b")), "k")
+    rules["attributes"] = C.count(pairs.where("not a or not b"))
     return judge(ok, rules, joined(sides["r"], sides["s"]).select(*t["keep_r"], *t["keep_s"]))

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from provenjoin.functions import canon
-from provenjoin.operators.order import after, before, ordered
+from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import height, leaf_digest
 
 
@@ -69,7 +69,7 @@ def gaps(shown: DataFrame, n: int, band: int = 0) -> DataFrame:
     """(lo, hi): closed key intervals, widened by ``band``, in which rows may be hidden. shown: pos, k."""
     kind = shown.schema["k"].dataType
     minus, plus = infinite(kind, -1), infinite(kind, 1)
-    at = after(before(ordered(shown.select("pos", "k"), ["pos"], "shown"), "pos"), "pos", "k")
+    at = ordered(shown.select("pos", "k"), ["pos"], "shown", n).before("pos").after("pos", "k").rows
     here = F.col("k") - band if band else F.col("k")
     there = F.col("k_after") + band if band else F.col("k_after")
     up = F.col("k") + band if band else F.col("k")
@@ -80,16 +80,16 @@ def gaps(shown: DataFrame, n: int, band: int = 0) -> DataFrame:
     return inner.unionByName(head).unionByName(tail).unionByName(none)
 
 
-def closed_rule(hidden: DataFrame, asked: DataFrame, what: Column | None = None) -> DataFrame:
+def closed_rule(hidden: DataFrame, asked: DataFrame, most: int | None = None) -> DataFrame:
     """No asked interval (lo, hi) meets a gap. Gaps lie in order and apart, so the last one that begins by an
     interval's end reaches furthest."""
     rows = hidden.select(F.col("lo").alias("at"), F.lit(0).alias("kind"), F.col("hi").alias("reach"), F.col("lo"))
     rows = rows.unionByName(asked.select(F.col("hi").alias("at"), F.lit(1).alias("kind"), F.lit(None).cast(hidden.schema["hi"].dataType).alias("reach"), "lo"))
-    return count(open_intervals(rows))
+    return count(open_intervals(rows, most))
 
 
-def open_intervals(rows: DataFrame) -> DataFrame:
-    at = before(ordered(rows, ["at", "kind"], "gaps"), "reach")
+def open_intervals(rows: DataFrame, most: int | None = None) -> DataFrame:
+    at = ordered(rows, ["at", "kind"], "gaps", most).before("reach").rows
     return at.where("kind = 1 and reach_before >= lo")
 
 
@@ -99,20 +99,20 @@ def points(keys: DataFrame, col: str = "k") -> DataFrame:
     return keys.select(low(F.col("k")).alias("lo"), low(F.col("k")).alias("hi"))
 
 
-def open_keys(hidden: DataFrame, keys: DataFrame) -> DataFrame:
+def open_keys(hidden: DataFrame, keys: DataFrame, most: int | None = None) -> DataFrame:
     """(k): those of the keys that lie in a gap."""
     asked = points(keys)
     rows = hidden.select(F.col("lo").alias("at"), F.lit(0).alias("kind"), F.col("hi").alias("reach"), F.col("lo"))
     rows = rows.unionByName(asked.select(F.col("hi").alias("at"), F.lit(1).alias("kind"), F.lit(None).cast(hidden.schema["hi"].dataType).alias("reach"), "lo"))
-    return open_intervals(rows).select(F.col("lo.k").alias("k"))
+    return open_intervals(rows, most).select(F.col("lo.k").alias("k"))
 
 
-def disjoint_rule(a: DataFrame, b: DataFrame) -> DataFrame:
+def disjoint_rule(a: DataFrame, b: DataFrame, most: int | None = None) -> DataFrame:
     """No gap of one side meets a gap of the other: of two that meet, the one that begins later sees the other's reach."""
     kind = a.schema["hi"].dataType
     none = F.lit(None).cast(kind)
     rows = a.select("lo", F.lit(0).alias("side"), F.col("hi").alias("of_a"), none.alias("of_b")).unionByName(b.select("lo", F.lit(1).alias("side"), none.alias("of_a"), F.col("hi").alias("of_b")))
-    at = before(ordered(rows, ["lo", "side"], "gaps"), "of_a", "of_b")
+    at = ordered(rows, ["lo", "side"], "gaps", most).before("of_a", "of_b").rows
     return count(at.where("(side = 0 and of_b_before >= lo) or (side = 1 and of_a_before >= lo)"))
 
 

@@ -26,7 +26,7 @@ def check_sync(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verd
         h = proof.headers[str(i)][0]
         t = C.with_key(proof.sections[f"rows_{i}"], h["key"])
         rules[f"root_{i}"] = C.root_rule(C.leaves(proof.sections[f"rows_{i}"], h), proof.sections[f"digests_{i}"], h)
-        opened = C.open_keys(C.gaps(t, h["n"]), state.select("k")).withColumn(f"open_{i}", F.lit(True))
+        opened = C.open_keys(C.gaps(t, h["n"]), state.select("k"), h["n"] + hs["n"] + 1).withColumn(f"open_{i}", F.lit(True))
         there = t.select("k").where("k is not null").distinct()
         state = state.join(opened, "k", "left").join(there.withColumn(f"in_{i}", F.lit(True)), "k", "left")
         full = full.join(there, "k", "left_semi")

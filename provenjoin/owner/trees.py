@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from provenjoin.functions import canon
 from provenjoin.functions.signing import Signer
-from provenjoin.operators.order import positions
+from provenjoin.operators.order import ordered
 from provenjoin.sources.store import keep
 
 FANOUT = 1024
@@ -63,7 +63,7 @@ def leaf_digest(row_schema, key: Column, how: str, row: str = "row") -> Column:
     return canon.leaf(canon.digest(canon.canon(row, row_schema), how), key, how)
 
 
-def _publish(df: DataFrame, relation: str, key: str | None, order: list, signer: Signer, fanout: int, how: str, version: int, parts: int | None) -> Sealed:
+def _publish(df: DataFrame, relation: str, key: str | None, order: list, signer: Signer, fanout: int, how: str, version: int) -> Sealed:
     cols = [F.col(f"`{c}`") for c in df.columns]
     if key:
         held = df.where(F.expr(key).isNotNull()).select(F.expr(key).alias("key"), F.struct(*cols).alias("row"))
@@ -71,7 +71,7 @@ def _publish(df: DataFrame, relation: str, key: str | None, order: list, signer:
         held = df.select(F.struct(*cols).alias("row"), *[F.expr(c).alias(f"_o{i}") for i, c in enumerate(order)])
     schema = held.schema["row"].dataType
     held = held.withColumn("_d", canon.digest(canon.canon("row", schema), how))
-    rows = positions(held, ["key", "_d"] if key else [*[f"_o{i}" for i in range(len(order))], "_d"], "pos", f"{'tree' if key else 'seal'}-{relation}", parts)
+    rows = ordered(held, ["key", "_d"] if key else [*[f"_o{i}" for i in range(len(order))], "_d"], f"{'tree' if key else 'seal'}-{relation}").positions("pos")
     rows = rows.withColumn("key", F.col("key") if key else F.col("pos"))
     rows = rows.select("pos", "key", "row", canon.leaf(F.col("_d"), F.col("key"), how).alias("leaf"), "_part")
     n, low, high = rows.agg(F.count(F.lit(1)), F.min("key").cast("string"), F.max("key").cast("string")).first()
@@ -90,14 +90,14 @@ def _publish(df: DataFrame, relation: str, key: str | None, order: list, signer:
     return Sealed(header, signer.sign(header, how), rows, nodes, schema)
 
 
-def seal_relation(df: DataFrame, relation: str, order_by: list[str], signer: Signer, fanout: int = FANOUT, how: str = "sha256", version: int = 1, parts: int | None = None) -> Sealed:
+def seal_relation(df: DataFrame, relation: str, order_by: list[str], signer: Signer, fanout: int = FANOUT, how: str = "sha256", version: int = 1) -> Sealed:
     """Signs a relation in a fixed order (``order_by``, then the row's digest; rows equal in all columns are interchangeable)."""
-    return _publish(df, relation, None, order_by, signer, fanout, how, version, parts)
+    return _publish(df, relation, None, order_by, signer, fanout, how, version)
 
 
-def build_key_tree(df: DataFrame, relation: str, key: str, signer: Signer, fanout: int = FANOUT, how: str = "sha256", version: int = 1, parts: int | None = None) -> Sealed:
+def build_key_tree(df: DataFrame, relation: str, key: str, signer: Signer, fanout: int = FANOUT, how: str = "sha256", version: int = 1) -> Sealed:
     """Signs a relation by a tree over the SQL expression ``key``. Rows with a null key are outside it, counted in the header."""
-    return _publish(df, relation, key, [], signer, fanout, how, version, parts)
+    return _publish(df, relation, key, [], signer, fanout, how, version)
 
 
 def append_above(tree: Sealed, df: DataFrame, signer: Signer) -> Sealed:

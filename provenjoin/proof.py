@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import uuid
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -25,8 +26,10 @@ class Proof:
     terms: dict = field(default_factory=dict)
 
     def sent(self) -> Proof:
-        """The proof after it went through storage, as a client gets it."""
-        return Proof(self.method, self.headers, {k: keep(v, f"proof-{k}") for k, v in self.sections.items()}, self.terms)
+        """The proof after it went through storage, as a client gets it. Sections are written side by side."""
+        with ThreadPoolExecutor(4) as pool:
+            kept = dict(zip(self.sections, pool.map(lambda x: keep(x[1], f"proof-{x[0]}"), self.sections.items()), strict=True))
+        return Proof(self.method, self.headers, kept, self.terms)
 
     def write(self, path: str) -> None:
         spark = next(iter(self.sections.values())).sparkSession

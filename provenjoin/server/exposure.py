@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from provenjoin.operators.order import after, before, ordered, running
+from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import Sealed, height
 from provenjoin.sources.store import keep
 
@@ -22,6 +22,11 @@ def key_groups(rows: DataFrame) -> DataFrame:
     return rows.groupBy("key").agg(F.min("pos").alias("first"), F.max("pos").alias("last"))
 
 
+def bound(*sizes: int | None) -> int | None:
+    """The sum of sizes, if all are known."""
+    return None if None in sizes else sum(sizes)
+
+
 def _positions(tree: Sealed, partners: DataFrame, edges: DataFrame, seed_first: bool) -> DataFrame:
     """Rows of partner keys, and single positions; each once, with is_partner."""
     own = tree.rows.select("pos", "key").join(partners.select("key"), "key", "left_semi").select("pos", F.lit(True).alias("is_partner"))
@@ -32,42 +37,42 @@ def _positions(tree: Sealed, partners: DataFrame, edges: DataFrame, seed_first:
     return out.groupBy("pos").agg(F.max("is_partner").alias("is_partner"))
 
 
-def shown_positions(tree: Sealed, targets: DataFrame, seed_first: bool = False) -> DataFrame:
-    """(pos, is_partner) of the rows of ``tree`` that targets (distinct, column key) make a proof show."""
+def shown_positions(tree: Sealed, targets: DataFrame, seed_first: bool = False, n_targets: int | None = None) -> DataFrame:
+    """(pos, is_partner) of the rows of ``tree`` that targets (distinct, column key; at most n_targets) make a proof show."""
     merged = key_groups(tree.rows).join(targets.select("key").withColumn("_t", F.lit(True)), "key", "full_outer")
     merged = merged.select("key", "first", "last", F.coalesce("_t", F.lit(False)).alias("target"))
-    at = after(before(ordered(merged, ["key"], "keys"), "target"), "target")
+    at = ordered(merged, ["key"], "keys", bound(tree.n, n_targets)).before("target").after("target").rows
     alone = at.where("first is not null and not target")
     edges = alone.where("target_before").select(F.col("first").alias("pos")).unionByName(alone.where("target_after").select(F.col("last").alias("pos")))
     return keep(_positions(tree, at.where("first is not null and target"), edges, seed_first), "shown")
 
 
-def shown_for_intervals(tree: Sealed, spans: DataFrame, seed_first: bool = False) -> DataFrame:
+def shown_for_intervals(tree: Sealed, spans: DataFrame, seed_first: bool = False, n_spans: int | None = None) -> DataFrame:
     """The same for targets that reach over closed intervals (lo, hi; null: unbounded)."""
     point = lambda c, t: F.struct(F.lit(t).alias("t"), F.col(c).alias("k"))
-    bound = lambda c, none: F.when(F.col(c).isNull(), F.struct(F.lit(none).alias("t"), F.lit(None).cast(tree.rows.schema["key"].dataType).alias("k"))).otherwise(point(c, 1))
+    end = lambda c, none: F.when(F.col(c).isNull(), F.struct(F.lit(none).alias("t"), F.lit(None).cast(tree.rows.schema["key"].dataType).alias("k"))).otherwise(point(c, 1))
     spans = spans.select("lo", "hi").distinct()
     no = F.lit(None).cast("long")
-    events = spans.select(bound("lo", 0).alias("at"), F.lit(0).alias("kind"), no.alias("first"), no.alias("last"), F.lit(1).alias("step"))
-    events = events.unionByName(spans.select(bound("hi", 2).alias("at"), F.lit(2).alias("kind"), no.alias("first"), no.alias("last"), F.lit(-1).alias("step")))
+    events = spans.select(end("lo", 0).alias("at"), F.lit(0).alias("kind"), no.alias("first"), no.alias("last"), F.lit(1).alias("step"))
+    events = events.unionByName(spans.select(end("hi", 2).alias("at"), F.lit(2).alias("kind"), no.alias("first"), no.alias("last"), F.lit(-1).alias("step")))
     events = events.groupBy("at", "kind", "first", "last").agg(F.sum("step").alias("step"))
     groups = key_groups(tree.rows).select(point("key", 1).alias("at"), F.lit(1).alias("kind"), "first", "last", F.lit(0).cast("long").alias("step"))
-    at = ordered(events.unionByName(groups), ["at", "kind"], "keys")
-    at = running(after(before(at.withColumn("event", F.col("kind") != 1), "event"), "event"), "step", "open").where("kind = 1")
+    merged = events.unionByName(groups).withColumn("event", F.col("kind") != 1)
+    at = ordered(merged, ["at", "kind"], "keys", bound(tree.n, n_spans, n_spans)).before("event").after("event").running("step", "open").rows.where("kind = 1")
     alone = at.where("open = 0")
     edges = alone.where("event_before").select(F.col("first").alias("pos")).unionByName(alone.where("event_after").select(F.col("last").alias("pos")))
     return keep(_positions(tree, at.where("open > 0").select(F.col("at.k").alias("key")), edges, seed_first), "shown")
 
 
-def shown_in_band(tree: Sealed, other: DataFrame, band: int, seed_first: bool = False) -> DataFrame:
+def shown_in_band(tree: Sealed, other: DataFrame, band: int, seed_first: bool = False, n_other: int | None = None) -> DataFrame:
     """Two-tree form of a band join: all rows with a partner, and both ends of every stretch of partnerless rows
     that neither a partner nor a key of the other side interrupts."""
     spans = other.select((F.col("key") - band).alias("lo"), (F.col("key") + band).alias("hi"))
-    partner = shown_for_intervals(tree, spans).where("is_partner").select("pos")
+    partner = shown_for_intervals(tree, spans, n_spans=n_other).where("is_partner").select("pos")
     keys = tree.rows.select("pos", "key").join(partner, "pos", "left_semi").select("key").distinct().withColumn("_p", F.lit(True))
     merged = key_groups(tree.rows).join(keys, "key", "left").join(other.select("key").distinct().withColumn("_t", F.lit(True)), "key", "full_outer")
     merged = merged.select("key", "first", "last", F.coalesce("_p", F.lit(False)).alias("partner"), (F.coalesce("_p", F.lit(False)) | F.coalesce("_t", F.lit(False))).alias("stop"))
-    at = after(before(ordered(merged, ["key"], "keys"), "stop"), "stop")
+    at = ordered(merged, ["key"], "keys", bound(tree.n, n_other)).before("stop").after("stop").rows
     alone = at.where("first is not null and not partner")
     edges = alone.where("coalesce(stop_before, true) or stop").select(F.col("first").alias("pos")).unionByName(alone.where("coalesce(stop_after, true) or stop").select(F.col("last").alias("pos")))
     return keep(_positions(tree, at.where("first is not null and partner"), edges, seed_first), "shown")

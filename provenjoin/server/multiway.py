@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provenjoin.client import rules as C
-from provenjoin.operators.order import after, before, ordered
+from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import Sealed
 from provenjoin.proof import Proof
 from provenjoin.server import exposure as X
@@ -26,24 +26,24 @@ def demanded(s: Sealed, s_b: str, t: Sealed, t_b: str) -> DataFrame:
     return keep(rows.join(keys, "b", "left_semi").select("pos"), "demanded")
 
 
-def stretch_ends(tree: Sealed, shown_keys: DataFrame) -> DataFrame:
+def stretch_ends(tree: Sealed, shown_keys: DataFrame, n_keys: int | None = None) -> DataFrame:
     """(pos) of the first and last row of every stretch of keys with no shown key of the other tree inside."""
     merged = X.key_groups(tree.rows).join(shown_keys.select("key").distinct().withColumn("_o", F.lit(True)), "key", "full_outer")
     at = merged.select("key", "first", "last", F.coalesce("_o", F.lit(False)).alias("other"))
-    at = after(before(ordered(at, ["key"], "keys"), "other"), "other").where("first is not null and not other")
+    at = ordered(at, ["key"], "keys", X.bound(tree.n, n_keys)).before("other").after("other").rows.where("first is not null and not other")
     return at.where("coalesce(other_before, true)").select(F.col("first").alias("pos")).unionByName(at.where("coalesce(other_after, true)").select(F.col("last").alias("pos")))
 
 
 def two_index_on_demand(tree_r: Sealed, tree_s: Sealed, wanted: DataFrame) -> Proof:
     """wanted: positions of the S rows that later operators or selections can use."""
     keys = tree_s.rows.join(wanted, "pos", "left_semi").select("key").distinct()
-    shown_r = X.shown_positions(tree_r, keys)
+    shown_r = X.shown_positions(tree_r, keys, n_targets=tree_s.n)
     rows_r = tree_r.rows.join(shown_r.select("pos"), "pos", "left_semi").select("pos", F.col("key").alias("k"))
     hidden = C.gaps(rows_r, tree_r.n)
-    unprobed = C.open_keys(hidden, tree_s.rows.select(F.col("key").alias("k")))
+    unprobed = C.open_keys(hidden, tree_s.rows.select(F.col("key").alias("k")), tree_r.n + tree_s.n)
     shown_keys = rows_r.select(F.col("k").alias("key")).distinct()
     own = tree_s.rows.select("pos", "key")
-    shown_s = own.join(unprobed.withColumnRenamed("k", "key"), "key", "left_semi").select("pos").unionByName(own.join(shown_keys, "key", "left_semi").select("pos")).unionByName(stretch_ends(tree_s, shown_keys))
+    shown_s = own.join(unprobed.withColumnRenamed("k", "key"), "key", "left_semi").select("pos").unionByName(own.join(shown_keys, "key", "left_semi").select("pos")).unionByName(stretch_ends(tree_s, shown_keys, tree_r.n))
     shown_s = keep(shown_s.distinct(), "shown")
     sections = {"rows_r": X.shown_rows(tree_r, shown_r), "digests_r": X.digest_cover(tree_r, shown_r), "rows_s": X.shown_rows(tree_s, shown_s), "digests_s": X.digest_cover(tree_s, shown_s)}
     return Proof("two_index_on_demand", {"r": (tree_r.header, tree_r.signature), "s": (tree_s.header, tree_s.signature)}, sections)
@@ -53,8 +53,8 @@ def one_index_on_demand(s: Sealed, s_key: str, tree_r: Sealed, wanted: DataFrame
     """S whole, R's tree probed for wanted rows only."""
     rows = keyed(s, s_key)
     keys = X.distinct_keys(rows.join(wanted.select(F.col("pos").alias("seq")), "seq", "left_semi"), "k")
-    shown = X.shown_positions(tree_r, keys)
-    sections = {"rows_s": rows.select("seq", "row"), "ranks": rank_list(rows), "rows_r": X.shown_rows(tree_r, shown), "digests_r": X.digest_cover(tree_r, shown)}
+    shown = X.shown_positions(tree_r, keys, n_targets=s.n)
+    sections = {"rows_s": rows.select("seq", "row"), "ranks": rank_list(rows, s.n), "rows_r": X.shown_rows(tree_r, shown), "digests_r": X.digest_cover(tree_r, shown)}
     return Proof("one_index_on_demand", {"s": (s.header, s.signature), "r": (tree_r.header, tree_r.signature)}, sections, {"s_key": s_key})
 
 
@@ -63,13 +63,13 @@ def index_free_on_demand(r: Sealed, r_key: str, s: Sealed, s_key: str, wanted: D
     a, b = keyed(r, r_key), keyed(s, s_key)
     useful = b.join(wanted.select(F.col("pos").alias("seq")), "seq", "left_semi")
     marks_s = b.select("seq").join(marks(useful, a).where("mark"), "seq", "left").select("seq", F.coalesce("mark", F.lit(False)).alias("mark"))
-    sections = {"rows_r": a.select("seq", "row"), "rows_s": b.select("seq", "row"), "marks_r": marks(a, useful), "marks_s": marks_s, "ranks": combined_ranks(a, b)}
+    sections = {"rows_r": a.select("seq", "row"), "rows_s": b.select("seq", "row"), "marks_r": marks(a, useful), "marks_s": marks_s, "ranks": combined_ranks(a, b, r.n + s.n)}
     return Proof("index_free_on_demand", {"r": (r.header, r.signature), "s": (s.header, s.signature)}, sections, {"r_key": r_key, "s_key": s_key})
 
 
-def last_one_index(keys: DataFrame, tree_t: Sealed) -> Proof:
+def last_one_index(keys: DataFrame, tree_t: Sealed, n_keys: int | None = None) -> Proof:
     """The second operator over a tree; its other input is the first one's output, which the client has. keys: column key."""
-    shown = X.shown_positions(tree_t, keys)
+    shown = X.shown_positions(tree_t, keys, n_targets=n_keys)
     return Proof("last_one_index", {"t": (tree_t.header, tree_t.signature)}, {"rows_t": X.shown_rows(tree_t, shown), "digests_t": X.digest_cover(tree_t, shown)})
 
 

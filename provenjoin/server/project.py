@@ -79,7 +79,7 @@ def prove_projected(r: tuple[Sealed, DataFrame], s: tuple[Sealed, DataFrame], ke
     (tree_r, full_r), (tree_s, full_s) = r, s
     sections, terms = {}, {"keep_r": keep_r, "keep_s": keep_s, "key_r": key_r, "key_s": key_s}
     for x, tree, full, other, keep, key, first in (("r", tree_r, full_r, tree_s, keep_r, key_r, True), ("s", tree_s, full_s, tree_r, keep_s, key_s, False)):
-        shown = X.shown_positions(tree, X.distinct_keys(other.rows), first)
+        shown = X.shown_positions(tree, X.distinct_keys(other.rows), first, other.n)
         schema = full.schema["full"].dataType
         sections |= {f"rows_{x}": project(tree, full, shown, schema, keep, key, tree.header["hash"]), f"digests_{x}": X.digest_cover(tree, shown)}
         terms[f"schema_{x}"] = schema.json()

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provenjoin.operators.band import key_join
-from provenjoin.operators.order import positions
+from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import Sealed
 from provenjoin.proof import Proof
 from provenjoin.server import exposure as X
@@ -24,15 +24,15 @@ def within(col: str, key_range: tuple | None):
     return (F.lit(True) if lo is None else F.col(col) >= lo) & (F.lit(True) if hi is None else F.col(col) <= hi)
 
 
-def rank_list(rows: DataFrame, parts: int | None = None) -> DataFrame:
+def rank_list(rows: DataFrame, most: int | None = None) -> DataFrame:
     """(rank, seq): rows without a null key in key order, ties in fixed order. Only key and seq are sorted."""
-    return positions(rows.select("seq", "k").where("k is not null"), ["k", "seq"], "rank", "ranks", parts).select("rank", "seq")
+    return ordered(rows.select("seq", "k").where("k is not null"), ["k", "seq"], "ranks", most).positions("rank").select("rank", "seq")
 
 
-def combined_ranks(r: DataFrame, s: DataFrame) -> DataFrame:
+def combined_ranks(r: DataFrame, s: DataFrame, most: int | None = None) -> DataFrame:
     """(rank, side, seq) over both inputs; equal keys: R before S."""
     both = r.select("k", F.lit(0).alias("side"), "seq").unionByName(s.select("k", F.lit(1).alias("side"), "seq")).where("k is not null")
-    return positions(both, ["k", "side", "seq"], "rank", "ranks").select("rank", "side", "seq")
+    return ordered(both, ["k", "side", "seq"], "ranks", most).positions("rank").select("rank", "side", "seq")
 
 
 def marks(rows: DataFrame, others: DataFrame, band: int = 0) -> DataFrame:
@@ -49,7 +49,7 @@ def marks(rows: DataFrame, others: DataFrame, band: int = 0) -> DataFrame:
 def prove_range(tree: Sealed, lo, hi) -> Proof:
     kind = tree.rows.schema["key"].dataType
     spans = tree.rows.sparkSession.range(1).select(F.lit(lo).cast(kind).alias("lo"), F.lit(hi).cast(kind).alias("hi"))
-    shown = X.shown_for_intervals(tree, spans)
+    shown = X.shown_for_intervals(tree, spans, n_spans=1)
     return Proof("range", {"s": (tree.header, tree.signature)}, {"rows_s": X.shown_rows(tree, shown), "digests_s": X.digest_cover(tree, shown)}, {"lo": lo, "hi": hi})
 
 
@@ -59,13 +59,13 @@ def prove_one_index(r: Sealed, r_key: str, tree_s: Sealed, band: int = 0, key_ra
     asked = rows.where(within("k", key_range))
     if reach:
         spans = asked.select("k", "row.*").select(F.expr(reach[0]).alias("lo"), F.expr(reach[1]).alias("hi")).where("k is not null")
-        shown = X.shown_for_intervals(tree_s, spans)
+        shown = X.shown_for_intervals(tree_s, spans, n_spans=r.n)
     elif band:
         spans = X.distinct_keys(asked, "k").select((F.col("key") - band).alias("lo"), (F.col("key") + band).alias("hi"))
-        shown = X.shown_for_intervals(tree_s, spans)
+        shown = X.shown_for_intervals(tree_s, spans, n_spans=r.n)
     else:
-        shown = X.shown_positions(tree_s, X.distinct_keys(asked, "k"))
-    sections = {"rows_r": rows.select("seq", "row"), "ranks": rank_list(rows), "rows_s": X.shown_rows(tree_s, shown), "digests_s": X.digest_cover(tree_s, shown)}
+        shown = X.shown_positions(tree_s, X.distinct_keys(asked, "k"), n_targets=r.n)
+    sections = {"rows_r": rows.select("seq", "row"), "ranks": rank_list(rows, r.n), "rows_s": X.shown_rows(tree_s, shown), "digests_s": X.digest_cover(tree_s, shown)}
     if compress_r and not reach:
         sections["marks_r"] = marks(asked, tree_s.rows.select(F.col("key").alias("k")), band)
     return Proof("one_index", {"r": (r.header, r.signature), "s": (tree_s.header, tree_s.signature)}, sections, {"r_key": r_key, "band": band, "key_range": key_range, "reach": reach})
@@ -75,14 +75,14 @@ def prove_two_index(tree_r: Sealed, tree_s: Sealed, band: int = 0, start: str =
     """Of both trees what the other's keys show."""
     keys_r, keys_s = (X.distinct_keys(t.rows).where(within("key", key_range)) for t in (tree_r, tree_s))
     if band:
-        shown_r, shown_s = X.shown_in_band(tree_r, keys_s, band, start == "R"), X.shown_in_band(tree_s, keys_r, band, start == "S")
+        shown_r, shown_s = X.shown_in_band(tree_r, keys_s, band, start == "R", tree_s.n), X.shown_in_band(tree_s, keys_r, band, start == "S", tree_r.n)
     elif key_range:
         # R is shown over the whole range, so its keys there are all of S's targets
         kind = tree_r.rows.schema["key"].dataType
         ends = tree_r.rows.sparkSession.range(1).select(*[F.lit(x).cast(kind).alias(n) for x, n in zip(key_range, ("lo", "hi"), strict=True)])
-        shown_r, shown_s = X.shown_for_intervals(tree_r, ends), X.shown_positions(tree_s, keys_r)
+        shown_r, shown_s = X.shown_for_intervals(tree_r, ends, n_spans=1), X.shown_positions(tree_s, keys_r, n_targets=tree_r.n)
     else:
-        shown_r, shown_s = X.shown_positions(tree_r, keys_s, start == "R"), X.shown_positions(tree_s, keys_r, start == "S")
+        shown_r, shown_s = X.shown_positions(tree_r, keys_s, start == "R", tree_s.n), X.shown_positions(tree_s, keys_r, start == "S", tree_r.n)
     sections = {"rows_r": X.shown_rows(tree_r, shown_r), "digests_r": X.digest_cover(tree_r, shown_r), "rows_s": X.shown_rows(tree_s, shown_s), "digests_s": X.digest_cover(tree_s, shown_s)}
     return Proof("two_index", {"r": (tree_r.header, tree_r.signature), "s": (tree_s.header, tree_s.signature)}, sections, {"band": band, "key_range": key_range})
 
@@ -92,7 +92,7 @@ def prove_index_free(r: Sealed, r_key: str, s: Sealed, s_key: str, band: int = 0
     a, b = keyed(r, r_key), keyed(s, s_key)
     sections = {"rows_r": a.select("seq", "row"), "rows_s": b.select("seq", "row"), "marks_r": marks(a, b, band), "marks_s": marks(b, a, band)}
     if ranks:
-        sections["ranks"] = combined_ranks(a, b)
+        sections["ranks"] = combined_ranks(a, b, r.n + s.n)
     return Proof("index_free" if ranks else "hash", {"r": (r.header, r.signature), "s": (s.header, s.signature)}, sections, {"r_key": r_key, "s_key": s_key, "band": band})
 
 
@@ -122,7 +122,7 @@ def prove_probe_loop(r: Sealed, r_key: str, tree_s: Sealed) -> Proof:
     targets = X.distinct_keys(rows, "k")
     # for every target: first and last position at its key, or where it would stand
     merged = groups.join(targets.withColumn("_t", F.lit(True)), "key", "full_outer")
-    at = X.after(X.before(X.ordered(merged, ["key"], "keys"), "last"), "first").where("_t")
+    at = ordered(merged, ["key"], "keys", tree_s.n + r.n).before("last").after("first").rows.where("_t")
     lo = F.coalesce("last_before", F.lit(1).cast("long"))
     hi = F.coalesce("first_after", F.lit(tree_s.n).cast("long"))
     spans = X.keep(at.select("key", lo.alias("lo"), hi.alias("hi")), "rounds")

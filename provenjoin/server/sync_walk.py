@@ -10,14 +10,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from provenjoin.operators.order import before, ordered
+from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import Sealed
 from provenjoin.proof import Proof
 from provenjoin.server import exposure as X
 from provenjoin.server.prove import keyed, rank_list
 
 
-def lookups(keys: DataFrame, trees: list[Sealed]) -> list[DataFrame]:
+def lookups(keys: DataFrame, trees: list[Sealed], n_keys: int | None = None) -> list[DataFrame]:
     """For each tree, the keys (column key) that are looked up in it. The trees take turns in the given order:
     the keys still alive after one go on to the next, less those that a later tree's empty stretch makes needless."""
     out, alive = [], keys.select("key")
@@ -27,7 +27,7 @@ def lookups(keys: DataFrame, trees: list[Sealed]) -> list[DataFrame]:
             nxt = X.distinct_keys(trees[i + 1].rows)
             merged = alive.withColumn("_s", F.lit(True)).join(nxt.withColumn("_n", F.lit(True)), "key", "full_outer").join(own.withColumn("_h", F.lit(True)), "key", "left")
             merged = merged.select("key", F.coalesce("_s", F.lit(False)).alias("in_s"), F.when(F.col("_n"), F.col("key")).alias("bound"), F.when(F.col("_s") & F.col("_h"), F.col("key")).alias("hit"))
-            at = before(ordered(merged, ["key"], "keys"), "bound", "hit")
+            at = ordered(merged, ["key"], "keys", X.bound(n_keys, trees[i + 1].n)).before("bound", "hit").rows
             skipped = F.col("bound").isNull() & F.col("hit_before").isNotNull() & (F.col("bound_before").isNull() | (F.col("hit_before") >= F.col("bound_before")))
             alive = X.keep(at.where(F.col("in_s") & ~skipped).select("key"), "alive")
         out.append(alive)
@@ -40,14 +40,14 @@ def prove_sync(s: Sealed, s_key: str, trees: list[Sealed], order: str = "fixed")
     if order == "selective_first":
         trees = sorted(trees, key=lambda t: t.n)
     rows = keyed(s, s_key)
-    targets = lookups(X.distinct_keys(rows, "k"), trees)
+    targets = lookups(X.distinct_keys(rows, "k"), trees, s.n)
     everywhere = X.distinct_keys(rows, "k")
     for t in trees:
         everywhere = everywhere.join(X.distinct_keys(t.rows), "key", "left_semi")
     marks = rows.join(everywhere.select(F.col("key").alias("k"), F.lit(True).alias("mark")), "k", "left").select("seq", F.coalesce("mark", F.lit(False)).alias("mark"))
-    sections, headers = {"rows_s": rows.select("seq", "row"), "ranks": rank_list(rows), "marks_s": marks}, {"s": (s.header, s.signature)}
+    sections, headers = {"rows_s": rows.select("seq", "row"), "ranks": rank_list(rows, s.n), "marks_s": marks}, {"s": (s.header, s.signature)}
     for i, (tree, keys) in enumerate(zip(trees, targets, strict=True)):
-        shown = X.shown_positions(tree, keys)
+        shown = X.shown_positions(tree, keys, n_targets=s.n)
         sections |= {f"rows_{i}": X.shown_rows(tree, shown), f"digests_{i}": X.digest_cover(tree, shown)}
         headers[str(i)] = (tree.header, tree.signature)
     return Proof("sync", headers, sections, {"s_key": s_key, "trees": len(trees)})
