@@ -1,9 +1,9 @@
 """Language ID by multilingual mixture inference.
 
-Every language has a character trigram model with interpolated lower orders; a word's
-likelihood in a language is that of its letters. A document is a mixture: each of its
+Every language has a letter trigram model with interpolated lower orders, hashed to arrays
+of a fixed size; a word's likelihood in a language is that of its letters. A document is a mixture: each of its
 words comes from one of its languages. Expectation-maximisation estimates the proportions
-for nested sets of languages (the likeliest one, the likeliest two, ...), and the set with
+for nested sets of languages (the likeliest one, the likeliest two, at most ``MOST``), and the set with
 the highest likelihood less half a logarithm of the words per free proportion is chosen.
 The prediction is the set's largest proportion.
 
@@ -26,11 +26,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from provenjoin.llm.letters import letter_runs, packed, slot, unpacked
 from provenjoin.llm.sampling import labelled_sample
 
 PER_LANGUAGE = 500
 UNKNOWN = "und"
-ROUNDS = 8
+ROUNDS, MOST = 6, 3
+WORDS_KEPT = 500_000
+TABLE = 1 << 17
 #: Longer runs of letters (scripts without spaces) are cut to words of this many letters.
 LONGEST = 24
 
@@ -42,48 +45,40 @@ def letters(text: str) -> list[str]:
 
 
 class Trigrams:
-    """ln P(word | language) for all languages at once."""
+    """ln P(word | language) for all languages at once, from hashed counts of one, two and three letters."""
 
     def __init__(self, samples: dict[str, list[str]]):
         self.names = sorted(samples)
-        self.tables: list[dict[str, np.ndarray]] = []
-        counts = []
-        for name in self.names:
-            c = [Counter(), Counter(), Counter()]
-            for w, n in Counter(x for t in samples[name] for x in letters(t)).items():
-                padded = f"  {w} "
-                for k in (1, 2, 3):
-                    for i in range(2, len(padded)):
-                        c[k - 1][padded[i - k + 1 : i + 1]] += n
-            counts.append(c)
-        alphabet = max(256, len({g for c in counts for g in c[0]}) * 2)
-        self.floor = -np.log(alphabet)
-        for k in range(3):
-            table = {}
-            for g in {g for c in counts for g in c[k]}:
-                table[g] = np.array([c[k][g] for c in counts], float)
-            self.tables.append(table)
-        self.totals = np.array([max(1, sum(c[0].values())) for c in counts], float)
-        heads: list[dict[str, np.ndarray]] = [{}, {}]
-        kinds: list[dict[str, np.ndarray]] = [{}, {}]
-        for k in (1, 2):
-            for g, n in self.tables[k].items():
-                heads[k - 1][g[:-1]] = heads[k - 1].get(g[:-1], 0) + n
-                kinds[k - 1][g[:-1]] = kinds[k - 1].get(g[:-1], 0) + (n > 0)
-        self.heads, self.kinds, self.even = heads, kinds, 1.0 / alphabet
-
-    def word(self, w: str) -> np.ndarray:
-        """Witten-Bell interpolation of one, two and three letters."""
-        padded, out = f"  {w} ", np.zeros(len(self.names))
-        none = np.zeros(len(self.names))
-        for i in range(2, len(padded)):
-            p = (self.tables[0].get(padded[i], none) + 50 * self.even) / (self.totals + 50)
-            for k in (1, 2):
-                head = padded[i - k : i]
-                n, t = self.heads[k - 1].get(head, none), self.kinds[k - 1].get(head, none)
-                p = (self.tables[k].get(padded[i - k : i + 1], none) + (t + 1) * p) / (n + t + 1)
-            out += np.log(p)
-        return out
+        counts = [Counter(w for t in samples[n] for w in letters(t)) for n in self.names]
+        words = sorted(set().union(*counts)) or ["a"]
+        weight = np.array([[c[w] for w in words] for c in counts], float)
+        word, orders = letter_runs(words, 3)
+        self.tables = []
+        for longer, shorter in orders:
+            run, head, rows = slot(longer, TABLE), slot(shorter, TABLE), []
+            for w in weight:
+                n = np.bincount(run, w[word], TABLE)
+                total = np.bincount(head, w[word], TABLE)
+                seen = np.flatnonzero(w[word] > 0)
+                once = seen[np.unique(longer[seen], return_index=True)[1]]
+                rows.append((n, total, np.bincount(head[once], minlength=TABLE)))
+            self.tables.append(tuple(np.array([r[i] for r in rows], np.float32).T.copy() for i in range(3)))
+
+    def __getstate__(self) -> tuple:
+        return self.names, [[packed(x) for x in t] for t in self.tables]
+
+    def __setstate__(self, state: tuple) -> None:
+        self.names, self.tables = state[0], [tuple(map(unpacked, t)) for t in state[1]]
+
+    def words(self, words: list[str]) -> np.ndarray:
+        """[word, language]: Witten-Bell interpolation of three, two and one letters and an even chance."""
+        word, orders = letter_runs(words, 3)
+        p = np.full((len(word), len(self.names)), 1 / 512, np.float32)
+        for k, (run, head) in enumerate(orders):
+            n, total, kinds = (t[slot(h, TABLE)] for t, h in zip(self.tables[k], (run, head, head), strict=True))
+            p = (n + (kinds + 1) * p) / (total + kinds + 1)
+        starts = np.flatnonzero(np.append(True, word[1:] != word[:-1]))
+        return np.add.reduceat(np.log(p), starts, axis=0)
 
 
 def infer(like: np.ndarray, starts: np.ndarray, rounds: int = ROUNDS) -> tuple[np.ndarray, np.ndarray]:
@@ -93,35 +88,40 @@ def infer(like: np.ndarray, starts: np.ndarray, rounds: int = ROUNDS) -> tuple[n
     starts: first word of each document, none of which is empty.
     """
     n_docs, n_langs = len(starts), like.shape[1]
-    n = np.diff(np.append(starts, len(like))).astype(float)
-    doc = np.repeat(np.arange(n_docs), n.astype(int))
-    top = like.max(1, keepdims=True)
+    n = np.diff(np.append(starts, len(like)))
+    like = np.ascontiguousarray(like.T)
+    top = like.max(0)
     p = np.exp(like - top)
-    shift = np.add.reduceat(top[:, 0], starts)
-    single = np.add.reduceat(like, starts, axis=0)
-    # languages from likeliest: by what a mixture of all gives them, then by the whole text's likelihood
-    share = np.full((n_docs, n_langs), 1.0 / n_langs)
+    shift = np.add.reduceat(top, starts, dtype=np.float64)
+    single = np.array([np.add.reduceat(x, starts, dtype=np.float64) for x in like]).T
+    first = single.argmax(1)
+    best, best_value = np.zeros((n_docs, n_langs)), single.max(1)
+    best[np.arange(n_docs), first] = 1.0
+    # no mixture of a text is likelier than its words each in their own best language
+    worth = np.flatnonzero(shift - best_value > 0.5 * np.log(n + 1) + 1)
+    if n_langs < 2 or not len(worth):
+        return best, best.argmax(1)
+    mine = np.repeat(np.isin(np.arange(n_docs), worth), n)
+    p, n = p[:, mine], n[worth]
+    starts = np.cumsum(n) - n
 
     def improve(share: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        w = p * share[doc]
-        s = np.maximum(w.sum(1, keepdims=True), 1e-300)
-        return np.add.reduceat(w / s, starts, axis=0) / n[:, None], np.add.reduceat(np.log(s[:, 0]), starts)
+        w = [x * np.repeat(share[:, i].astype(np.float32), n) for i, x in enumerate(p)]
+        s = np.maximum(sum(w[1:], w[0]), np.float32(1e-30))
+        return np.array([np.add.reduceat(x / s, starts, dtype=np.float64) / n for x in w]).T, s
 
+    share = np.full((len(worth), n_langs), 1.0 / n_langs)
     for _ in range(rounds):
         share, _ = improve(share)
-    order = np.argsort(-share, axis=1, kind="stable")
-    rank = np.argsort(order, axis=1, kind="stable")
-    first = single.argmax(1)
-    best, best_value = np.zeros((n_docs, n_langs)), single.max(1)
-    best[np.arange(n_docs), first] = 1.0
-    for size in range(2, min(n_langs, 4) + 1):
+    rank = np.argsort(np.argsort(-share, axis=1, kind="stable"), axis=1, kind="stable")
+    for size in range(2, min(n_langs, MOST) + 1):
         part = np.where(rank < size, share, 0)
         part /= np.maximum(part.sum(1, keepdims=True), 1e-300)
         for _ in range(2):
-            part, value = improve(part)
-        value = value + shift - 0.5 * (size - 1) * np.log(n + 1) - 1.0 * (size - 1)
-        better = value > best_value
-        best[better], best_value = part[better], np.where(better, value, best_value)
+            part, s = improve(part)
+        value = np.add.reduceat(np.log(s), starts, dtype=np.float64) + shift[worth] - (size - 1) * (0.5 * np.log(n + 1) + 1)
+        better = value > best_value[worth]
+        best[worth[better]], best_value[worth[better]] = part[better], value[better]
     return best, best.argmax(1)
 
 
@@ -133,29 +133,29 @@ def identify(docs: DataFrame, learn: DataFrame, per_language: int = PER_LANGUAGE
 
     def predict(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         known: dict[str, int] = {}
-        table = np.zeros((0, 0))
+        table = np.zeros((0, 0), np.float32)
         for texts in batches:
             model = held.value
             names, score = np.full(len(texts), UNKNOWN, object), np.zeros(len(texts))
-            docs_words = [letters(t) if isinstance(t, str) and model else [] for t in texts]
-            full = [i for i, w in enumerate(docs_words) if w]
+            words = [letters(t) if isinstance(t, str) and model else [] for t in texts]
+            full = [i for i, w in enumerate(words) if w]
             at = 0
             while at < len(full):
                 # as many documents as hold about 200,000 words
-                part, words = [], 0
-                while at < len(full) and (not part or words < 200_000):
+                part, size = [], 0
+                while at < len(full) and (not part or size < 200_000):
                     part.append(full[at])
-                    words += len(docs_words[full[at]])
+                    size += len(words[full[at]])
                     at += 1
-                if len(known) > 400_000:
-                    known, table = {}, np.zeros((0, 0))
-                new = [w for w in dict.fromkeys(w for i in part for w in docs_words[i]) if w not in known]
+                if len(known) > WORDS_KEPT:
+                    known, table = {}, np.zeros((0, 0), np.float32)
+                new = list({w for i in part for w in words[i] if w not in known})
                 if new:
-                    known.update({w: len(known) + k for k, w in enumerate(new)})
-                    more = np.array([model.word(w) for w in new])
+                    known.update(zip(new, range(len(known), len(known) + len(new)), strict=True))
+                    more = model.words(new)
                     table = np.concatenate([table, more]) if len(table) else more
-                ids = np.fromiter((known[w] for i in part for w in docs_words[i]), np.int64, words)
-                starts = np.cumsum([0, *(len(docs_words[i]) for i in part[:-1])])
+                ids = np.fromiter((x for i in part for x in map(known.__getitem__, words[i])), np.int64, size)
+                starts = np.cumsum([0, *(len(words[i]) for i in part[:-1])])
                 share, best = infer(table[ids], starts)
                 names[part] = np.array(model.names, object)[best]
                 score[part] = np.clip(share[np.arange(len(part)), best], 0, 1)

@@ -27,9 +27,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from provenjoin.llm.letters import letter_runs, packed, slot, unpacked
 from provenjoin.llm.sampling import labelled_sample
 
-PER_CLASS = 4000
+PER_CLASS = 3000
 ORDER, TABLE = 6, 1 << 20
 DISCOUNT, PRIOR = 0.75, 4.0
 SPANS = (1, 20)
@@ -38,70 +39,49 @@ ENOUGH = 300
 words_of = re.compile(r"\w+").findall
 
 
-def letter_hashes(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Word number, [order, letter] hashes of the runs of 0 .. ORDER letters that end at each letter (or word end),
-    and of the same runs without that last letter."""
-    pad = ORDER
-    text = np.frombuffer("".join("\0" * pad + w + "\1" for w in words).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
-    size = np.fromiter((len(w) + 1 for w in words), np.int64, len(words))
-    word = np.repeat(np.arange(len(words)), size)
-    at = np.arange(len(word)) + pad * (word + 1)
-    runs, heads = [np.zeros(len(at), np.uint64)], [np.zeros(len(at), np.uint64)]
-    with np.errstate(over="ignore"):
-        for k in range(1, ORDER + 1):
-            letter = text[at - k + 1] + np.uint64(2)
-            h = (runs[-1] ^ letter * np.uint64(0x9E3779B97F4A7C15 + 2 * k)) * np.uint64(0xD6E8FEB86659FD93)
-            runs.append(h ^ (h >> np.uint64(32)))
-            # a head is hashed from the letter before the last one backwards
-            letter = text[at - k] + np.uint64(2)
-            h = (heads[-1] ^ letter * np.uint64(0xBF58476D1CE4E5B9 + 2 * k)) * np.uint64(0x94D049BB133111EB)
-            heads.append(h ^ (h >> np.uint64(32)))
-    return word, np.array(runs), np.array([heads[max(k - 1, 0)] for k in range(ORDER + 1)])
-
-
-def slot(h: np.ndarray) -> np.ndarray:
-    return (h & np.uint64(TABLE - 1)).astype(np.int64)
-
-
 class KneserNey:
     """Letter models of two classes over shared lower orders, for words by themselves."""
 
     def __init__(self, words: list[str], counts: np.ndarray):
         """counts: [class, word]."""
-        word, runs, heads = letter_hashes(words)
-        self.kept, self.total, self.rest = [], [], []
-        for k in range(1, ORDER):
-            # continuation counts: different runs, one letter longer, that end in this run
-            _, first = np.unique(runs[k + 1], return_index=True)
-            run, head = slot(runs[k][first]), slot(heads[k][first])
-            n = np.bincount(run, minlength=TABLE).astype(np.float32)
-            _, once = np.unique(runs[k], return_index=True)
-            total = np.bincount(head, minlength=TABLE).astype(np.float32)
-            kinds = np.bincount(slot(heads[k][once]), minlength=TABLE).astype(np.float32)
-            self.kept.append(np.maximum(n - np.float32(DISCOUNT), 0))
-            self.total.append(total)
-            self.rest.append(np.float32(DISCOUNT) * kinds)
-        self.top = []
+        word, orders = letter_runs(words, ORDER)
+        self.lower, self.top, shorter = [], [], None
+        for run, head in orders:
+            _, once = np.unique(run, return_index=True)
+            if shorter is not None:
+                # continuation counts: different runs, one letter longer, that end in this run
+                run_below, head_below, kinds = shorter
+                at = slot(head_below[once], TABLE)
+                n = np.bincount(slot(run_below[once], TABLE), minlength=TABLE)
+                self.lower.append(tuple(x.astype(np.float32) for x in (np.maximum(n - DISCOUNT, 0), np.bincount(at, minlength=TABLE), DISCOUNT * kinds)))
+            shorter = run, head, np.bincount(slot(head[once], TABLE), minlength=TABLE)
+        at, under = slot(run, TABLE), slot(head, TABLE)
         for c in counts:
             weight = c[word].astype(np.float64)
-            n = np.bincount(slot(runs[ORDER]), weight, TABLE)
-            total = np.bincount(slot(heads[ORDER]), weight, TABLE)
-            seen = weight > 0
-            _, once = np.unique(runs[ORDER][seen], return_index=True)
-            kinds = np.bincount(slot(heads[ORDER][seen][once]), minlength=TABLE)
-            self.top.append(tuple(x.astype(np.float32) for x in (np.maximum(n - DISCOUNT, 0), total, DISCOUNT * kinds)))
+            seen = np.flatnonzero(weight)
+            once = seen[np.unique(run[seen], return_index=True)[1]]
+            kinds = np.bincount(under[once], minlength=TABLE)
+            self.top.append(tuple(x.astype(np.float32) for x in (np.maximum(np.bincount(at, weight, TABLE) - DISCOUNT, 0), np.bincount(under, weight, TABLE), DISCOUNT * kinds)))
+
+    def __getstate__(self) -> list:
+        return [packed(x) for level in (*self.lower, *self.top) for x in level]
+
+    def __setstate__(self, state: list) -> None:
+        levels = [tuple(map(unpacked, state[i : i + 3])) for i in range(0, len(state), 3)]
+        self.lower, self.top = levels[:-2], levels[-2:]
 
     def differences(self, words: list[str]) -> np.ndarray:
         """ln P(word | toxic) - ln P(word | ordinary) of each word."""
         if not words:
             return np.zeros(0)
-        word, runs, heads = letter_hashes(words)
-        p = np.full(len(word), 1 / 256)
-        for k in range(1, ORDER):
-            run, head = slot(runs[k]), slot(heads[k])
-            total = self.total[k - 1][head]
-            p = np.where(total > 0, (self.kept[k - 1][run] + self.rest[k - 1][head] * p) / np.maximum(total, 1), p)
-        run, head = slot(runs[ORDER]), slot(heads[ORDER])
+        word, orders = letter_runs(words, ORDER)
+        p = np.full(len(word), 1 / 256, np.float32)
+        for k, (run, head) in enumerate(orders):
+            run, head = slot(run, TABLE), slot(head, TABLE)
+            if k < ORDER - 1:
+                kept, total, rest = self.lower[k]
+                n = total[head]
+                p = np.where(n > 0, (kept[run] + rest[head] * p) / np.maximum(n, 1), p)
         logs = [np.log((kept[run] + (rest[head] + PRIOR) * p) / (total[head] + PRIOR)) for kept, total, rest in self.top]
         return np.bincount(word, logs[1] - logs[0], len(words))
 

@@ -171,7 +171,7 @@ def test_language_mixture():
     words = {"aa": ["kula", "muna", "tiku", "lana"], "bb": ["strend", "hilft", "grosch", "welt"]}
     model = langid.Trigrams({k: [" ".join(rng.choice(v, 400))] for k, v in words.items()})
     texts = [rng.choice(words["aa"], 90), np.concatenate([rng.choice(words["aa"], 70), rng.choice(words["bb"], 30)])]
-    like = np.array([model.word(w) for t in texts for w in t])
+    like = model.words([w for t in texts for w in t])
     share, best = langid.infer(like, np.array([0, 90]))
     assert best.tolist() == [0, 0] and share[0].tolist() == [1, 0]
     assert abs(share[1, 1] - 0.3) < 0.03
