@@ -137,16 +137,20 @@ def identify(docs: DataFrame, learn: DataFrame, per_language: int = PER_LANGUAGE
         for texts in batches:
             model = held.value
             names, score = np.full(len(texts), UNKNOWN, object), np.zeros(len(texts))
-            words = [letters(t) if isinstance(t, str) and model else [] for t in texts]
-            full = [i for i, w in enumerate(words) if w]
+            texts = list(texts)
             at = 0
-            while at < len(full):
+            while model and at < len(texts):
                 # as many documents as hold about 200,000 words
-                part, size = [], 0
-                while at < len(full) and (not part or size < 200_000):
-                    part.append(full[at])
-                    size += len(words[full[at]])
+                part, words, size = [], {}, 0
+                while at < len(texts) and (not part or size < 200_000):
+                    found = letters(texts[at]) if isinstance(texts[at], str) else []
+                    if found:
+                        part.append(at)
+                        words[at] = found
+                        size += len(found)
                     at += 1
+                if not part:
+                    break
                 if len(known) > WORDS_KEPT:
                     known, table = {}, np.zeros((0, 0), np.float32)
                 new = list({w for i in part for w in words[i] if w not in known})

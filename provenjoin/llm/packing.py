@@ -19,7 +19,9 @@ from __future__ import annotations
 
 import re
 import zlib
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
+from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -29,7 +31,7 @@ from pyspark.sql import functions as F
 from provenjoin.llm.common import materialise, prefix_sum
 
 LENGTH, END = 2048, 1
-WORDS_KEPT = 400_000
+WORDS_KEPT = 600_000
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -39,26 +41,125 @@ def vocabulary(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-def encoder(path: str, kept: int = WORDS_KEPT) -> Callable[[str], np.ndarray]:
-    """text -> token ids (uint32), without special tokens; at most ``kept`` words are remembered."""
-    from tokenizers import Tokenizer
-
-    tokenizer = Tokenizer.from_file(path)
-    known: dict[str, np.ndarray] = {}
-    spaces = re.compile(r"[ \t\n\r]+")
-
-    def encode(text: str) -> np.ndarray:
-        words = spaces.split(text)
-        new = list({w for w in words if w not in known})
-        if new:
-            if len(known) + len(new) > kept:
-                known.clear()
-                new = list(set(words))
-            for w, e in zip(new, tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-                known[w] = np.array(e.ids, np.uint32)
-        return np.concatenate([known[w] for w in words])
-
-    return encode
+class Words(dict):
+    """word -> number; a word met for the first time gets the next number and waits in ``new``."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.new: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        n = self[word] = len(self)
+        self.new.append(word)
+        return n
+
+
+class Encoder:
+    """texts -> token ids (uint32), without special tokens. At most about ``kept`` words are remembered, as one array
+    of ids and each word's place in it; new words are tokenized many at a time.
+
+    A word of letters is one unit to the tokenizer, and closing punctuation another; a unit's last token is marked
+    as such in the vocabulary, so those words are told apart in a joined text by counting units. Any other word is
+    joined with a mark in between, and one that has the mark or may hold an added token is tokenized by itself.
+    """
+
+    MARK, CLOSING = "\x01", frozenset(".,;:!?")
+    by_blanks = re.compile(r"[ \t\n\r]+").split
+
+    def __init__(self, path: str, kept: int = WORDS_KEPT):
+        from tokenizers import Tokenizer
+
+        self.tokenizer, self.kept = Tokenizer.from_file(path), kept
+        (self.mark,) = self.encode(self.MARK).tolist()
+        self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
+        self.ends[[i for t, i in self.tokenizer.get_vocab().items() if t.endswith("</w>")]] = True
+        self.forget()
+
+    def encode(self, text: str) -> np.ndarray:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
+
+    def forget(self) -> None:
+        self.known = Words()
+        self.flat, self.first, self.size = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def split(self, text: str) -> list[str]:
+        """Words of a text. Latin-1 texts are folded first, which there is the tokenizer's own folding, so that fewer
+        words are new; str.split knows four separators that the tokenizer doesn't."""
+        if "<|" not in text:
+            try:
+                text.encode("latin-1")
+                text = text.lower()
+            except UnicodeEncodeError:
+                pass
+        if "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text:
+            return self.by_blanks(text)
+        return text.split()
+
+    def units(self, word: str) -> int:
+        """1 for a word of ASCII or Latin-1 letters, 2 with one closing sign, 0 for any other word."""
+        if word.isalpha():
+            return int(word.isascii() or max(word) < "\u0100")
+        if word[-1:] in self.CLOSING and word[:-1].isalpha():
+            return 2 * int(word.isascii() or max(word) < "\u0100")
+        return 0
+
+    def tokens(self, words: list[str], units: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Ids and numbers of ids of ``words``, in parts."""
+        for at in range(0, len(words), 1024):
+            part, per = words[at : at + 1024], units[at : at + 1024]
+            if per.all():
+                ids = self.encode(" ".join(part))
+                ends = np.flatnonzero(self.ends[ids])
+                if len(ends) == per.sum():
+                    yield ids, np.diff(ends[np.cumsum(per) - 1], prepend=-1)
+                    continue
+            ids = self.encode(f" {self.MARK} ".join([*part, ""]))
+            yield ids[ids != self.mark], np.diff(np.flatnonzero(ids == self.mark), prepend=-1) - 1
+
+    def learn(self) -> None:
+        """Ids of the words that wait."""
+        words, self.known.new = self.known.new, []
+        units = np.fromiter(map(self.units, words), np.int64, len(words))
+        units[[i for i in np.flatnonzero(units == 0) if self.MARK in words[i] or "<|" in words[i]]] = -1
+        order = np.argsort(-units, kind="stable")
+        plain, other = int((units > 0).sum()), int((units >= 0).sum())
+        sorted_words, units = [words[i] for i in order], units[order]
+        parts = [*self.tokens(sorted_words[:plain], units[:plain]), *self.tokens(sorted_words[plain:other], units[plain:other])]
+        for w in sorted_words[other:]:
+            ids = self.encode(w)
+            parts.append((ids, np.array([len(ids)])))
+        n = np.concatenate([b for _, b in parts])
+        first, size = np.empty_like(n), np.empty_like(n)
+        first[order], size[order] = len(self.flat) + np.cumsum(n) - n, n
+        self.first, self.size = np.concatenate([self.first, first]), np.concatenate([self.size, size])
+        self.flat = np.concatenate([self.flat, *(a for a, _ in parts)])
+
+    def __call__(self, texts: list[str | None], most: int = 300_000) -> Iterator[np.ndarray]:
+        """The ids of each text, in order; about ``most`` words are held at once, or one text's."""
+        at = 0
+        while at < len(texts):
+            words: list[list[str]] = []
+            size = 0
+            while at < len(texts) and (not words or size < most):
+                words.append(self.split(texts[at]) if isinstance(texts[at], str) else [])
+                size += len(words[-1])
+                at += 1
+            if len(self.known) > self.kept:
+                self.forget()
+            ids = np.fromiter(map(self.known.__getitem__, chain.from_iterable(words)), np.int64, size)
+            if self.known.new:
+                self.learn()
+            n = self.size[ids]
+            ends = np.cumsum(n)
+            tokens = self.flat[np.repeat(self.first[ids] - (ends - n), n) + np.arange(n.sum())]
+            edges = np.append(0, ends)[np.cumsum([len(x) for x in words])]
+            yield from np.split(tokens, edges[:-1])
+
+
+@lru_cache(maxsize=2)
+def encoder(path: str) -> Encoder:
+    """One encoder a worker process, so that its words serve all tasks that run there."""
+    return Encoder(path)
 
 
 def pieces(n: int, length: int = LENGTH) -> list[int]:
@@ -73,8 +174,8 @@ def cut(docs: DataFrame, path: str, length: int = LENGTH, end: int = END, ids: b
         encode = encoder(path)
         for b in batches:
             rows = []
-            for t in b["text"]:
-                x = np.append(encode(t) if isinstance(t, str) else np.zeros(0, np.uint32), np.uint32(end)).astype("<u4")
+            for x in encode(list(b["text"])):
+                x = np.append(x, np.uint32(end)).astype("<u4")
                 ends = np.cumsum(pieces(len(x), length))
                 parts = np.split(x, ends[:-1])
                 rows.append((len(x), [zlib.crc32(p.tobytes()) for p in parts], [p.tolist() for p in parts] if ids else None))

@@ -47,8 +47,8 @@ def write_blocks(docs: DataFrame, path: str, end: int = END, width: int = WIDTH,
         rest, ids, size = [], [], 0
         for b in batches:
             rows = []
-            for d, t in zip(b["doc_id"], b["text"], strict=True):
-                x = np.append(encode(t) if isinstance(t, str) else np.zeros(0, np.uint32), np.uint32(end)).astype(f"<u{width}")
+            for d, x in zip(b["doc_id"], encode(list(b["text"])), strict=True):
+                x = np.append(x, np.uint32(end)).astype(f"<u{width}")
                 at = 0
                 while at < len(x):
                     part = x[at : at + block - size]

@@ -93,20 +93,20 @@ class Scorer:
         self.model, self.kept, self.known = model, kept, {}
 
     def __call__(self, texts: list[str | None]) -> np.ndarray:
-        words = [words_of(t.lower()) if isinstance(t, str) else [] for t in texts]
         out, at = np.zeros((len(texts), 1 + len(SPANS))), 0
         while at < len(texts):
-            end, size = at, 0
-            while end < len(texts) and (end == at or size < 200_000):
-                size += len(words[end])
-                end += 1
+            words: list[list[str]] = []
+            begin, size = at, 0
+            while at < len(texts) and (not words or size < 200_000):
+                words.append(words_of(texts[at].lower()) if isinstance(texts[at], str) else [])
+                size += len(words[-1])
+                at += 1
             if len(self.known) > self.kept:
                 self.known = {}
-            new = list({w for x in words[at:end] for w in x if w not in self.known})
+            new = list({w for x in words for w in x if w not in self.known})
             self.known.update(zip(new, self.model.differences(new).tolist(), strict=True))
-            for i in range(at, end):
-                out[i] = features(np.fromiter(map(self.known.__getitem__, words[i]), float, len(words[i])))
-            at = end
+            for i, x in enumerate(words, begin):
+                out[i] = features(np.fromiter(map(self.known.__getitem__, x), float, len(x)))
         return out
 
 
