@@ -32,14 +32,15 @@ class Ordered:
     single: bool
 
     def _nearest(self, cols: tuple[str, ...], suffix: str, forward: bool) -> Ordered:
-        df, frame = self.rows, (1, W.unboundedFollowing) if forward else (W.unboundedPreceding, -1)
-        pick, best = (F.first, F.min_by) if forward else (F.last, F.max_by)
-        own = W.partitionBy("_part").orderBy("_idx").rowsBetween(*frame)
-        out = df.select("*", *[pick(c, ignorenulls=True).over(own).alias(c + suffix) for c in cols])
+        # a frame that runs to the end costs a pass for each row; looking back in falling order costs one pass
+        df, turn, best = (self.rows, F.desc, F.min_by) if forward else (self.rows, F.asc, F.max_by)
+        frame = (W.unboundedPreceding, -1)
+        own = W.partitionBy("_part").orderBy(turn("_idx")).rowsBetween(*frame)
+        out = df.select("*", *[F.last(c, ignorenulls=True).over(own).alias(c + suffix) for c in cols])
         if not self.single:
-            over = W.orderBy("_part").rowsBetween(*frame)
+            over = W.orderBy(turn("_part")).rowsBetween(*frame)
             edge = df.groupBy("_part").agg(*[best(c, F.when(F.col(c).isNotNull(), F.col("_idx"))).alias(f"_{c}") for c in cols])
-            edge = edge.select("_part", *[pick(f"_{c}", ignorenulls=True).over(over).alias(f"_{c}") for c in cols])
+            edge = edge.select("_part", *[F.last(f"_{c}", ignorenulls=True).over(over).alias(f"_{c}") for c in cols])
             out = out.join(F.broadcast(edge), "_part").withColumns({c + suffix: F.coalesce(c + suffix, f"_{c}") for c in cols}).drop(*[f"_{c}" for c in cols])
         return Ordered(out, self.single)
 
