@@ -206,8 +206,8 @@ def _(o):
  SELECT o_orderkey FROM c JOIN LATERAL (
    SELECT (SELECT max(k) FROM rs WHERE rs.k < c.k) AS a, (SELECT min(k) FROM rs WHERE rs.k > c.k) AS z, (SELECT max(n) FROM rs WHERE rs.k = c.k) AS own, (SELECT max(shown) FROM rs WHERE rs.k = c.k) AS own_shown) x ON true
  LEFT JOIN rs ra ON ra.k = x.a LEFT JOIN rs rz ON rz.k = x.z LEFT JOIN rs rk ON rk.k = c.k
- WHERE CASE WHEN x.own IS NULL THEN NOT (coalesce(ra.t OR coalesce(ra.q, false), ra.k IS NULL) AND coalesce(rz.t OR coalesce(rz.p, false), rz.k IS NULL))
-   ELSE NOT (x.own_shown = x.own AND coalesce(ra.t OR coalesce(ra.q, false), ra.k IS NULL) AND coalesce(rz.t OR coalesce(rz.p, false), rz.k IS NULL)) END""")
+ WHERE CASE WHEN x.own IS NULL THEN NOT (coalesce(ra.t OR coalesce(ra.q, false) OR (ra.n = 1 AND coalesce(ra.p, false)), ra.k IS NULL) AND coalesce(rz.t OR coalesce(rz.p, false) OR (rz.n = 1 AND coalesce(rz.q, false)), rz.k IS NULL))
+   ELSE NOT (x.own_shown = x.own AND coalesce(ra.t OR coalesce(ra.q, false) OR (ra.n = 1 AND coalesce(ra.p, false)), ra.k IS NULL) AND coalesce(rz.t OR coalesce(rz.p, false) OR (rz.n = 1 AND coalesce(rz.q, false)), rz.k IS NULL)) END""")
 def _(o):
     a, _b = o.memo(("three", "two_one", *MW_THIN), lambda: three_way(o, MW_THIN, "two_one"))
     return first_operator(a, public_key())[3].select("row.o_orderkey")
