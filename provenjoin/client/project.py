@@ -12,10 +12,10 @@ from provenjoin.client import rules as C
 from provenjoin.client.check import joined, signed
 from provenjoin.client.verdict import Verdict, judge
 from provenjoin.functions import canon
+from provenjoin.functions.attributes import hidden_parts, subtree
 from provenjoin.functions.signing import PublicKey
 from provenjoin.owner.trees import leaf_digest
 from provenjoin.proof import Proof
-from provenjoin.server.project import hidden_parts, subtree
 
 HELD = T.StructType([T.StructField("k", T.LongType()), T.StructField("attributes", T.StringType(), False)])
 

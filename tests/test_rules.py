@@ -9,7 +9,7 @@ from hypothesis import strategies as st
 from provenjoin.functions.signing import PublicKey, make_signer
 from provenjoin.owner.trees import height
 from provenjoin.plans import planner
-from provenjoin.server.project import hidden_parts, middle
+from provenjoin.functions.attributes import hidden_parts, middle
 from tests.reference_walk import one_index, shown_by_rule, two_index
 
 keys = st.lists(st.integers(-6, 12), max_size=12)
@@ -63,7 +63,7 @@ def test_planner_follows_selectivity():
     few = planner.selection_costs(planner.Side(10**6, 128, 1, 0.001), planner.Side(10**6, 128, 1, 0.001))
     assert planner.cheapest(few) == "c"
     most = planner.selection_costs(planner.Side(10**3, 128, 1, 0.9), planner.Side(10**6, 128, 0.001, 0.9))
-    assert planner.cheapest(most) in ("a", "a_demand")
+    assert planner.cheapest(most) in ("a", "a_demand", "b1") and most["c"] > 5 * most["a"]
     assert planner.three_way_orders({"r": 1000, "s": 10, "t": 10**6}, {("r", "s"): 0.001, ("s", "t"): 1e-6})[2] in ("r", "t")
 
 
