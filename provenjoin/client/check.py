@@ -24,9 +24,15 @@ def signed(proof: Proof, key: PublicKey, kinds: dict[str, str], expect: dict[str
 
 
 def side_columns(r: DataFrame, s: DataFrame) -> list:
-    """S's columns from row_s; a name that both sides have is R's, and S's gets a suffix."""
-    names = set(r.schema["row"].dataType.names)
-    return [F.col(f"row_s.`{c}`").alias(c if c not in names else f"{c}_s") for c in s.schema["row"].dataType.names]
+    """S's columns from row_s; a name that is taken gets suffixes until it is free."""
+    names, out = set(r.schema["row"].dataType.names), []
+    for c in s.schema["row"].dataType.names:
+        free = c
+        while free in names:
+            free += "_s"
+        names.add(free)
+        out.append(F.col(f"row_s.`{c}`").alias(free))
+    return out
 
 
 def joined(r: DataFrame, s: DataFrame, band: int = 0) -> DataFrame:

@@ -1,4 +1,4 @@
-"""Verification of three-way plans, and of demand-driven joins under a pulled-up selection."""
+"""Verification of multi-way plans, and of demand-driven joins under a pulled-up selection."""
 
 from __future__ import annotations
 
@@ -10,6 +10,7 @@ from provenjoin.client.check import joined, side_columns, signed
 from provenjoin.client.verdict import Verdict, judge
 from provenjoin.functions.signing import PublicKey
 from provenjoin.proof import Proof
+from provenjoin.sources.store import keep
 
 
 def _split(s: DataFrame, hidden: DataFrame, most: int) -> tuple[DataFrame, DataFrame]:
@@ -48,26 +49,68 @@ def first_operator(proof: Proof, key: PublicKey, expect: dict | None = None) ->
     raise ValueError(proof.method)
 
 
-def check_three_way(first: Proof, second: Proof, key: PublicKey, s_b: str, t_b: str, expect: dict | None = None) -> Verdict:
-    """s_b: S's attribute towards T, over the columns of the first operator's output and of S alike."""
+def left_side(partial: DataFrame, attribute: str) -> DataFrame:
+    """(k, row) of what is joined so far; attribute: an expression over its columns."""
+    return partial.select(F.expr(attribute).alias("k"), F.struct(*[F.col(f"`{c}`") for c in partial.columns]).alias("row"))
+
+
+def extended(left: DataFrame, t: DataFrame) -> DataFrame:
+    """Joined rows with the columns of one more relation."""
+    cols = side_columns(left, t)
+    return left.join(t.select(F.col("k").alias("k_t"), F.col("row").alias("row_s")), F.col("k") == F.col("k_t")).select("row.*", *cols)
+
+
+def shown_rows(proof: Proof) -> DataFrame:
+    """(k, row, and mark where there are marks) that a further operator's proof shows of its relation."""
+    p = proof.sections
+    if proof.method == "last_one_index":
+        return C.with_key(p["rows_t"], proof.headers["t"][0]["key"])
+    return C.with_key(p["rows_t"], proof.terms["t_key"], "seq").join(p["marks_t"], "seq", "left").withColumn("mark", F.coalesce("mark", F.lit(False)))
+
+
+def next_rules(proof: Proof, t: DataFrame, keys: DataFrame) -> dict[str, DataFrame]:
+    """What must hold of a further operator that is asked for ``keys`` (k); t: its shown rows."""
+    p, h = proof.sections, proof.headers["t"][0]
+    if proof.method == "last_one_index":
+        return {"root": C.root_rule(C.leaves(p["rows_t"], h), p["digests_t"], h), "boundaries": C.closed_rule(C.gaps(t, h["n"]), C.points(keys))}
+    return {"seal": C.root_rule(C.leaves(p["rows_t"], h, "seq"), None, h), "marks": C.count(t.where("not mark").select("k").distinct().join(keys, "k"))}
+
+
+def check_plan(first: Proof, others: list[tuple[Proof, str, str]], key: PublicKey, condition: str | None = None, expect: dict[str, dict] | None = None) -> Verdict:
+    """A left-deep plan of any length: the first operator, then one proof for each further relation.
+
+    others: (proof, attribute over what is joined so far, the relation's own attribute). The first of them settles the
+    rows of S that were handed on, so its attribute must be S's. Sides of ``expect`` are r, s and t, t2, t3 and so on.
+    condition: what closes a cycle of join conditions, applied as a selection on top. Each intermediate result is
+    written once and takes part in the next operator's rules; nothing is released before all rules of all operators hold.
+    """
     ok, rules, partial, handed = first_operator(first, key, expect)
-    ok |= signed(second, key, {"t": "tree" if second.method == "last_one_index" else "seal"}, expect)
+    sides = ["t" if i == 1 else f"t{i}" for i in range(1, len(others) + 1)]
+    for side, (proof, _, own) in zip(sides, others, strict=True):
+        kind = "tree" if proof.method == "last_one_index" else "seal"
+        found = signed(proof, key, {"t": kind}, {"t": (expect or {}).get(side, {})})
+        asked = proof.headers.get("t", ({}, ""))[0].get("key") if kind == "tree" else proof.terms.get("t_key")
+        ok |= {f"signature_{side}": found["signature_t"], f"attribute_{side}": asked == own}
     if not all(ok.values()):
         return judge(ok, {})
-    ht, p = second.headers["t"][0], second.sections
-    left = partial.select(F.expr(s_b).alias("k"), F.struct(*[F.col(f"`{c}`") for c in partial.columns]).alias("row"))
-    loose = handed.select("row.*").select(F.expr(s_b).alias("k")).where("k is not null").distinct()
-    keys = left.select("k").where("k is not null").distinct().unionByName(loose).distinct()
-    if second.method == "last_one_index":
-        t = C.with_key(p["rows_t"], ht["key"])
-        rules |= {"root_t": C.root_rule(C.leaves(p["rows_t"], ht), p["digests_t"], ht), "boundaries_t": C.closed_rule(C.gaps(t, ht["n"]), C.points(keys))}
-    else:
-        t = C.with_key(p["rows_t"], second.terms["t_key"], "seq").join(p["marks_t"], "seq", "left").withColumn("mark", F.coalesce("mark", F.lit(False)))
-        rules |= {"seal_t": C.root_rule(C.leaves(p["rows_t"], ht, "seq"), None, ht), "marks_t": C.count(t.where("not mark").select("k").distinct().join(keys, "k"))}
-    rules["handed"] = C.count(t.select("k").where("k is not null").distinct().join(loose, "k"))
-    cols = side_columns(left, t)
-    result = left.join(t.select(F.col("k").alias("k_t"), F.col("row").alias("row_s")), F.col("k") == F.col("k_t")).select("row.*", *cols)
-    return judge(ok, rules, result, handed)
+    loose = handed.select("row.*")
+    for i, (side, (proof, attribute, _)) in enumerate(zip(sides, others, strict=True)):
+        left, t = left_side(partial, attribute), shown_rows(proof)
+        keys = left.select("k").where("k is not null").distinct()
+        if i == 0:
+            waiting = loose.select(F.expr(attribute).alias("k")).where("k is not null").distinct()
+            keys = keys.unionByName(waiting).distinct()
+            rules["handed"] = C.count(t.select("k").where("k is not null").distinct().join(waiting, "k"))
+        rules |= {f"{k}_{side}": v for k, v in next_rules(proof, t, keys).items()}
+        partial = extended(left, t)
+        if i + 1 < len(others):
+            partial = keep(partial, "joined")
+    return judge(ok, rules, partial.where(condition) if condition else partial, handed)
+
+
+def check_three_way(first: Proof, second: Proof, key: PublicKey, s_b: str, t_b: str, expect: dict | None = None) -> Verdict:
+    """s_b: S's attribute towards T, over the columns of the first operator's output and of S alike."""
+    return check_plan(first, [(second, s_b, t_b)], key, expect=expect)
 
 
 def check_with_selection(proof: Proof, key: PublicKey, selection: str, expect: dict | None = None) -> Verdict:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from provenjoin.client import check as K
 from provenjoin.client import rules as C
-from provenjoin.client.multiway import check_three_way, check_with_selection, first_operator
+from provenjoin.client.multiway import check_plan, check_three_way, check_with_selection, first_operator
 from provenjoin.client.project import check_projected
 from provenjoin.client.sync_walk import check_sync
 from provenjoin.plans import planner
@@ -153,22 +153,27 @@ THIN = "c_custkey % 3 = 0"
 MW_THIN = (*MW_EQ[:-1], THIN)
 
 
-def three_way(o: Owner, spec: tuple, combination: str) -> tuple[Proof, Proof]:
-    r, ra, s, sa, sb, t, tb, where = spec
-    first, last = combination.split("_")
-    tree_t, seal_t = o.tree(t, tb, where) if last == "one" else None, o.seal(t, where)
-    wanted = o.memo(("wanted", *spec), lambda: M.demanded(o.tree(s, sa), sb, seal_t, tb)) if first == "two" else o.memo(("wanted-seal", *spec), lambda: M.demanded(o.seal(s), sb, seal_t, tb))
+def first_proof(o: Owner, spec: tuple, first: str, where: str | None = None) -> Proof:
+    """The first operator of a plan over R, S and the relation that settles what S need not be probed for."""
+    r, ra, s, sa, sb, t, tb = spec
+    seal_t = o.seal(t, where)
+    own = o.tree(s, sa) if first == "two" else o.seal(s)
+    wanted = o.memo(("wanted", first == "two", *spec, where), lambda: M.demanded(own, sb, seal_t, tb))
     if first == "two":
-        a = M.two_index_on_demand(o.tree(r, ra), o.tree(s, sa), wanted)
+        a = M.two_index_on_demand(o.tree(r, ra), own, wanted)
     elif first == "one":
-        a = M.one_index_on_demand(o.seal(s), sa, o.tree(r, ra), wanted)
+        a = M.one_index_on_demand(own, sa, o.tree(r, ra), wanted)
     else:
-        a = M.index_free_on_demand(o.seal(r), ra, o.seal(s), sa, wanted)
-    a = a.sent()
-    _, _, partial, handed = first_operator(a, public_key())
-    keys = X.keep(partial.select(F.expr(sb).alias("key")).unionByName(handed.select("row.*").select(F.expr(sb).alias("key"))).where("key is not null").distinct(), "inputs")
-    b = M.last_one_index(keys, tree_t) if last == "one" else M.last_index_free(keys, seal_t, tb)
-    return a, b.sent()
+        a = M.index_free_on_demand(o.seal(r), ra, own, sa, wanted)
+    return a.sent()
+
+
+def three_way(o: Owner, spec: tuple, combination: str) -> tuple[Proof, Proof]:
+    *_, sb, t, tb, where = spec
+    first, last = combination.split("_")
+    a = first_proof(o, spec[:-1], first, where)
+    (b,) = M.prove_others(a, [(sb, o.tree(t, tb, where) if last == "one" else o.seal(t, where), tb)], public_key())
+    return a, b
 
 
 def three_way_result(o: Owner, spec: tuple, combination: str) -> DataFrame:
@@ -190,6 +195,35 @@ for _c, _n in {"free_free": "free_free", "one_one": "one_one", "two_one": "two_o
     query(f"mw_thin_{_n}", MW_EQ_SQL + f" WHERE {THIN}")(lambda o, c=_c: three_way_result(o, MW_THIN, c).select(*MW_EQ_COLS))
 
 
+# --- four relations and more, and a cycle of conditions
+
+
+def plan_result(o: Owner, spec: tuple, further: list[tuple[str, str, str]], combination: str, condition: str | None = None) -> DataFrame:
+    """spec: R, S and the third relation; further: (attribute so far, relation, its attribute) of those after it."""
+    first, last = combination.split("_")
+    others = [spec[4:], *further]
+
+    def proofs() -> tuple[Proof, list[Proof]]:
+        a = first_proof(o, spec, first)
+        return a, M.prove_others(a, [(x, o.tree(t, k) if last == "one" else o.seal(t), k) for x, t, k in others], public_key())
+
+    a, rest = o.memo(("plan", combination, *spec, *further), proofs)
+    return check_plan(a, [(p, x, k) for p, (x, _, k) in zip(rest, others, strict=True)], public_key(), condition).result()
+
+
+MW4 = ("part", P_KEY, "lineitem", L_PART, L_ORDER, "orders", O_KEY)
+MW4_COLS = ["p_partkey", "l_orderkey", "l_linenumber", "c_custkey", "c_name"]
+MW4_SQL = "SELECT p_partkey, l_orderkey, l_linenumber, c_custkey, c_name FROM part JOIN lineitem ON p_partkey = l_partkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey"
+CYCLE = ("customer", C_KEY, "orders", O_CUST, O_KEY, "lineitem", L_ORDER)
+CYCLE_COLS = ["c_custkey", "o_orderkey", "l_linenumber", "s_suppkey"]
+CYCLE_SQL = "SELECT c_custkey, o_orderkey, l_linenumber, s_suppkey FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey JOIN supplier ON l_suppkey = s_suppkey AND c_nationkey = s_nationkey"
+
+for _n in ("free_free", "one_one"):
+    query(f"mw4_{_n}", MW4_SQL)(lambda o, c=_n: plan_result(o, MW4, [(O_CUST, "customer", C_KEY)], c).select(*MW4_COLS))
+for _n in ("free_free", "two_one"):
+    query(f"mw_cycle_{_n}", CYCLE_SQL)(lambda o, c=_n: plan_result(o, CYCLE, [("l_suppkey", "supplier", "s_suppkey")], c, "c_nationkey = s_nationkey").select(*CYCLE_COLS))
+
+
 @query("undemanded_mw_thin", f"SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM customer WHERE o_custkey = c_custkey AND {THIN})")
 def _(o):
     s = o.seal("orders")

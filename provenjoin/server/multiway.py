@@ -1,4 +1,4 @@
-"""Joins of three relations: a plan of two operators, the first of them run only as far as the second needs.
+"""Joins of three and more relations: a left-deep plan, its first operator run only as far as the second needs.
 
 R joins S on one attribute, S joins T on another. Rows of S without a partner in T are
 undemanded: the first operator need not probe R for them. Those it shows without probing
@@ -10,7 +10,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from provenjoin.client import multiway as client
 from provenjoin.client import rules as C
+from provenjoin.functions.signing import PublicKey
 from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import Sealed
 from provenjoin.proof import Proof
@@ -77,3 +79,22 @@ def last_index_free(keys: DataFrame, t: Sealed, t_key: str) -> Proof:
     rows = keyed(t, t_key)
     hit = keys.select(F.col("key").alias("k"), F.lit(True).alias("mark"))
     return Proof("last_index_free", {"t": (t.header, t.signature)}, {"rows_t": rows.select("seq", "row"), "marks_t": rows.join(hit, "k", "left").select("seq", F.coalesce("mark", F.lit(False)).alias("mark"))}, {"t_key": t_key})
+
+
+def prove_others(first: Proof, others: list[tuple[str, Sealed, str]], key: PublicKey) -> list[Proof]:
+    """One proof for each further relation of a left-deep plan; first: the first operator's proof as sent.
+
+    others: (attribute over what is joined so far, a tree or a sealed relation, its attribute). The server asks each
+    relation for the keys that the client will have by then, so intermediate results need not be sent.
+    """
+    _, _, partial, handed = client.first_operator(first, key)
+    loose, out = handed.select("row.*"), []
+    for i, (attribute, relation, own) in enumerate(others):
+        keys = partial.select(F.expr(attribute).alias("key"))
+        if i == 0:
+            keys = keys.unionByName(loose.select(F.expr(attribute).alias("key")))
+        keys = keep(keys.where("key is not null").distinct(), "inputs")
+        out.append((last_one_index(keys, relation) if relation.is_tree else last_index_free(keys, relation, own)).sent())
+        if i + 1 < len(others):
+            partial = keep(client.extended(client.left_side(partial, attribute), client.shown_rows(out[-1])), "joined")
+    return out

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from provenjoin.adversary import altered, flipped, hidden_row, swapped, without
 from provenjoin.client import check as K
-from provenjoin.client.multiway import check_three_way, check_with_selection, first_operator
+from provenjoin.client.multiway import check_plan, check_three_way, check_with_selection, first_operator
 from provenjoin.client.project import check_projected
 from provenjoin.client.sync_walk import check_sync
 from provenjoin.client.verdict import Rejected
@@ -241,6 +241,32 @@ def test_three_way_plans_and_forgeries(spark):
         assert not check_three_way(skipping, M.last_one_index(keys, x["tt"]).sent(), KEY, "s_b", "t_key").accepted, name
 
 
+def test_plans_of_four_relations_with_a_cycle(spark):
+    x, u = three(spark), [7, 8, 8, 30]
+    more = spark.createDataFrame([(i + 1, k, e) for i, (k, e) in enumerate(zip(u, [1, 2, 9, 4], strict=True))], "u_id long, u_key long, u_x long")
+    tu = build_key_tree(more, "u", "u_key", SIGNER, 3)
+    attribute, cycle = "t_key - s_a", "u_x >= r_key"
+    want = Counter(
+        (i + 1, j + 1, k + 1, m + 1)
+        for i, a in enumerate(THREE["r"]) for j, (sa, sb) in enumerate(THREE["s"]) for k, b in enumerate(THREE["t"]) for m, c in enumerate(u)
+        if a == sa and sb == b and c == b - sa and [1, 2, 9, 4][m] >= a
+    )
+    assert want
+    # a sealed relation, then a tree
+    first = M.index_free_on_demand(x["r"], "r_key", x["s"], "s_a", M.demanded(x["s"], "s_b", x["t"], "t_key")).sent()
+    steps = [("s_b", x["t"], "t_key"), (attribute, tu, "u_key")]
+    proofs = M.prove_others(first, steps, KEY)
+    others = [(p, a, k) for p, (a, _, k) in zip(proofs, steps, strict=True)]
+    verdict = check_plan(first, others, KEY, cycle)
+    assert verdict.accepted, verdict.failed
+    assert Counter((r.r_id, r.s_id, r.t_id, r.u_id) for r in verdict.result().collect()) == want
+    # the last relation withholds a partner, is another relation than expected, or is joined on another attribute
+    lost = proofs[1].replaced(rows_t=without(proofs[1].sections["rows_t"], "pos", 2))
+    assert "root_t2" in check_plan(first, [others[0], (lost, attribute, "u_key")], KEY, cycle).failed
+    assert check_plan(first, others, KEY, cycle, {"t2": {"relation": "t"}}).failed == ["signature_t2"]
+    assert check_plan(first, [others[0], (proofs[1], attribute, "u_id")], KEY, cycle).failed == ["attribute_t2"]
+
+
 def test_selection_over_a_demand_driven_join(spark):
     x = three(spark)
     wanted = x["ts"].rows.select("pos", "row.*").where("s_b <= 10").select("pos")
