@@ -502,6 +502,29 @@ def _(o):
     return o.spark.createDataFrame([(m, w, method_bytes(o, m, FK3, w)) for m in ("one_index", "two_index") for w in _W], "method string, x int, bytes long")
 
 
+def plan_bytes(o: Owner, combination: str, spec: tuple, width: int) -> int:
+    """Bytes of a three-way plan's proofs: the sum over its two operators."""
+    proofs = o.memo(("three", combination, *spec), lambda: three_way(o, spec, combination))
+    counts = o.memo(("three-counts", combination, *spec), lambda: [proof_counts(p) for p in proofs])
+    return sum(proof_size(n, p.headers, width, width) for n, p in zip(counts, proofs, strict=True))
+
+
+_LO, _C = "((SELECT count(*) FROM lineitem) + (SELECT count(*) FROM orders))", "(SELECT count(*) FROM customer)"
+
+
+@query("mw_size_by_width", f"SELECT 'free_free' AS method, w AS x, CAST({_LO} * (w + 4) + ({_LO} + 7) // 8 + {_C} * w + ({_C} + 7) // 8 + 396 AS BIGINT) AS bytes FROM (VALUES (32), (64), (128), (256), (512)) v(w) UNION ALL SELECT 'ship_all', w, CAST(({_LO} + {_C}) * w + 396 AS BIGINT) FROM (VALUES (32), (64), (128), (256), (512)) v(w)")
+def _(o):
+    total = sum(o.seal(x).n for x in ("lineitem", "orders", "customer"))
+    rows = [("free_free", w, plan_bytes(o, "free_free", MW_EQ, w)) for w in _W] + [("ship_all", w, total * w + 3 * 132) for w in _W]
+    return o.spark.createDataFrame(rows, "method string, x int, bytes long")
+
+
+@query("mw_size_by_width_indexed")
+def _(o):
+    specs = {"every third T": MW_THIN, "whole T": MW_EQ}
+    return o.spark.createDataFrame([(t, m, w, plan_bytes(o, m, spec, w)) for t, spec in specs.items() for m in ("one_one", "two_one") for w in _W], "relations string, method string, x int, bytes long")
+
+
 _RATIO_S = "(SELECT count(*) FROM lineitem WHERE l_orderkey % m = 0)"
 _RATIO_N = "(SELECT count(*) FROM orders)"
 
