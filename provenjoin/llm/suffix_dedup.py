@@ -171,7 +171,8 @@ def stretches(docs: DataFrame, again: tuple[bytes, int] | None, hot: tuple[bytes
                 is_hot = has(*maps[1], mh)
                 out = pd.DataFrame({"key": mh, "mh": mh, "doc_id": ids.iloc[doc].to_numpy(), "_h": hs[doc], "start": start, "n": n, "off": place - first, "state": np.where(is_hot, SAME, COLD), "text": text})
                 if is_hot.any():
-                    some = earlier_first(out[is_hot])
+                    # rows that repeat a document tell the same place twice; neither is later
+                    some = earlier_first(out[is_hot].drop_duplicates(["doc_id", "_h", "start"]))
                     later = some.duplicated("text")
                     some.loc[later, ["state", "text"]] = SETTLED, b""
                     some["key"] = [xxh3_64_intdigest(t) - (1 << 63) if t else k for t, k in zip(some["text"], some["_h"], strict=True)]

@@ -3,10 +3,11 @@
 from collections import Counter, defaultdict
 
 import numpy as np
-from pyspark.sql import functions as F
+import pytest
 
 import corpus_pipeline
-from provenjoin.llm import near_dedup
+from provenjoin.llm import near_dedup, packing, suffix_dedup, token_scan
+from tests.llm.test_operators import brute_bytes
 
 
 def shingle_set(text):
@@ -67,3 +68,14 @@ def test_near_dedup_chain_beyond_the_star(spark):
     rows = [(i, " ".join(words[i * 2 : i * 2 + 300])) for i in range(200)]
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
     assert [r.doc_id for r in near_dedup.drop_near_duplicates(docs).collect()] == [0]
+
+
+@pytest.mark.parametrize("hot", [1, suffix_dedup.HOT])
+def test_suffix_dedup_keeps_the_first_copy_of_a_repeated_row(spark, hot):
+    passage = " ".join(f"p{i}" for i in range(60))
+    rows = [(1, "head of one " + passage)] * 2 + [(2, passage + " tail of two"), (3, "x " + passage)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    want = brute_bytes(set(rows))
+    got = suffix_dedup.dedup_bytes(docs, hot=hot).collect()
+    assert Counter((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got) == Counter((d, *want[d, t]) for d, t in rows)
+    assert [r.n_removed for r in got if r.doc_id == 1] == [0, 0]
