@@ -27,7 +27,8 @@ from pyspark.sql import functions as F
 from provenjoin.llm.common import materialise
 from provenjoin.llm.packing import encoder
 
-END, WIDTH, BLOCK = 49407, 2, 1 << 16
+#: The end id lies beyond the vocabulary, so no text yields it; the writer checks that.
+END, WIDTH, BLOCK = 0xFFFF, 2, 1 << 16
 
 
 def read_token_files(spark: SparkSession, path: str, block: int = BLOCK, width: int = WIDTH) -> DataFrame:
@@ -48,6 +49,8 @@ def write_blocks(docs: DataFrame, path: str, end: int = END, width: int = WIDTH,
         for b in batches:
             rows = []
             for d, x in zip(b["doc_id"], encode(list(b["text"])), strict=True):
+                if len(x) and ((x == end).any() or int(x.max()) >> 8 * width):
+                    raise ValueError(f"a text yields the end id {end} or an id of more than {width} bytes")
                 x = np.append(x, np.uint32(end)).astype(f"<u{width}")
                 at = 0
                 while at < len(x):

@@ -79,3 +79,15 @@ def test_suffix_dedup_keeps_the_first_copy_of_a_repeated_row(spark, hot):
     got = suffix_dedup.dedup_bytes(docs, hot=hot).collect()
     assert Counter((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got) == Counter((d, *want[d, t]) for d, t in rows)
     assert [r.n_removed for r in got if r.doc_id == 1] == [0, 0]
+
+
+def test_token_counts_of_a_literal_end_marker(spark):
+    from tokenizers import Tokenizer
+
+    rows = [(1, "before"), (2, "hello <|endoftext|> it's"), (3, "<|endoftext|><|endoftext|>"), (4, "after that one"), (5, "")]
+    tok = Tokenizer.from_file(packing.vocabulary())
+    want = Counter((d, len(tok.encode(t, add_special_tokens=False).ids)) for d, t in rows)
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    for block in (token_scan.BLOCK, 3):
+        assert Counter(map(tuple, token_scan.token_counts(docs, packing.vocabulary(), block=block).collect())) == want
+    assert tok.get_vocab_size() <= token_scan.END
