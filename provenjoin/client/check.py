@@ -1,4 +1,4 @@
-"""Verification of ranges and binary joins. Every function takes a proof and a public key and returns a Verdict."""
+"""Verification of ranges and binary joins. Every function takes a proof, a public key and the client's own question, and returns a Verdict."""
 
 from __future__ import annotations
 
@@ -6,22 +6,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provenjoin.client import rules as C
+from provenjoin.client.question import Question
 from provenjoin.client.verdict import Verdict, judge
 from provenjoin.functions.signing import PublicKey
 from provenjoin.operators.band import key_join
 from provenjoin.proof import Proof
 
-def signed(proof: Proof, key: PublicKey, kinds: dict[str, str], expect: dict[str, dict] | None = None) -> dict[str, bool]:
-    """Signatures hold, headers are of the kind asked for, and carry the fields the client expects (relation, key, least version)."""
-    out = {}
-    for side, kind in kinds.items():
-        header, signature = proof.headers.get(side, ({}, ""))
-        ok = bool(header) and key.accepts(header, signature, header.get("hash", "sha256")) and header["kind"] == kind
-        for k, v in (expect or {}).get(side, {}).items():
-            ok = ok and (header[k] >= v if k == "version" else header[k] == v)
-        out[f"signature_{side}"] = ok
-    return out
-
 
 def side_columns(r: DataFrame, s: DataFrame) -> list:
     """S's columns from row_s; a name that is taken gets suffixes until it is free."""
@@ -42,16 +32,20 @@ def joined(r: DataFrame, s: DataFrame, band: int = 0) -> DataFrame:
     return key_join(a, b, "k", "k_s", band).select("row.*", *cols)
 
 
-def check_range(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
-    ok = signed(proof, key, {"s": "tree"}, expect)
+def check_range(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
-    h = proof.headers["s"][0]
-    rows = C.with_key(proof.sections["rows_s"], h["key"])
-    limits = (proof.terms["lo"], proof.terms["hi"])
-    asked = interval(rows, *limits)
-    rules = {"root_s": C.root_rule(C.leaves(proof.sections["rows_s"], h), proof.sections["digests_s"], h), "boundaries": C.closed_rule(C.gaps(rows, h["n"]), asked, h["n"] + 2)}
-    return judge(ok, rules, in_range(rows, limits).select("row.*"))
+    rules, rows = range_rules(proof, "s", question.key_range)
+    return judge(ok, rules, rows.select("row.*"))
+
+
+def range_rules(proof: Proof, side: str, limits: tuple) -> tuple[dict, DataFrame]:
+    """What must hold of a range proof, and its rows in the range (pos, k, row)."""
+    h = proof.headers[side][0]
+    rows = C.with_key(proof.sections[f"rows_{side}"], h["key"])
+    rules = {f"root_{side}": C.root_rule(C.leaves(proof.sections[f"rows_{side}"], h), proof.sections[f"digests_{side}"], h), f"boundaries_{side}": C.closed_rule(C.gaps(rows, h["n"]), interval(rows, *limits), h["n"] + 2)}
+    return rules, in_range(rows, limits)
 
 
 def in_range(df: DataFrame, key_range: tuple | None) -> DataFrame:
@@ -62,57 +56,67 @@ def in_range(df: DataFrame, key_range: tuple | None) -> DataFrame:
     return df.where(F.col("k") <= hi) if hi is not None else df
 
 
-def check_one_index(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
-    ok = signed(proof, key, {"r": "seal", "s": "tree"}, expect)
+def reached(spans: tuple[str, str], rows: DataFrame, kind) -> DataFrame:
+    """(lo, hi): intervals of keys of type ``kind`` that rows (k, row) reach over, by two expressions; null: unbounded."""
+    ends = rows.where("k is not null").select("row.*").select(F.expr(spans[0]).cast(kind).alias("a"), F.expr(spans[1]).cast(kind).alias("z"))
+    return ends.select(F.when(F.col("a").isNull(), C.infinite(kind, -1)).otherwise(C.low(F.col("a"))).alias("lo"), F.when(F.col("z").isNull(), C.infinite(kind, 1)).otherwise(C.low(F.col("z"))).alias("hi"))
+
+
+def within_reach(spans: tuple[str, str]):
+    """The join condition of k_s with the columns of the reaching row."""
+    low, high = (F.lit(True) if x == "null" else F.expr(f"k_s {op} {x}") for x, op in zip(spans, (">=", "<="), strict=True))
+    return low & high
+
+
+def check_one_index(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
-    (hr, _), (hs, _), t = proof.headers["r"], proof.headers["s"], proof.terms
-    band = t.get("band", 0)
-    r, s = C.with_key(proof.sections["rows_r"], t["r_key"], "seq"), C.with_key(proof.sections["rows_s"], hs["key"])
-    asked = in_range(r, t.get("key_range"))
-    if t.get("reach"):
-        kind = s.schema["k"].dataType
-        spans = asked.where("k is not null").select("row.*").select(F.expr(t["reach"][0]).cast(kind).alias("a"), F.expr(t["reach"][1]).cast(kind).alias("z"))
-        spans = spans.select(F.when(F.col("a").isNull(), C.infinite(kind, -1)).otherwise(C.low(F.col("a"))).alias("lo"), F.when(F.col("z").isNull(), C.infinite(kind, 1)).otherwise(C.low(F.col("z"))).alias("hi"))
-        cols = side_columns(r, s)
-        b = s.select(F.col("k").alias("k_s"), F.col("row").alias("row_s"))
-        on = (F.expr(f"k_s >= {t['reach'][0]}") if t["reach"][0] != "null" else F.lit(True)) & (F.expr(f"k_s <= {t['reach'][1]}") if t["reach"][1] != "null" else F.lit(True))
-        result = asked.select("row", "row.*").join(b, on).select("row.*", *cols)
-    else:
-        spans, result = C.points(asked), joined(asked, s, band)
+    (hr, _), (hs, _), band = proof.headers["r"], proof.headers["s"], question.band
+    r, s = C.with_key(proof.sections["rows_r"], question.key("r"), "seq"), C.with_key(proof.sections["rows_s"], hs["key"])
     rules = {
         "seal_r": C.root_rule(C.leaves(proof.sections["rows_r"], hr, "seq"), None, hr),
-        "ranks": C.rank_rule(proof.sections["ranks"].withColumn("side", F.lit(0)), r.select(F.lit(0).alias("side"), "seq", "k")),
+        "ranks": C.rank_rule(proof.sections["ranks"].withColumn("side", F.lit(0)), r.select(F.lit(0).alias("side"), "seq", "k"), hr["n"]),
         "root_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs), proof.sections["digests_s"], hs),
-        "boundaries": C.closed_rule(C.gaps(s, hs["n"], band), spans, hs["n"] + hr["n"] + 1),
     }
     if "marks_r" in proof.sections:
-        marked = asked.join(proof.sections["marks_r"], "seq", "left").select("k", F.coalesce("mark", F.lit(False)).alias("mark"))
-        rules["marks_r"] = C.mark_rule(marked, s.select("k", F.lit(True).alias("mark")), band)
+        r = C.marked(r, proof.sections["marks_r"])
+        rules["marks_once"] = C.single_rule(r, proof.sections["marks_r"])
+    asked = in_range(r, question.key_range)
+    if question.reach:
+        spans = reached(question.reach, asked, s.schema["k"].dataType)
+        cols = side_columns(r, s)
+        b = s.select(F.col("k").alias("k_s"), F.col("row").alias("row_s"))
+        result = asked.select("row", "row.*").join(b, within_reach(question.reach)).select("row.*", *cols)
+    else:
+        # full rows are kept only where marked, keys everywhere
+        spans, result = C.points(asked), joined(asked.where("mark") if "marks_r" in proof.sections else asked, s, band)
+    rules["boundaries"] = C.closed_rule(C.gaps(s, hs["n"], band), spans, hs["n"] + hr["n"] + 1)
+    if "marks_r" in proof.sections and not question.reach:
+        rules["marks_r"] = C.mark_rule(asked.select("k", "mark"), s.select("k", F.lit(True).alias("mark")), band)
     return judge(ok, rules, result)
 
 
-def check_two_index(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
-    ok = signed(proof, key, {"r": "tree", "s": "tree"}, expect)
+def check_two_index(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
     (hr, _), (hs, _) = proof.headers["r"], proof.headers["s"]
-    band, limits = proof.terms.get("band", 0), proof.terms.get("key_range")
+    band, limits = question.band, question.key_range
     r, s = C.with_key(proof.sections["rows_r"], hr["key"]), C.with_key(proof.sections["rows_s"], hs["key"])
     gaps_r, gaps_s = C.gaps(r, hr["n"], band), C.gaps(s, hs["n"])
-    wide_s = C.gaps(s, hs["n"], band) if band else gaps_s
     asked_r, asked_s, both = in_range(r, limits), in_range(s, limits), hr["n"] + hs["n"] + 2
     rules = {
         "root_r": C.root_rule(C.leaves(proof.sections["rows_r"], hr), proof.sections["digests_r"], hr),
         "root_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs), proof.sections["digests_s"], hs),
-        "boundaries_s": C.closed_rule(wide_s, C.points(asked_r), both),
     }
     if limits:
         # nothing of R is hidden in the range, so what S hides there has no partner
-        rules["hidden"] = C.closed_rule(gaps_r, interval(r, *limits), both)
+        rules |= {"boundaries_s": C.closed_rule(C.gaps(s, hs["n"], band) if band else gaps_s, C.points(asked_r), both), "hidden": C.closed_rule(gaps_r, interval(r, *limits), both)}
+    elif band:
+        rules |= {"boundaries_s": C.closed_rule(C.gaps(s, hs["n"], band), C.points(r), both), "boundaries_r": C.closed_rule(gaps_r, C.points(s), both), "hidden": C.disjoint_rule(gaps_r, gaps_s, both)}
     else:
-        rules["boundaries_r"] = C.closed_rule(gaps_r, C.points(asked_s), both)
-        rules["hidden"] = C.disjoint_rule(gaps_r, gaps_s, both)
+        rules["boundaries"] = C.two_tree_rule(gaps_r, gaps_s, r, s, 2 * both)
     return judge(ok, rules, joined(asked_r, asked_s, band))
 
 
@@ -122,65 +126,74 @@ def interval(rows: DataFrame, lo, hi) -> DataFrame:
     return rows.sparkSession.range(1).select((C.infinite(kind, -1) if lo is None else C.low(F.lit(lo).cast(kind))).alias("lo"), (C.infinite(kind, 1) if hi is None else C.low(F.lit(hi).cast(kind))).alias("hi"))
 
 
-def check_index_free(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
+def check_index_free(proof: Proof, key: PublicKey, question: Question) -> Verdict:
     """Also the hash variant, which has no ranks."""
-    ok = signed(proof, key, {"r": "seal", "s": "seal"}, expect)
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
-    (hr, _), (hs, _), t = proof.headers["r"], proof.headers["s"], proof.terms
-    sides = []
-    for x, k in (("r", t["r_key"]), ("s", t["s_key"])):
-        rows = C.with_key(proof.sections[f"rows_{x}"], k, "seq")
-        sides.append(rows.join(proof.sections[f"marks_{x}"], "seq", "left").withColumn("mark", F.coalesce("mark", F.lit(False))))
-    r, s = sides
+    (hr, _), (hs, _) = proof.headers["r"], proof.headers["s"]
+    r, s = (C.marked(C.with_key(proof.sections[f"rows_{x}"], question.key(x), "seq"), proof.sections[f"marks_{x}"]) for x in ("r", "s"))
     rules = {
         "seal_r": C.root_rule(C.leaves(proof.sections["rows_r"], hr, "seq"), None, hr),
         "seal_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs, "seq"), None, hs),
-        "marks": C.mark_rule(r, s, t.get("band", 0)),
+        "marks_once_r": C.single_rule(r, proof.sections["marks_r"]),
+        "marks_once_s": C.single_rule(s, proof.sections["marks_s"]),
+        "marks": C.mark_rule(r, s, question.band),
     }
-    if "ranks" in proof.sections:
+    if question.method != "hash":
         both = r.select(F.lit(0).alias("side"), "seq", "k").unionByName(s.select(F.lit(1).alias("side"), "seq", "k"))
-        rules["ranks"] = C.rank_rule(proof.sections["ranks"], both)
-    elif proof.method != "hash":
-        ok["ranks_sent"] = False
+        rules["ranks"] = C.rank_rule(proof.sections["ranks"], both, hr["n"] + hs["n"])
     # full rows are kept only where marked, keys everywhere
-    return judge(ok, rules, joined(r.where("mark"), s.where("mark"), t.get("band", 0)))
+    return judge(ok, rules, joined(r.where("mark"), s.where("mark"), question.band))
 
 
-def check_theta(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
-    ok = signed(proof, key, {"r": "seal", "s": "seal"}, expect)
+def check_theta(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    """Every pair is compared once: marked rows with marked ones for the result, pairs with an unmarked row for the rule."""
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
-    (hr, _), (hs, _), p = proof.headers["r"], proof.headers["s"], F.expr(proof.terms["predicate"])
-    r = proof.sections["rows_r"].join(proof.sections["marks_r"], "seq", "left").select("row", F.coalesce("mark", F.lit(False)).alias("m_r"), "row.*")
-    s = proof.sections["rows_s"].join(proof.sections["marks_s"], "seq", "left").select(F.col("row").alias("row_s"), F.coalesce("mark", F.lit(False)).alias("m_s"), "row.*")
-    both = r.join(s, p)
+    (hr, _), (hs, _), p = proof.headers["r"], proof.headers["s"], F.expr(question.predicate)
+    held = {x: C.marked(proof.sections[f"rows_{x}"].select("seq", "row"), proof.sections[f"marks_{x}"]) for x in ("r", "s")}
+    r, s = held["r"].select("row", F.col("mark").alias("_m_r"), "row.*"), held["s"].select(F.col("row").alias("row_s"), F.col("mark").alias("_m_s"), "row.*")
     cols = side_columns(proof.sections["rows_r"], proof.sections["rows_s"])
+    pair = lambda a, b: a.join(b, p).select(F.lit(1).alias("x"))
+    lost = pair(r.where("not _m_r"), s).unionByName(pair(r.where("_m_r"), s.where("not _m_s")))
     rules = {
         "seal_r": C.root_rule(C.leaves(proof.sections["rows_r"], hr, "seq"), None, hr),
         "seal_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs, "seq"), None, hs),
-        "marks": C.count(both.where("not m_r or not m_s")),
+        "marks_once_r": C.single_rule(held["r"], proof.sections["marks_r"]),
+        "marks_once_s": C.single_rule(held["s"], proof.sections["marks_s"]),
+        "marks": C.count(lost),
     }
-    return judge(ok, rules, both.where("m_r and m_s").select("row.*", *cols))
+    return judge(ok, rules, r.where("_m_r").join(s.where("_m_s"), p).select("row.*", *cols))
 
 
-def check_ship_all(proof: Proof, key: PublicKey, expect: dict | None = None, hint: str | None = None) -> Verdict:
-    ok = signed(proof, key, {"r": "seal", "s": "seal"}, expect)
+def check_ship_all(proof: Proof, key: PublicKey, question: Question, hint: str | None = None) -> Verdict:
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
-    (hr, _), (hs, _), t = proof.headers["r"], proof.headers["s"], proof.terms
-    r, s = C.with_key(proof.sections["rows_r"], t["r_key"], "seq"), C.with_key(proof.sections["rows_s"], t["s_key"], "seq")
+    (hr, _), (hs, _) = proof.headers["r"], proof.headers["s"]
+    r, s = (C.with_key(proof.sections[f"rows_{x}"], question.key(x), "seq") for x in ("r", "s"))
     rules = {"seal_r": C.root_rule(C.leaves(proof.sections["rows_r"], hr, "seq"), None, hr), "seal_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs, "seq"), None, hs)}
-    return judge(ok, rules, joined(r, s.hint(hint) if hint else s))
+    return judge(ok, rules, joined(r, s.hint(hint) if hint else s, question.band))
+
+
+def check_whole(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    """One relation, shipped whole."""
+    ok = question.answered_by(proof, key)
+    if not all(ok.values()):
+        return judge(ok, {})
+    h, rows = proof.headers["s"][0], proof.sections["rows_s"]
+    return judge(ok, {"seal_s": C.root_rule(C.leaves(rows, h, "seq"), None, h)}, rows.select("row.*"))
 
 
-def check_probe_loop(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
+def check_probe_loop(proof: Proof, key: PublicKey, question: Question) -> Verdict:
     """Every round's root is rebuilt, and its rows must enclose the round's key."""
-    ok = signed(proof, key, {"r": "seal", "s": "tree"}, expect)
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
-    (hr, _), (hs, _), t = proof.headers["r"], proof.headers["s"], proof.terms
-    r = C.with_key(proof.sections["rows_r"], t["r_key"], "seq")
+    (hr, _), (hs, _) = proof.headers["r"], proof.headers["s"]
+    r = C.with_key(proof.sections["rows_r"], question.key("r"), "seq")
     s = proof.sections["rows_s"].select("round", "pos", "row", "row.*").select("round", "pos", F.expr(hs["key"]).alias("k"), "row")
     own = s.join(r.select(F.col("seq").alias("round"), F.col("k").alias("target")), "round")
     per = own.groupBy("round", "target").agg(F.min("pos").alias("a"), F.max("pos").alias("z"), F.count_distinct("pos").alias("n"), F.count(F.lit(1)).alias("m"), F.min(F.struct("pos", "k"))["k"].alias("lo"), F.max(F.struct("pos", "k"))["k"].alias("hi"))
@@ -193,6 +206,23 @@ def check_probe_loop(proof: Proof, key: PublicKey, expect: dict | None = None) -
     return judge(ok, rules, result)
 
 
+def check_ranked(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    """Selections on both inputs by range proofs, joined on other attributes by the server's ranks and marks over the two ranges."""
+    ok = question.answered_by(proof, key)
+    if not all(ok.values()):
+        return judge(ok, {})
+    rules, sides = {}, {}
+    for i, x in enumerate(("r", "s")):
+        found, rows = range_rules(proof, x, question.ranges[x])
+        own = C.with_key(rows.select("pos", "row"), question.join[x]).withColumnRenamed("pos", "seq")
+        sides[x] = C.marked(own, proof.sections[f"marks_{x}"]).withColumn("side", F.lit(i))
+        rules |= found | {f"marks_once_{x}": C.single_rule(sides[x], proof.sections[f"marks_{x}"])}
+    r, s = sides["r"], sides["s"]
+    rules["marks"] = C.mark_rule(r, s)
+    rules["ranks"] = C.rank_rule(proof.sections["ranks"], r.select("side", "seq", "k").unionByName(s.select("side", "seq", "k")), sum(h["n"] for h, _ in proof.headers.values()))
+    return judge(ok, rules, joined(r.where("mark"), s.where("mark")))
+
+
 def roots_by_round(proof: Proof, h: dict) -> DataFrame:
     from provenjoin.functions import canon
     from provenjoin.owner.trees import height, leaf_digest
@@ -213,8 +243,9 @@ def roots_by_round(proof: Proof, h: dict) -> DataFrame:
     return C.count(level.where((F.col("bad") > 0) | (F.col("idx") != 0) | (F.col("digest") != h["root"])))
 
 
-CHECKS = {"range": check_range, "one_index": check_one_index, "two_index": check_two_index, "index_free": check_index_free, "hash": check_index_free, "theta": check_theta, "ship_all": check_ship_all, "probe_loop": check_probe_loop}
+CHECKS = {"range": check_range, "one_index": check_one_index, "two_index": check_two_index, "index_free": check_index_free, "hash": check_index_free, "theta": check_theta, "ship_all": check_ship_all, "probe_loop": check_probe_loop, "ranked": check_ranked, "whole": check_whole}
 
 
-def check(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
-    return CHECKS[proof.method](proof, key, expect)
+def check(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    """The check is of the method that was asked for, whatever the proof says it is."""
+    return CHECKS[question.method](proof, key, question)

@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from provenjoin.client import rules as C
-from provenjoin.client.check import joined, signed
+from provenjoin.client.check import joined, reached, side_columns, within_reach
+from provenjoin.client.question import Question
 from provenjoin.client.verdict import Verdict, judge
 from provenjoin.functions import canon
 from provenjoin.functions.attributes import hidden_parts, subtree
@@ -32,22 +33,58 @@ def rebuilt(rows: DataFrame, schema: T.StructType, keep: list[str], key: list[st
     return rows.select("pos", "is_partner", F.col("kept").alias("row"), root.alias("attributes"), "kept.*").select("pos", "is_partner", F.expr(key_text).cast("long").alias("k"), "row", "attributes")
 
 
-def check_projected(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
-    ok = signed(proof, key, {"r": "tree", "s": "tree"}, expect)
-    if not all(ok.values()):
-        return judge(ok, {})
-    t, sides, rules, found = proof.terms, {}, {}, {}
+def projected_sides(proof: Proof, question: Question) -> tuple[dict, dict]:
+    """Rules of both roots, and both sides' rows. Names and types of the attributes are those of the signed header."""
+    sides, rules = {}, {}
     for x in ("r", "s"):
         h = proof.headers[x][0]
-        schema = T.StructType.fromJson(json.loads(t[f"schema_{x}"]))
-        rows = rebuilt(proof.sections[f"rows_{x}"], schema, t[f"keep_{x}"], t[f"key_{x}"], t[f"key_{x}"][0], h["hash"])
+        schema = T.StructType.fromJson(json.loads(h["attributes"]))
+        keep, key_columns = list(question.kept[x]), list(question.kept[f"{x}_key"])
+        due = [f.name for f in schema if f.name in (*keep, *key_columns)]
+        kept = proof.sections[f"rows_{x}"].schema["kept"].dataType
+        if [(f.name, f.dataType) for f in kept] != [(f.name, f.dataType) for f in schema if f.name in due]:
+            rules[f"attributes_{x}"] = proof.sections[f"rows_{x}"].sparkSession.sql("select 1L as bad")
+            continue
+        rows = rebuilt(proof.sections[f"rows_{x}"], schema, keep, key_columns, question.key(x), h["hash"])
         held = rows.select("pos", F.struct("k", "attributes").alias("row"), "k")
         own = held.select((F.col("pos") - 1).alias("idx"), leaf_digest(HELD, F.col("k"), h["hash"]).alias("digest"))
         rules[f"root_{x}"] = C.root_rule(own, proof.sections[f"digests_{x}"], h)
-        sides[x], found[x] = rows, C.gaps(rows.select("pos", "k"), h["n"])
-    both = proof.headers["r"][0]["n"] + proof.headers["s"][0]["n"] + 2
-    rules |= {"boundaries_s": C.closed_rule(found["s"], C.points(sides["r"]), both), "boundaries_r": C.closed_rule(found["r"], C.points(sides["s"]), both), "hidden": C.disjoint_rule(found["r"], found["s"], both)}
+        sides[x] = rows
+    return rules, sides
+
+
+def check_projected(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    ok = question.answered_by(proof, key)
+    if not all(ok.values()):
+        return judge(ok, {})
+    rules, sides = projected_sides(proof, question)
+    if len(sides) < 2:
+        return judge(ok, rules)
+    r, s, n_r, n_s = sides["r"], sides["s"], proof.headers["r"][0]["n"], proof.headers["s"][0]["n"]
+    rules["boundaries"] = C.two_tree_rule(C.gaps(r.select("pos", "k"), n_r), C.gaps(s.select("pos", "k"), n_s), r, s, 2 * (n_r + n_s + 2))
     # a row that joins must have come with its attributes
-    pairs = sides["r"].select("k", F.col("is_partner").alias("a")).join(sides["s"].select("k", F.col("is_partner").alias("b")), "k")
+    pairs = r.select("k", F.col("is_partner").alias("a")).join(s.select("k", F.col("is_partner").alias("b")), "k")
     rules["attributes"] = C.count(pairs.where("not a or not b"))
-    return judge(ok, rules, joined(sides["r"], sides["s"]).select(*t["keep_r"], *t["keep_s"]))
+    return judge(ok, rules, joined(r, s).select(*question.kept["r"], *question.kept["s"]))
+
+
+def check_theta_projected(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    """A theta join whose partners of a key of R are an interval of S's keys (``reach`` over R's key attributes).
+    R is shown whole; rows without a partner have their key attributes only."""
+    ok = question.answered_by(proof, key)
+    if not all(ok.values()):
+        return judge(ok, {})
+    rules, sides = projected_sides(proof, question)
+    if len(sides) < 2:
+        return judge(ok, rules)
+    r, s, n_r, n_s = sides["r"], sides["s"], proof.headers["r"][0]["n"], proof.headers["s"][0]["n"]
+    kind, most = s.schema["k"].dataType, n_r + n_s + 1
+    spans = reached(question.reach, r, kind)
+    rules["whole"] = C.count(r).select(F.abs(F.col("bad") - n_r).alias("bad"))
+    rules["boundaries"] = C.closed_rule(C.gaps(s.select("pos", "k"), n_s), spans, most)
+    # no row without its attributes has a partner
+    rules["attributes_r"] = C.closed_rule(C.points(s), reached(question.reach, r.where("not is_partner"), kind), most)
+    rules["attributes_s"] = C.closed_rule(C.points(s.where("not is_partner")), spans, most)
+    a = r.where("is_partner").select(F.struct(*[F.col(f"row.`{c}`") for c in question.kept["r"]]).alias("row"), F.col("row").alias("_all")).select("row", "_all.*")
+    b = s.where("is_partner").select(F.col("k").alias("k_s"), F.struct(*[F.col(f"row.`{c}`") for c in question.kept["s"]]).alias("row_s"))
+    return judge(ok, rules, a.join(b, within_reach(question.reach)).select("row.*", *side_columns(a, b.withColumnRenamed("row_s", "row"))))

@@ -116,17 +116,50 @@ def disjoint_rule(a: DataFrame, b: DataFrame, most: int | None = None) -> DataFr
     return count(at.where("(side = 0 and of_b_before >= lo) or (side = 1 and of_a_before >= lo)"))
 
 
-def rank_rule(ranks: DataFrame, keys: DataFrame) -> DataFrame:
-    """Ranks are a permutation of the rows with a key, in strictly rising order of (k, side, seq). keys: side, seq, k."""
-    placed = ranks.join(keys.where("k is not null"), ["side", "seq"], "left")
-    one = placed.select("rank", F.struct("k", "side", "seq").alias("a"), F.col("k").isNull().alias("unknown"))
-    two = placed.select((F.col("rank") - 1).alias("rank"), F.struct("k", "side", "seq").alias("b"))
-    falls = count(one.join(two, "rank").where("unknown or not a < b"))
-    totals = ranks.agg(F.count(F.lit(1)).alias("m"), F.coalesce(F.min("rank"), F.lit(1)).alias("lo"), F.coalesce(F.max("rank"), F.lit(0)).alias("hi"), F.count_distinct("rank").alias("d"))
-    due = keys.where("k is not null").agg(F.count(F.lit(1)).alias("due"))
-    lost = count(one.where("unknown"))
-    numbers = totals.join(due).select((F.abs(F.col("m") - F.col("due")) + (F.col("lo") != 1).cast("long") + (F.col("hi") != F.col("m")).cast("long") + F.col("m") - F.col("d")).alias("bad"))
-    return falls.unionByName(numbers).unionByName(lost).agg(F.sum("bad").alias("bad"))
+def two_tree_rule(gaps_r: DataFrame, gaps_s: DataFrame, keys_r: DataFrame, keys_s: DataFrame, most: int | None = None) -> DataFrame:
+    """Three rules of two trees in one order: no key (column k) that one side shows lies in a gap of the other, and no two gaps meet."""
+    none = F.lit(None).cast(gaps_r.schema["hi"].dataType)
+    gap = lambda g, side: g.select("lo", F.lit(0).alias("kind"), F.lit(side).alias("side"), (F.col("hi") if side == 0 else none).alias("of_r"), (none if side == 0 else F.col("hi")).alias("of_s"))
+    point = lambda x, side: points(x).select("lo", F.lit(1).alias("kind"), F.lit(side).alias("side"), none.alias("of_r"), none.alias("of_s"))
+    rows = gap(gaps_r, 0).unionByName(gap(gaps_s, 1)).unionByName(point(keys_r, 0)).unionByName(point(keys_s, 1))
+    at = ordered(rows, ["lo", "kind", "side"], "gaps", most).before("of_r", "of_s").rows
+    return count(at.where("(side = 0 and of_s_before >= lo) or (side = 1 and of_r_before >= lo)"))
+
+
+def rank_rule(ranks: DataFrame, keys: DataFrame, most: int | None = None) -> DataFrame:
+    """Ranks are a permutation of the rows with a key, in strictly rising order of (k, side, seq). keys: side, seq, k.
+
+    One order by rank: ranks go up by one from 1, what they name rises strictly (so nothing comes twice), every
+    name is known, and there are as many as rows with a key."""
+    due = keys.where("k is not null")
+    placed = ranks.join(due, ["side", "seq"], "left").select("rank", F.struct("k", "side", "seq").alias("at"), F.col("k").isNull().alias("unknown"))
+    after = ordered(placed.withColumn("n", F.col("rank")), ["rank"], "ranks", most).before("at", "n").rows
+    steps = F.col("rank") == F.coalesce(F.col("n_before"), F.lit(0)) + 1
+    rises = F.col("at_before").isNull() | (F.col("at_before") < F.col("at"))
+    wrong = count(after.where(F.col("unknown") | ~F.coalesce(steps & rises, F.lit(False))))
+    sizes = ranks.agg(F.count(F.lit(1)).alias("bad")).unionByName(due.agg((-F.count(F.lit(1))).alias("bad"))).agg(F.abs(F.sum("bad")).alias("bad"))
+    return wrong.unionByName(sizes).agg(F.sum("bad").alias("bad"))
+
+
+def marked(rows: DataFrame, marks: DataFrame) -> DataFrame:
+    """``rows`` (with seq) with mark, false where none came, and _marks, how many came. A mark that comes twice is
+    gathered before the join, so it can't make two rows of one."""
+    per = marks.groupBy("seq").agg(F.min("mark").alias("mark"), F.count(F.lit(1)).alias("_marks"))
+    return rows.join(per, "seq", "left").withColumns({"mark": F.coalesce("mark", F.lit(False)), "_marks": F.coalesce("_marks", F.lit(0))})
+
+
+def single_rule(rows: DataFrame, marks: DataFrame) -> DataFrame:
+    """No row has two marks and no mark is of a row that isn't there. rows: from ``marked``."""
+    own = rows.agg(F.sum("_marks").alias("bad")).unionByName(marks.agg((-F.count(F.lit(1))).alias("bad"))).agg(F.abs(F.coalesce(F.sum("bad"), F.lit(0))).alias("bad"))
+    return count(rows.where("_marks > 1")).unionByName(own).agg(F.sum("bad").alias("bad"))
+
+
+def key_rank_rule(ranks: DataFrame, keys: DataFrame, most: int | None = None) -> DataFrame:
+    """Ranks (rank, k) of an input that the client made itself: its distinct keys (k), in order."""
+    same = ranks.select("k").withColumn("a", F.lit(1)).join(keys.select("k").withColumn("b", F.lit(1)), "k", "full_outer")
+    after = ordered(ranks.withColumn("n", F.col("rank")), ["rank"], "ranks", most).before("k", "n").rows
+    fine = (F.col("rank") == F.coalesce(F.col("n_before"), F.lit(0)) + 1) & (F.col("k_before").isNull() | (F.col("k_before") < F.col("k")))
+    return count(same.where("a is null or b is null")).unionByName(count(after.where(~F.coalesce(fine, F.lit(False))))).agg(F.sum("bad").alias("bad"))
 
 
 def mark_rule(a: DataFrame, b: DataFrame, band: int = 0) -> DataFrame:

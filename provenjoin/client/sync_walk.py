@@ -5,21 +5,22 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from provenjoin.client import rules as C
-from provenjoin.client.check import side_columns, signed
+from provenjoin.client.check import side_columns
+from provenjoin.client.question import Question
 from provenjoin.client.verdict import Verdict, judge
 from provenjoin.functions.signing import PublicKey
 from provenjoin.proof import Proof
 
 
-def check_sync(proof: Proof, key: PublicKey, expect: dict | None = None) -> Verdict:
-    """Every key of S is closed and absent in one tree, or closed in all; then no result is lost."""
-    m = proof.terms["trees"]
-    ok = signed(proof, key, {"s": "seal", **{str(i): "tree" for i in range(m)}}, expect)
+def check_sync(proof: Proof, key: PublicKey, question: Question) -> Verdict:
+    """Every key of S is closed and absent in one tree, or closed in all; then no result is lost. The question's
+    sides are s and 0, 1, ... in any order of the trees."""
+    ok = question.answered_by(proof, key)
     if not all(ok.values()):
         return judge(ok, {})
-    hs = proof.headers["s"][0]
-    s = C.with_key(proof.sections["rows_s"], proof.terms["s_key"], "seq").join(proof.sections["marks_s"], "seq", "left").withColumn("mark", F.coalesce("mark", F.lit(False)))
-    rules = {"seal_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs, "seq"), None, hs), "ranks": C.rank_rule(proof.sections["ranks"].withColumn("side", F.lit(0)), s.select(F.lit(0).alias("side"), "seq", "k"))}
+    m, hs = len(question.sides) - 1, proof.headers["s"][0]
+    s = C.marked(C.with_key(proof.sections["rows_s"], question.key("s"), "seq"), proof.sections["marks_s"])
+    rules = {"seal_s": C.root_rule(C.leaves(proof.sections["rows_s"], hs, "seq"), None, hs), "marks_once": C.single_rule(s, proof.sections["marks_s"]), "ranks": C.rank_rule(proof.sections["ranks"].withColumn("side", F.lit(0)), s.select(F.lit(0).alias("side"), "seq", "k"), hs["n"])}
     state = s.select("k").where("k is not null").distinct()
     result, full = s.where("mark").select("k", "row"), s.select("k", "mark").where("k is not null").groupBy("k").agg(F.min("mark").alias("mark"))
     for i in range(m):

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -23,7 +24,7 @@ class Verdict:
     found: dict[str, int]
     _result: DataFrame | None = None
     handed: DataFrame | None = None
-    costs: dict[str, int] = field(default_factory=dict)
+    costs: dict[str, float] = field(default_factory=dict)
 
     @property
     def failed(self) -> list[str]:
@@ -40,6 +41,8 @@ class Verdict:
 
 
 def judge(signatures: dict[str, bool], rules: dict[str, DataFrame], result: DataFrame | None = None, handed: DataFrame | None = None) -> Verdict:
+    """``costs`` has the signature checks made and the seconds that the rules took."""
+    began = time.monotonic()
     found = {k: int(not ok) for k, ok in signatures.items()}
     if rules and not any(found.values()):
         parts = [df.select(F.lit(k).alias("k"), F.col("bad").cast("long").alias("bad")) for k, df in rules.items()]
@@ -47,4 +50,5 @@ def judge(signatures: dict[str, bool], rules: dict[str, DataFrame], result: Data
         for p in parts[1:]:
             out = out.unionByName(p)
         found |= {r.k: r.bad for r in out.collect()}
-    return Verdict(found, result, handed)
+    costs = {"signatures": sum(k.startswith("signature") for k in signatures), "rules": len(rules), "seconds": round(time.monotonic() - began, 3)}
+    return Verdict(found, result, handed, costs)

@@ -24,13 +24,15 @@ FANOUT = 1024
 
 @dataclass
 class Sealed:
-    """header, signature; rows: pos, key, row, leaf; nodes: level, idx, digest of the levels from 1 up."""
+    """header, signature; rows: pos, key, row, leaf; nodes: level, idx, digest of the levels from 1 up; groups: key,
+    first and last position of every distinct key of a tree."""
 
     header: dict
     signature: str
     rows: DataFrame
     nodes: DataFrame | None = None
     row_schema: object = field(default=None, repr=False)
+    groups: DataFrame | None = field(default=None, repr=False)
 
     @property
     def n(self) -> int:
@@ -63,7 +65,12 @@ def leaf_digest(row_schema, key: Column, how: str, row: str = "row") -> Column:
     return canon.leaf(canon.digest(canon.canon(row, row_schema), how), key, how)
 
 
-def _publish(df: DataFrame, relation: str, key: str | None, order: list, signer: Signer, fanout: int, how: str, version: int) -> Sealed:
+def key_groups(rows: DataFrame) -> DataFrame:
+    """(key, first, last) position of every distinct key: heavy keys collapse before any shuffle."""
+    return rows.groupBy("key").agg(F.min("pos").alias("first"), F.max("pos").alias("last"))
+
+
+def _publish(df: DataFrame, relation: str, key: str | None, order: list, signer: Signer, fanout: int, how: str, version: int, more: dict | None = None) -> Sealed:
     cols = [F.col(f"`{c}`") for c in df.columns]
     if key:
         held = df.where(F.expr(key).isNotNull()).select(F.expr(key).alias("key"), F.struct(*cols).alias("row"))
@@ -85,9 +92,10 @@ def _publish(df: DataFrame, relation: str, key: str | None, order: list, signer:
     root = level.first()["digest"] if n else canon.empty_root(how)
     header = {
         "format": 1, "canon": canon.VERSION, "relation": relation, "version": version, "kind": "tree" if key else "seal", "key": key or "pos", "n": n,
-        "null_keys": df.where(F.expr(key).isNull()).count() if key else 0, "fanout": fanout, "hash": how, "schema": schema.simpleString(), "low": low, "high": high, "root": root,
+        "null_keys": df.where(F.expr(key).isNull()).count() if key else 0, "fanout": fanout, "hash": how, "schema": schema.simpleString(), "low": low, "high": high, "root": root, **(more or {}),
     }
-    return Sealed(header, signer.sign(header, how), rows, nodes, schema)
+    groups = keep(key_groups(rows), f"keys-{relation}") if key else None
+    return Sealed(header, signer.sign(header, how), rows, nodes, schema, groups)
 
 
 def seal_relation(df: DataFrame, relation: str, order_by: list[str], signer: Signer, fanout: int = FANOUT, how: str = "sha256", version: int = 1) -> Sealed:
@@ -95,9 +103,10 @@ def seal_relation(df: DataFrame, relation: str, order_by: list[str], signer: Sig
     return _publish(df, relation, None, order_by, signer, fanout, how, version)
 
 
-def build_key_tree(df: DataFrame, relation: str, key: str, signer: Signer, fanout: int = FANOUT, how: str = "sha256", version: int = 1) -> Sealed:
-    """Signs a relation by a tree over the SQL expression ``key``. Rows with a null key are outside it, counted in the header."""
-    return _publish(df, relation, key, [], signer, fanout, how, version)
+def build_key_tree(df: DataFrame, relation: str, key: str, signer: Signer, fanout: int = FANOUT, how: str = "sha256", version: int = 1, more: dict | None = None) -> Sealed:
+    """Signs a relation by a tree over the SQL expression ``key``. Rows with a null key are outside it, counted in the
+    header. more: further fields that the header signs."""
+    return _publish(df, relation, key, [], signer, fanout, how, version, more)
 
 
 def append_above(tree: Sealed, df: DataFrame, signer: Signer) -> Sealed:

@@ -9,15 +9,17 @@ from pyspark.sql import functions as F
 
 from provenjoin.client import check as K
 from provenjoin.client import rules as C
-from provenjoin.client.multiway import check_plan, check_three_way, check_with_selection, first_operator
-from provenjoin.client.project import check_projected
+from provenjoin.client.multiway import check_plan, check_pushed, check_with_selection, first_operator
+from provenjoin.client.project import check_projected, check_theta_projected
+from provenjoin.client.question import KINDS, Asked, Question
 from provenjoin.client.sync_walk import check_sync
+from provenjoin.measures import proof_work
 from provenjoin.plans import planner
 from provenjoin.proof import Proof, proof_counts, proof_size
 from provenjoin.server import exposure as X
 from provenjoin.server import multiway as M
 from provenjoin.server import prove as P
-from provenjoin.server.project import attribute_tree, prove_projected
+from provenjoin.server.project import attribute_tree, prove_projected, prove_theta_projected
 from provenjoin.server.sync_walk import prove_sync
 from provenjoin.functions.signing import make_signer
 from provenjoin.sources.workloads import CENTS, Owner, owner, public_key
@@ -36,8 +38,15 @@ def query(name: str, sql: str | None = None):
     return add
 
 
-def released(proof: Proof, expect: dict | None = None) -> DataFrame:
-    return K.check(proof.sent(), public_key(), expect).result()
+def asking(method: str, spec: tuple, **how) -> Question:
+    """The client's question for a join of (R, its key, S, its key)."""
+    r, rk, s, sk = spec
+    sides = {"r": Asked(r, rk), "s": Asked(s, sk)}
+    return Question(method, {x: sides[x] for x in KINDS[method]}, **how)
+
+
+def released(proof: Proof, question: Question) -> DataFrame:
+    return K.check(proof, public_key(), question).result()
 
 
 # --- binary equi joins
@@ -65,11 +74,17 @@ def shipped(o: Owner, r: str, rk: str, s: str, sk: str) -> Proof:
     return o.memo(("ship", r, rk, s, sk), lambda: P.prove_ship_all(o.seal(r), rk, o.seal(s), sk).sent())
 
 
-METHODS = {"one_index": one, "two_index": two, "index_free": free, "ship_all": shipped, "hash": lambda *a: free(*a, ranks=False)}
+def probed(o: Owner, r: str, rk: str, s: str, sk: str) -> Proof:
+    return o.memo(("probe", r, rk, s, sk), lambda: P.prove_probe_loop(o.seal(r), rk, o.tree(s, sk)).sent())
+
+
+METHODS = {"one_index": one, "two_index": two, "index_free": free, "ship_all": shipped, "hash": lambda *a, **how: free(*a, ranks=False, **how), "probe_loop": probed}
+MERGES = ("one_index", "two_index", "index_free", "ship_all", "hash")
 
 
-def opened(proof: Proof) -> DataFrame:
-    return K.check(proof, public_key()).result()
+def opened(o: Owner, method: str, spec: tuple, **how) -> DataFrame:
+    """Asked, proven, checked and released."""
+    return released(METHODS[method](o, *spec, **how), asking(method, spec, **how))
 
 
 FK1 = ("orders", O_CUST, "customer", C_KEY)
@@ -79,43 +94,43 @@ FK3 = ("events", "user_id", "customer", C_KEY)
 EQ1 = ("orders", O_PRICE, "lineitem", L_PRICE)
 EQ1_SQL = "SELECT o_orderkey, l_orderkey, l_linenumber, CAST(floor(o_totalprice) AS BIGINT) AS price_key FROM orders JOIN lineitem ON floor(o_totalprice) = floor(l_extendedprice)"
 
-for _m, _f in METHODS.items():
-    query(f"fk_{_m}", FK1_SQL)(lambda o, f=_f: opened(f(o, *FK1)).select(*FK1_COLS))
+for _m in MERGES:
+    query(f"fk_{_m}", FK1_SQL)(lambda o, m=_m: opened(o, m, FK1).select(*FK1_COLS))
 for _m in ("one_index", "two_index"):
-    query(f"fk_sel_{_m}", "SELECT event_id, user_id, c_name FROM events JOIN customer ON user_id = c_custkey")(lambda o, f=METHODS[_m]: opened(f(o, *FK3)).select("event_id", "user_id", "c_name"))
-for _m, _f in METHODS.items():
-    query(f"eq_{_m}", EQ1_SQL)(lambda o, f=_f: opened(f(o, *EQ1)).select("o_orderkey", "l_orderkey", "l_linenumber", F.expr(O_PRICE).alias("price_key")))
+    query(f"fk_sel_{_m}", "SELECT event_id, user_id, c_name FROM events JOIN customer ON user_id = c_custkey")(lambda o, m=_m: opened(o, m, FK3).select("event_id", "user_id", "c_name"))
+for _m in MERGES:
+    query(f"eq_{_m}", EQ1_SQL)(lambda o, m=_m: opened(o, m, EQ1).select("o_orderkey", "l_orderkey", "l_linenumber", F.expr(O_PRICE).alias("price_key")))
 
 
 @query("fk2_two_index", "SELECT l_orderkey, l_linenumber, l_partkey, o_custkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey")
 def _(o):
-    return opened(two(o, "lineitem", L_ORDER, "orders", O_KEY)).select("l_orderkey", "l_linenumber", "l_partkey", "o_custkey")
+    return opened(o, "two_index", ("lineitem", L_ORDER, "orders", O_KEY)).select("l_orderkey", "l_linenumber", "l_partkey", "o_custkey")
 
 
 @query("fk_probe_loop", "SELECT doc_id, quality, lang FROM labels JOIN documents USING (doc_id)")
 def _(o):
-    tree = o.tree("documents", "doc_id", fanout=64)
-    return released(P.prove_probe_loop(o.seal("labels"), "doc_id", tree)).select("doc_id", "quality", "lang")
+    proof = P.prove_probe_loop(o.seal("labels"), "doc_id", o.tree("documents", "doc_id", fanout=64)).sent()
+    return released(proof, asking("probe_loop", ("labels", "doc_id", "documents", "doc_id"))).select("doc_id", "quality", "lang")
 
 
 @query("eq2_two_index", "SELECT s_suppkey, c_custkey, CAST(floor(c_acctbal) AS BIGINT) AS balance FROM supplier JOIN customer ON floor(s_acctbal) = floor(c_acctbal)")
 def _(o):
-    return opened(two(o, "supplier", S_FLOOR, "customer", C_FLOOR)).select("s_suppkey", "c_custkey", F.expr(C_FLOOR).alias("balance"))
+    return opened(o, "two_index", ("supplier", S_FLOOR, "customer", C_FLOOR)).select("s_suppkey", "c_custkey", F.expr(C_FLOOR).alias("balance"))
 
 
 @query("mn_two_index", "SELECT s_suppkey, c_custkey, CAST(s_nationkey AS BIGINT) AS nationkey FROM supplier JOIN customer ON s_nationkey = c_nationkey")
 def _(o):
-    return opened(two(o, "supplier", S_NATION, "customer", C_NATION)).select("s_suppkey", "c_custkey", F.expr(S_NATION).alias("nationkey"))
+    return opened(o, "two_index", ("supplier", S_NATION, "customer", C_NATION)).select("s_suppkey", "c_custkey", F.expr(S_NATION).alias("nationkey"))
 
 
 @query("fk_key_range", FK1_SQL + " WHERE c_custkey < 100")
 def _(o):
-    return opened(one(o, *FK1, key_range=(None, 99))).select(*FK1_COLS)
+    return opened(o, "one_index", FK1, key_range=(None, 99)).select(*FK1_COLS)
 
 
 @query("fk_key_range_two_index", FK1_SQL + " WHERE c_custkey BETWEEN 20 AND 99")
 def _(o):
-    return opened(two(o, *FK1, key_range=(20, 99))).select(*FK1_COLS)
+    return opened(o, "two_index", FK1, key_range=(20, 99)).select(*FK1_COLS)
 
 
 # --- band and theta joins
@@ -123,21 +138,33 @@ def _(o):
 BAND = ("customer", C_CENTS, "supplier", S_CENTS)
 BAND_SQL = "SELECT c_custkey, s_suppkey, CAST(round(c_acctbal * 100) AS BIGINT) - CAST(round(s_acctbal * 100) AS BIGINT) AS diff_cents FROM customer JOIN supplier ON abs(CAST(round(c_acctbal * 100) AS BIGINT) - CAST(round(s_acctbal * 100) AS BIGINT)) <= 500"
 for _m in ("one_index", "two_index", "index_free"):
-    query(f"band_{_m}", BAND_SQL)(lambda o, f=METHODS[_m]: opened(f(o, *BAND, band=500)).select("c_custkey", "s_suppkey", F.expr(f"{C_CENTS} - {S_CENTS}").alias("diff_cents")))
+    query(f"band_{_m}", BAND_SQL)(lambda o, m=_m: opened(o, m, BAND, band=500).select("c_custkey", "s_suppkey", F.expr(f"{C_CENTS} - {S_CENTS}").alias("diff_cents")))
 
-SLICE = "c_mktsegment = 'BUILDING' AND c_custkey % 10 = 0"
-THETA_SQL = f"SELECT s_suppkey, c_custkey FROM supplier JOIN customer ON 2 * CAST(round(s_acctbal * 100) AS BIGINT) > 3 * CAST(round(c_acctbal * 100) AS BIGINT) WHERE {SLICE}"
+THETA = ("customer", C_CENTS, "supplier", S_CENTS)
+THETA_SQL = "SELECT s_suppkey, c_custkey FROM supplier JOIN customer ON 2 * CAST(round(s_acctbal * 100) AS BIGINT) > 3 * CAST(round(c_acctbal * 100) AS BIGINT)"
+REACH = (f"cast(floor(3 * {C_CENTS} / 2) as bigint) + 1", "null")
 
 
 @query("theta_index_free", THETA_SQL)
 def _(o):
-    return released(P.prove_theta(o.seal("customer", SLICE), o.seal("supplier"), f"2 * {S_CENTS} > 3 * {C_CENTS}")).select("s_suppkey", "c_custkey")
+    how = {"predicate": f"2 * {S_CENTS} > 3 * {C_CENTS}"}
+    return released(P.prove_theta(o.seal("customer"), o.seal("supplier"), **how).sent(), asking("theta", THETA, **how)).select("s_suppkey", "c_custkey")
 
 
 @query("theta_trees", THETA_SQL)
 def _(o):
-    reach = (f"cast(floor(3 * {C_CENTS} / 2) as bigint) + 1", "null")
-    return released(P.prove_one_index(o.seal("customer", SLICE), C_CENTS, o.tree("supplier", S_CENTS), reach=reach)).select("s_suppkey", "c_custkey")
+    return released(P.prove_one_index(o.seal("customer"), C_CENTS, o.tree("supplier", S_CENTS), reach=REACH).sent(), asking("one_index", THETA, reach=REACH)).select("s_suppkey", "c_custkey")
+
+
+def by_attributes(o: Owner, table: str, key: str):
+    return o.memo(("attributes", table, key), lambda: attribute_tree(o.table(table), table, key, make_signer(), o.fanout))
+
+
+@query("theta_projected", THETA_SQL)
+def _(o):
+    kept = {"r": ("c_custkey",), "s": ("s_suppkey",), "r_key": ("c_acctbal",), "s_key": ("s_acctbal",)}
+    proof = prove_theta_projected(by_attributes(o, "customer", C_CENTS), by_attributes(o, "supplier", S_CENTS), REACH, kept).sent()
+    return check_theta_projected(proof, public_key(), asking("theta_projected", THETA, reach=REACH, kept=kept)).result().select("s_suppkey", "c_custkey")
 
 
 # --- three-way joins
@@ -148,8 +175,8 @@ MW_FK_SQL = "SELECT p_partkey, l_orderkey, l_linenumber, o_custkey FROM part JOI
 MW_EQ = ("lineitem", L_PRICE, "orders", O_PRICE, O_CUST, "customer", C_KEY, None)
 MW_EQ_COLS = ["l_orderkey", "l_linenumber", "o_orderkey", "c_custkey"]
 MW_EQ_SQL = "SELECT l_orderkey, l_linenumber, o_orderkey, c_custkey FROM lineitem JOIN orders ON floor(l_extendedprice) = floor(o_totalprice) JOIN customer ON o_custkey = c_custkey"
-#: T thinned to every third customer, so that most of S is undemanded.
-THIN = "c_custkey % 3 = 0"
+#: A selection on T that leaves most of S undemanded.
+THIN = "c_mktsegment = 'BUILDING'"
 MW_THIN = (*MW_EQ[:-1], THIN)
 
 
@@ -168,25 +195,30 @@ def first_proof(o: Owner, spec: tuple, first: str, where: str | None = None) ->
     return a.sent()
 
 
-def three_way(o: Owner, spec: tuple, combination: str) -> tuple[Proof, Proof]:
+FIRST = {"two": "two_index_on_demand", "one": "one_index_on_demand", "free": "index_free_on_demand"}
+
+
+def next_question(o: Owner, last: str, t: str, key: str, where: str | None = None) -> Question:
+    return Question("last_one_index" if last == "one" else "last_index_free", {"t": Asked(o.named(t, where), key)})
+
+
+def three_way(o: Owner, spec: tuple, combination: str) -> list[Proof]:
     *_, sb, t, tb, where = spec
     first, last = combination.split("_")
     a = first_proof(o, spec[:-1], first, where)
-    (b,) = M.prove_others(a, [(sb, o.tree(t, tb, where) if last == "one" else o.seal(t, where), tb)], public_key())
-    return a, b
+    return [a, *M.prove_others(a, [(sb, o.tree(t, tb, where) if last == "one" else o.seal(t, where), tb)], public_key())]
 
 
 def three_way_result(o: Owner, spec: tuple, combination: str) -> DataFrame:
+    r, ra, s, sa, sb, t, tb, where = spec
     if combination == "ship_all":
-        r, ra, s, sa, sb, t, tb, where = spec
-        left = opened(shipped(o, r, ra, s, sa))
-        # the third relation comes whole as well; the client joins it after checking its seal
-        h = o.seal(t, where)
-        proof = Proof("ship_all", {"r": (h.header, h.signature), "s": (h.header, h.signature)}, {"rows_r": P.keyed(h, tb).select("seq", "row"), "rows_s": P.keyed(h, tb).select("seq", "row").limit(0)}, {"r_key": tb, "s_key": tb})
-        sealed = K.judge(K.signed(proof, public_key(), {"r": "seal"}), {"seal_t": C.root_rule(C.leaves(proof.sections["rows_r"], h.header, "seq"), None, h.header)}, proof.sections["rows_r"].select("row.*")).result()
-        return left.withColumn("_b", F.expr(sb)).join(sealed.withColumn("_k", F.expr(tb)), F.col("_b") == F.col("_k"))
+        left = opened(o, "ship_all", (r, ra, s, sa))
+        # the third relation comes whole as well; the client checks its seal and joins it
+        third = released(P.prove_whole(o.seal(t, where)).sent(), Question("whole", {"s": Asked(o.named(t, where), "pos")}))
+        return left.withColumn("_b", F.expr(sb)).join(third.withColumn("_k", F.expr(tb)), F.col("_b") == F.col("_k"))
+    first, last = combination.split("_")
     a, b = o.memo(("three", combination, *spec), lambda: three_way(o, spec, combination))
-    return check_three_way(a, b, public_key(), spec[4], spec[6]).result()
+    return check_plan(a, [b], public_key(), asking(FIRST[first], (r, ra, s, sa)), [(sb, next_question(o, last, t, tb, where))]).result()
 
 
 for _c, _n in {"free_free": "free_free", "one_one": "one_one", "two_one": "two_one", "ship_all": "ship_all"}.items():
@@ -208,7 +240,7 @@ def plan_result(o: Owner, spec: tuple, further: list[tuple[str, str, str]], comb
         return a, M.prove_others(a, [(x, o.tree(t, k) if last == "one" else o.seal(t), k) for x, t, k in others], public_key())
 
     a, rest = o.memo(("plan", combination, *spec, *further), proofs)
-    return check_plan(a, [(p, x, k) for p, (x, _, k) in zip(rest, others, strict=True)], public_key(), condition).result()
+    return check_plan(a, rest, public_key(), asking(FIRST[first], spec[:4]), [(x, next_question(o, last, t, k)) for x, t, k in others], condition).result()
 
 
 MW4 = ("part", P_KEY, "lineitem", L_PART, L_ORDER, "orders", O_KEY)
@@ -230,7 +262,7 @@ def _(o):
     return s.rows.join(M.demanded(s, O_CUST, o.seal("customer", THIN), C_KEY), "pos", "left_anti").select("row.o_orderkey")
 
 
-@query("handed_on_mw_thin", """WITH s AS (SELECT o_orderkey, CAST(floor(o_totalprice) AS BIGINT) AS k, o_custkey % 3 = 0 AS wanted FROM orders),
+@query("handed_on_mw_thin", """WITH s AS (SELECT o_orderkey, CAST(floor(o_totalprice) AS BIGINT) AS k, EXISTS (SELECT 1 FROM customer WHERE c_custkey = o_custkey AND c_mktsegment = 'BUILDING') AS wanted FROM orders),
  d AS (SELECT DISTINCT k FROM s WHERE wanted), r AS (SELECT CAST(floor(l_extendedprice) AS BIGINT) AS k, count(*) AS n FROM lineitem GROUP BY 1),
  m AS (SELECT coalesce(r.k, d.k) AS k, r.n, d.k IS NOT NULL AS t FROM r FULL JOIN d ON r.k = d.k),
  w AS (SELECT *, lag(t) OVER (ORDER BY k) AS p, lead(t) OVER (ORDER BY k) AS q, lag(n IS NOT NULL) OVER (ORDER BY k) AS pr FROM m),
@@ -244,14 +276,15 @@ def _(o):
    ELSE NOT (x.own_shown = x.own AND coalesce(ra.t OR coalesce(ra.q, false) OR (ra.n = 1 AND coalesce(ra.p, false)), ra.k IS NULL) AND coalesce(rz.t OR coalesce(rz.p, false) OR (rz.n = 1 AND coalesce(rz.q, false)), rz.k IS NULL)) END""")
 def _(o):
     a, _b = o.memo(("three", "two_one", *MW_THIN), lambda: three_way(o, MW_THIN, "two_one"))
-    return first_operator(a, public_key())[3].select("row.o_orderkey")
+    return first_operator(a, public_key(), asking(FIRST["two"], MW_THIN[:4]))[3].select("row.o_orderkey")
 
 
 # --- synchronised walk
 
 
 def sync(o: Owner, s: str, sk: str, trees: list[tuple[str, str]], order: str = "fixed") -> DataFrame:
-    return check_sync(prove_sync(o.seal(s), sk, [o.tree(*t) for t in trees], order).sent(), public_key()).result()
+    question = Question("sync", {"s": Asked(s, sk), **{str(i): Asked(*t) for i, t in enumerate(trees)}})
+    return check_sync(prove_sync(o.seal(s), sk, [o.tree(*t) for t in trees], order).sent(), public_key(), question).result()
 
 
 @query("sync_ids", "SELECT doc_id, label, url FROM labels JOIN embeddings ON doc_id = vec_id JOIN pages ON doc_id = page_id")
@@ -259,9 +292,8 @@ def _(o):
     return sync(o, "labels", "doc_id", [("embeddings", "vec_id"), ("pages", "page_id")]).select("doc_id", "label", "url")
 
 
-@query("sync_ids_selective_first", "SELECT doc_id, label, url FROM labels JOIN embeddings ON doc_id = vec_id JOIN pages ON doc_id = page_id")
-def _(o):
-    return sync(o, "labels", "doc_id", [("embeddings", "vec_id"), ("pages", "page_id")], "selective_first").select("doc_id", "label", "url")
+for _n in ("selective_first", "round_robin", "dynamic"):
+    query(f"sync_ids_{_n}", "SELECT doc_id, label, url FROM labels JOIN embeddings ON doc_id = vec_id JOIN pages ON doc_id = page_id")(lambda o, n=_n: sync(o, "labels", "doc_id", [("embeddings", "vec_id"), ("pages", "page_id")], n).select("doc_id", "label", "url"))
 
 
 @query("sync_nation", "SELECT c_custkey, s_suppkey, n_name FROM customer JOIN supplier ON c_nationkey = s_nationkey JOIN nation ON c_nationkey = n_nationkey")
@@ -275,17 +307,19 @@ RANGE_COLS = ["l_orderkey", "l_linenumber", "l_partkey", "l_quantity"]
 L_QTY, O_PRIO = "cast(l_quantity as bigint)", "o_orderpriority"
 
 
-def qty(o: Owner) -> Proof:
-    return o.memo(("qty",), lambda: P.prove_range(o.tree("lineitem", L_QTY), 46, None).sent())
+#: Selections by range: (relation, attribute, range).
+QTY, URGENT = ("lineitem", L_QTY, (46, None)), ("orders", O_PRIO, ("1-URGENT", "1-URGENT"))
 
 
-def urgent(o: Owner) -> Proof:
-    return o.memo(("urgent",), lambda: P.prove_range(o.tree("orders", O_PRIO), "1-URGENT", "1-URGENT").sent())
+def ranged(o: Owner, spec: tuple) -> tuple[Proof, Question]:
+    t, k, limits = spec
+    proof = o.memo(("range", *spec), lambda: P.prove_range(o.tree(t, k), *limits).sent())
+    return proof, Question("range", {"s": Asked(t, k)}, key_range=limits)
 
 
 @query("range_quantity", "SELECT l_orderkey, l_linenumber, l_partkey, CAST(l_quantity AS BIGINT) AS qty FROM lineitem WHERE l_quantity > 45")
 def _(o):
-    return opened(qty(o)).select("l_orderkey", "l_linenumber", "l_partkey", F.expr(L_QTY).alias("qty"))
+    return released(*ranged(o, QTY)).select("l_orderkey", "l_linenumber", "l_partkey", F.expr(L_QTY).alias("qty"))
 
 
 SPJ_SQL = "SELECT l_orderkey, l_linenumber, o_custkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_quantity > 45 AND o_orderpriority = '1-URGENT'"
@@ -294,47 +328,56 @@ SIGMA_L, SIGMA_O = "l_quantity > 45", "o_orderpriority = '1-URGENT'"
 
 
 def spj_a(o: Owner) -> DataFrame:
-    return opened(two(o, "lineitem", L_ORDER, "orders", O_KEY)).where(SIGMA_L).where(SIGMA_O)
+    return opened(o, "two_index", ("lineitem", L_ORDER, "orders", O_KEY)).where(SIGMA_L).where(SIGMA_O)
 
 
 def spj_a_demand(o: Owner) -> DataFrame:
     tree = o.tree("lineitem", L_ORDER)
-    wanted = X.keep(tree.rows.select("pos", "row.*").where(SIGMA_L).select("pos"), "wanted")
-    proof = M.two_index_on_demand(o.tree("orders", O_KEY), tree, wanted).sent()
-    return check_with_selection(proof, public_key(), SIGMA_L).result().where(SIGMA_O)
 
+    def proof() -> Proof:
+        wanted = X.keep(tree.rows.select("pos", "row.*").where(SIGMA_L).select("pos"), "wanted")
+        return M.two_index_on_demand(o.tree("orders", O_KEY), tree, wanted).sent()
+
+    return check_with_selection(o.memo(("selected",), proof), public_key(), asking(FIRST["two"], ("orders", O_KEY, "lineitem", L_ORDER)), SIGMA_L).result().where(SIGMA_O)
 
-def spj_b(o: Owner, pushed: Proof, own: str, table: str, key: str, rest: str) -> DataFrame:
+
+def spj_b(o: Owner, pushed: tuple, own: str, table: str, key: str, rest: str) -> DataFrame:
     """The range proof's rows are the unindexed input; the client has them, so only the tree's side is sent."""
-    rows = opened(pushed)
-    keys = rows.select(F.expr(own).alias("key")).where("key is not null").distinct()
-    tree = o.tree(table, key)
-    last = M.last_one_index(keys, tree).sent()
-    h = last.headers["t"][0]
-    t = C.with_key(last.sections["rows_t"], h["key"])
-    rules = {"root_t": C.root_rule(C.leaves(last.sections["rows_t"], h), last.sections["digests_t"], h), "boundaries_t": C.closed_rule(C.gaps(t, h["n"]), C.points(keys.withColumnRenamed("key", "k")))}
-    left = rows.select(F.expr(own).alias("k"), F.struct(*[F.col(c) for c in rows.columns]).alias("row"))
-    return K.judge(K.signed(last, public_key(), {"t": "tree"}), rules, K.joined(left, t)).result().where(rest)
+    selected, chosen = ranged(o, pushed)
+
+    def proof() -> Proof:
+        tree, (t, k, limits) = o.tree(pushed[0], pushed[1]), pushed
+        inside = tree.rows.where(P.within("key", limits)).select("row.*").select(F.expr(own).alias("key"))
+        return M.last_one_index(X.keep(inside.where("key is not null").distinct(), "inputs"), o.tree(table, key), o.tree(t, k).n).sent()
+
+    last = o.memo(("pushed", *pushed, table), proof)
+    return check_pushed(selected, last, public_key(), chosen, own, next_question(o, "one", table, key)).result().where(rest)
 
 
 def spj_c(o: Owner) -> DataFrame:
-    """Both ranges are proven; the join of what the client holds needs the server's ranks and marks only."""
-    a, b = opened(qty(o)), opened(urgent(o))
-    left = a.select(F.expr(L_ORDER).alias("k"), F.struct(*[F.col(c) for c in a.columns]).alias("row"))
-    right = b.select(F.expr(O_KEY).alias("k"), F.struct(*[F.col(c) for c in b.columns]).alias("row"))
-    marked = lambda x, y: x.join(y.select("k").distinct().withColumn("m", F.lit(True)), "k", "left").select("k", "row", F.coalesce("m", F.lit(False)).alias("mark"))
-    r, s = marked(left, right), marked(right, left)
-    return K.judge({}, {"marks": C.mark_rule(r, s)}, K.joined(r.where("mark"), s.where("mark"))).result()
+    """Both ranges are proven, and the join over them by the server's ranks and marks."""
+    how = {"ranges": {"r": QTY[2], "s": URGENT[2]}, "join": {"r": L_ORDER, "s": O_KEY}}
+    proof = o.memo(("ranked",), lambda: P.prove_ranked(o.tree(*QTY[:2]), o.tree(*URGENT[:2]), **how).sent())
+    return released(proof, asking("ranked", (*QTY[:2], *URGENT[:2]), **how))
 
 
-SPJ = {"a": spj_a, "a_demand": spj_a_demand, "b1": lambda o: spj_b(o, qty(o), L_ORDER, "orders", O_KEY, SIGMA_O), "b2": lambda o: spj_b(o, urgent(o), O_KEY, "lineitem", L_ORDER, SIGMA_L), "c": spj_c}
+SPJ = {"a": spj_a, "a_demand": spj_a_demand, "b1": lambda o: spj_b(o, QTY, L_ORDER, "orders", O_KEY, SIGMA_O), "b2": lambda o: spj_b(o, URGENT, O_KEY, "lineitem", L_ORDER, SIGMA_L), "c": spj_c}
 for _p, _f in SPJ.items():
     query(f"spj_plan_{_p}", SPJ_SQL)(lambda o, f=_f: f(o).select(*SPJ_COLS))
 
 
+def measured_sides(o: Owner) -> tuple[planner.Side, planner.Side]:
+    """Sizes from signed headers; selectivities and match rates measured on narrow columns."""
+    share = lambda t, sigma: o.table(t).agg(F.avg(F.expr(sigma).cast("double"))).first()[0] or 0.0
+    keys = lambda t, k: o.table(t).select(F.expr(k).alias("k"))
+    a, b = keys("lineitem", L_ORDER), keys("orders", O_KEY)
+    n_a, n_b = o.tree("lineitem", L_ORDER).n, o.tree("orders", O_KEY).n
+    met = [x.join(y.distinct(), "k", "left_semi").count() / max(n, 1) for x, y, n in ((a, b, n_a), (b, a, n_b))]
+    return planner.Side(n_a, 128, met[0], share("lineitem", SIGMA_L)), planner.Side(n_b, 128, met[1], share("orders", SIGMA_O))
+
+
 def spj_costs(o: Owner) -> dict[str, float]:
-    n = {t: o.table(t).count() for t in ("lineitem", "orders")}
-    return planner.selection_costs(planner.Side(n["lineitem"], 128, 1.0, 0.1), planner.Side(n["orders"], 128, 1.0, 0.2))
+    return o.memo(("costs",), lambda: planner.selection_costs(*measured_sides(o)))
 
 
 @query("spj_auto", SPJ_SQL)
@@ -349,9 +392,9 @@ def _(o):
 
 @query("project_fk", "SELECT o_orderpriority, c_name FROM orders JOIN customer ON o_custkey = c_custkey")
 def _(o):
-    sides = [o.memo(("attributes", t), lambda t=t, k=k: attribute_tree(o.table(t), t, k, make_signer(), o.fanout)) for t, k in (("orders", O_CUST), ("customer", C_KEY))]
-    proof = prove_projected(*sides, ["o_orderpriority"], ["c_name"], [O_CUST], [C_KEY]).sent()
-    return check_projected(proof, public_key()).result()
+    kept = {"r": ("o_orderpriority",), "s": ("c_name",), "r_key": (O_CUST,), "s_key": (C_KEY,)}
+    proof = prove_projected(by_attributes(o, "orders", O_CUST), by_attributes(o, "customer", C_KEY), kept).sent()
+    return check_projected(proof, public_key(), asking("projected", FK1, kept=kept)).result()
 
 
 # --- what proofs are made of
@@ -457,25 +500,110 @@ def one_row(o: Owner, **values) -> DataFrame:
     return o.spark.createDataFrame([tuple(values.values())], kinds)
 
 
-PROFILES = {"one_index": one, "two_index": two, "index_free": free, "ship_all": shipped}
+PROFILES = ("one_index", "two_index", "index_free", "ship_all")
 _S3 = shown_sql("customer", "c_custkey", "events", "user_id")
 _N_S = {"one_index": f"(SELECT CAST(sum(n_shown) AS BIGINT) FROM ({_S3}))", "index_free": "(SELECT count(*) FROM customer)"}
 _N_S |= {"two_index": _N_S["one_index"], "ship_all": _N_S["index_free"]}
-for _m, _f in PROFILES.items():
+for _m in PROFILES:
     query(f"proof_profile_{_m}", f"SELECT '{_m}' AS method, (SELECT count(*) FROM events) AS r_rows, {_N_S[_m]} AS s_rows, (SELECT count(*) FROM events JOIN customer ON user_id = c_custkey) AS result_rows")(
-        lambda o, m=_m, f=_f: one_row(o, method=m, **(lambda p, c: {"r_rows": c["rows_r"], "s_rows": c["rows_s"], "result_rows": opened(p).count()})(f(o, *FK3), proof_counts(f(o, *FK3))))
+        lambda o, m=_m: one_row(o, method=m, **(lambda c: {"r_rows": c["rows_r"], "s_rows": c["rows_s"], "result_rows": opened(o, m, FK3).count()})(proof_counts(METHODS[m](o, *FK3))))
     )
 
 
+#: The fan-out that the counting SQL below assumes.
+_F = 1024
+
+
+def cover_sql(tag: str, own: str, own_key: str, other: str, other_key: str, seed: bool = False) -> str:
+    """Tables of what a tree of ``own`` shows for the keys of ``other``: s0<tag> (rows), s1..s3 (nodes above), v<tag> (rows, nodes, digests)."""
+    key, far = f"CAST({own_key} AS BIGINT)", f"CAST({other_key} AS BIGINT)"
+    first = " UNION ALL SELECT 0" if seed else ""
+    up = "".join(f", s{k}{tag} AS (SELECT DISTINCT idx // {_F} AS idx FROM s{k - 1}{tag})" for k in (1, 2, 3))
+    size = [f"(SELECT (n + {_F**k - 1}) // {_F**k} FROM c{tag})" for k in range(3)]
+    nodes = " + ".join(f"CASE WHEN {size[k]} > 1 THEN (SELECT count(*) FROM s{k + 1}{tag}) ELSE 0 END" for k in range(3))
+    digests = " + ".join(f"CASE WHEN {size[k]} > 1 THEN (SELECT sum(least({_F}, {size[k]} - idx * {_F})) FROM s{k + 1}{tag}) - (SELECT count(*) FROM s{k}{tag}) ELSE 0 END" for k in range(3))
+    return f"""a{tag} AS (SELECT {key} AS k, count(*) AS n FROM {own} WHERE {own_key} IS NOT NULL GROUP BY 1), c{tag} AS (SELECT CAST(sum(n) AS BIGINT) AS n FROM a{tag}),
+ g{tag} AS (SELECT k, n, CAST(sum(n) OVER (ORDER BY k) AS BIGINT) AS z FROM a{tag}), b{tag} AS (SELECT DISTINCT {far} AS k FROM {other} WHERE {other_key} IS NOT NULL),
+ m{tag} AS (SELECT coalesce(g.k, b.k) AS k, n, z, b.k IS NOT NULL AS hit FROM g{tag} g FULL JOIN b{tag} b ON g.k = b.k), w{tag} AS (SELECT *, coalesce(lag(hit) OVER (ORDER BY k), false) AS p, coalesce(lead(hit) OVER (ORDER BY k), false) AS q FROM m{tag}),
+ s0{tag} AS (SELECT DISTINCT idx FROM (SELECT unnest(generate_series(z - n, z - 1)) AS idx FROM w{tag} WHERE n IS NOT NULL AND hit UNION ALL SELECT z - n FROM w{tag} WHERE n IS NOT NULL AND NOT hit AND p UNION ALL SELECT z - 1 FROM w{tag} WHERE n IS NOT NULL AND NOT hit AND q{first})){up},
+ v{tag} AS (SELECT (SELECT count(*) FROM s0{tag}) AS shown, CAST({nodes} AS BIGINT) AS nodes, CAST({digests} AS BIGINT) AS digests)"""
+
+
+def counts_sql(r: str, rk: str, s: str, sk: str) -> str:
+    """Tables n (sizes of R and S), hit (rows with a partner) and the covers of S's tree and R's tree for each other's keys."""
+    whole = lambda n: " + ".join(f"CASE WHEN {n} > {_F ** (k - 1)} THEN ({n} + {_F**k - 1}) // {_F**k} ELSE 0 END" for k in (1, 2, 3))
+    return f"""{cover_sql('_s', s, sk, r, rk)}, {cover_sql('_r', r, rk, s, sk, True)}, n AS (SELECT (SELECT count(*) FROM {r}) AS r, (SELECT count(*) FROM {s}) AS s),
+ u AS (SELECT r, s, {whole('r')} AS nodes_r, {whole('s')} AS nodes_s FROM n),
+ hit AS (SELECT (SELECT count(*) FROM {r} WHERE {rk} IN (SELECT {sk} FROM {s})) AS r, (SELECT count(*) FROM {s} WHERE {sk} IN (SELECT {rk} FROM {r})) AS s)"""
+
+
+#: Bytes of a method's proof where rows are w bytes, over the tables of ``counts_sql``.
+BYTES_SQL = {
+    "one_index": "n.r * (w + 4) + (n.r + 7) // 8 + v_s.shown * w + v_s.digests * 32 + 264",
+    "two_index": "(v_r.shown + v_s.shown) * w + (v_r.digests + v_s.digests) * 32 + 264",
+    "index_free": "(n.r + n.s) * (w + 4) + (n.r + n.s + 7) // 8 + 264",
+    "ship_all": "(n.r + n.s) * w + 264",
+}
+FK3_SQL, EQ1_TABLES = ("events", "user_id", "customer", "c_custkey"), ("orders", "floor(o_totalprice)", "lineitem", "floor(l_extendedprice)")
+
+
+def bytes_sql(spec: tuple, widths: str = "(SELECT 128 AS w)") -> str:
+    """(method, x, bytes) of all methods at each width."""
+    each = " UNION ALL ".join(f"SELECT '{m}' AS method, w AS x, CAST({b} AS BIGINT) AS bytes FROM n, v_s, v_r, {widths}" for m, b in BYTES_SQL.items())
+    return f"WITH {counts_sql(*spec)} {each}"
+
+
 def method_bytes(o: Owner, method: str, spec: tuple, width: int = 128) -> int:
-    p = PROFILES[method](o, *spec)
-    return proof_size(proof_counts(p), p.headers, width, width)
+    """Bytes of a proof that was made, with rows of ``width`` bytes."""
+    counts = o.memo(("counts", method, *spec), lambda: proof_counts(METHODS[method](o, *spec)))
+    return proof_size(counts, METHODS[method](o, *spec).headers, width, width)
 
 
-for _m, _sql in (("index_free", "(SELECT count(*) FROM events) * 132 + (SELECT count(*) FROM customer) * 132 + ((SELECT count(*) FROM events) + (SELECT count(*) FROM customer) + 7) // 8 + 264"), ("ship_all", "(SELECT count(*) FROM events) * 128 + (SELECT count(*) FROM customer) * 128 + 264")):
-    query(f"proof_size_{_m}", f"SELECT '{_m}' AS method, CAST({_sql} AS BIGINT) AS bytes")(lambda o, m=_m: one_row(o, method=m, bytes=method_bytes(o, m, FK3)))
-for _m in ("one_index", "two_index"):
-    query(f"proof_size_{_m}")(lambda o, m=_m: one_row(o, method=m, bytes=method_bytes(o, m, FK3)))
+for _m in PROFILES:
+    query(f"proof_size_{_m}", f"SELECT method, bytes FROM ({bytes_sql(FK3_SQL)}) WHERE method = '{_m}'")(lambda o, m=_m: one_row(o, method=m, bytes=method_bytes(o, m, FK3)))
+
+_CLIENT = ("hashes", "signatures", "keys_ordered", "rows_full", "rows_key_only")
+_SERVER = ("nodes_visited", "rows_sorted")
+_WORK_SQL = {
+    "one_index": "2 * (n.r + v_s.shown) + u.nodes_r + v_s.nodes, 2, n.r, hit.r + v_s.shown, n.r - hit.r, v_s.nodes, n.r",
+    "two_index": "2 * (v_r.shown + v_s.shown) + v_r.nodes + v_s.nodes, 2, 0, v_r.shown + v_s.shown, 0, v_r.nodes + v_s.nodes, 0",
+    "index_free": "2 * (n.r + n.s) + u.nodes_r + u.nodes_s, 2, n.r + n.s, hit.r + hit.s, n.r + n.s - hit.r - hit.s, 0, n.r + n.s",
+    "hash": "2 * (n.r + n.s) + u.nodes_r + u.nodes_s, 2, 0, hit.r + hit.s, n.r + n.s - hit.r - hit.s, 0, 0",
+    "ship_all": "2 * (n.r + n.s) + u.nodes_r + u.nodes_s, 2, 0, n.r + n.s, 0, 0, 0",
+}
+
+
+def work_sql(spec: tuple) -> str:
+    names = (*_CLIENT, *_SERVER)
+    each = " UNION ALL ".join(f"SELECT '{m}', {x} FROM n, u, hit, v_s, v_r" for m, x in _WORK_SQL.items())
+    kinds = ", ".join(f"CAST({c} AS BIGINT) AS {c}" for c in names)
+    return f"WITH {counts_sql(*spec)} SELECT method, {kinds} FROM ({each}) t(method, {', '.join(names)})"
+
+
+def work(o: Owner, method: str, spec: tuple) -> dict[str, int]:
+    return o.memo(("work", method, *spec), lambda: proof_work(METHODS[method](o, *spec), asking(method, spec)))
+
+
+for _w, _spec, _names in (("fk3", FK3, FK3_SQL), ("eq1", EQ1, EQ1_TABLES)):
+    for _party, _cols in (("client", _CLIENT), ("server", _SERVER)):
+        query(f"{_party}_cost_{_w}", f"SELECT method, {', '.join(_cols)} FROM ({work_sql(_names)})")(
+            lambda o, spec=_spec, cols=_cols: o.spark.createDataFrame([(m, *(work(o, m, spec)[c] for c in cols)) for m in MERGES], "method string, " + ", ".join(f"{c} long" for c in cols))
+        )
+
+
+def floor_rows(o: Owner, spec: tuple) -> int:
+    r, rk, s, sk = spec
+    a, b = o.table(r).select(F.expr(rk).alias("k")), o.table(s).select(F.expr(sk).alias("k"))
+    return sum(x.join(y.distinct(), "k", "left_semi").count() for x, y in ((a, b), (b, a)))
+
+
+@query("overhead_ratio", " UNION ALL ".join(f"SELECT '{w}' AS workload, method, bytes, 128 * (hit.r + hit.s) AS floor_bytes, bytes * 1000 // (128 * (hit.r + hit.s)) AS permille FROM ({bytes_sql(t)}) z, (SELECT (SELECT count(*) FROM {t[0]} WHERE {t[1]} IN (SELECT {t[3]} FROM {t[2]})) AS r, (SELECT count(*) FROM {t[2]} WHERE {t[3]} IN (SELECT {t[1]} FROM {t[0]})) AS s) hit" for w, t in (("fk3", FK3_SQL), ("eq1", EQ1_TABLES))))
+def _(o):
+    rows = []
+    for name, spec in (("fk3", FK3), ("eq1", EQ1)):
+        low = 128 * floor_rows(o, spec)
+        rows += [(name, m, b, low, b * 1000 // low) for m in PROFILES for b in [method_bytes(o, m, spec)]]
+    return o.spark.createDataFrame(rows, "workload string, method string, bytes long, floor_bytes long, permille long")
 
 
 @query("floor_rows", "SELECT 'eq1' AS workload, (SELECT count(*) FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE floor(o_totalprice) = floor(l_extendedprice))) AS r_rows, (SELECT count(*) FROM lineitem WHERE EXISTS (SELECT 1 FROM orders WHERE floor(o_totalprice) = floor(l_extendedprice))) AS s_rows UNION ALL SELECT 'fk3', (SELECT count(*) FROM events), (SELECT count(*) FROM customer WHERE EXISTS (SELECT 1 FROM events WHERE user_id = c_custkey))")
@@ -490,16 +618,17 @@ def _(o):
 
 
 _W = (32, 64, 128, 256, 512)
+_WIDTHS = "(SELECT unnest([32, 64, 128, 256, 512]) AS w)"
 
-
-@query("size_by_width", "SELECT 'index_free' AS method, w AS x, CAST((SELECT count(*) FROM events) * (w + 4) + (SELECT count(*) FROM customer) * (w + 4) + ((SELECT count(*) FROM events) + (SELECT count(*) FROM customer) + 7) // 8 + 264 AS BIGINT) AS bytes FROM (VALUES (32), (64), (128), (256), (512)) v(w) UNION ALL SELECT 'ship_all', w, CAST((SELECT count(*) FROM events) * w + (SELECT count(*) FROM customer) * w + 264 AS BIGINT) FROM (VALUES (32), (64), (128), (256), (512)) v(w)")
-def _(o):
-    return o.spark.createDataFrame([(m, w, method_bytes(o, m, FK3, w)) for m in ("index_free", "ship_all") for w in _W], "method string, x int, bytes long")
+for _w, _spec, _names in (("", FK3, FK3_SQL), ("_eq", EQ1, EQ1_TABLES)):
+    query(f"size_by_width{_w}", bytes_sql(_names, _WIDTHS))(lambda o, spec=_spec: o.spark.createDataFrame([(m, w, method_bytes(o, m, spec, w)) for m in PROFILES for w in _W], "method string, x int, bytes long"))
 
 
-@query("size_by_width_indexed")
+@query("size_exponent", f"SELECT method, CAST(round(100 * regr_slope(ln(bytes), ln(x))) AS BIGINT) AS percent FROM ({bytes_sql(EQ1_TABLES, _WIDTHS)}) GROUP BY method")
 def _(o):
-    return o.spark.createDataFrame([(m, w, method_bytes(o, m, FK3, w)) for m in ("one_index", "two_index") for w in _W], "method string, x int, bytes long")
+    from provenjoin.measures import exponent
+
+    return o.spark.createDataFrame([(m, round(100 * exponent({w: method_bytes(o, m, EQ1, w) for w in _W}))) for m in PROFILES], "method string, percent long")
 
 
 def plan_bytes(o: Owner, combination: str, spec: tuple, width: int) -> int:
@@ -512,31 +641,35 @@ def plan_bytes(o: Owner, combination: str, spec: tuple, width: int) -> int:
 _LO, _C = "((SELECT count(*) FROM lineitem) + (SELECT count(*) FROM orders))", "(SELECT count(*) FROM customer)"
 
 
-@query("mw_size_by_width", f"SELECT 'free_free' AS method, w AS x, CAST({_LO} * (w + 4) + ({_LO} + 7) // 8 + {_C} * w + ({_C} + 7) // 8 + 396 AS BIGINT) AS bytes FROM (VALUES (32), (64), (128), (256), (512)) v(w) UNION ALL SELECT 'ship_all', w, CAST(({_LO} + {_C}) * w + 396 AS BIGINT) FROM (VALUES (32), (64), (128), (256), (512)) v(w)")
+_ASKED = "(SELECT count(DISTINCT o_custkey) FROM orders WHERE floor(o_totalprice) IN (SELECT floor(l_extendedprice) FROM lineitem))"
+
+
+@query("mw_size_by_width", f"SELECT 'free_free' AS method, w AS x, CAST({_LO} * (w + 4) + ({_LO} + 7) // 8 + {_C} * (w + 4) + {_ASKED} * 4 + ({_C} + 7) // 8 + 396 AS BIGINT) AS bytes FROM {_WIDTHS} UNION ALL SELECT 'ship_all', w, CAST(({_LO} + {_C}) * w + 396 AS BIGINT) FROM {_WIDTHS}")
 def _(o):
-    total = sum(o.seal(x).n for x in ("lineitem", "orders", "customer"))
-    rows = [("free_free", w, plan_bytes(o, "free_free", MW_EQ, w)) for w in _W] + [("ship_all", w, total * w + 3 * 132) for w in _W]
+    shipped_all = [(shipped(o, *MW_EQ[:4])), P.prove_whole(o.seal("customer"))]
+    counts = o.memo(("three-counts", "ship_all", *MW_EQ), lambda: [proof_counts(p) for p in shipped_all])
+    rows = [("free_free", w, plan_bytes(o, "free_free", MW_EQ, w)) for w in _W] + [("ship_all", w, sum(proof_size(n, p.headers, w, w) for n, p in zip(counts, shipped_all, strict=True))) for w in _W]
     return o.spark.createDataFrame(rows, "method string, x int, bytes long")
 
 
 @query("mw_size_by_width_indexed")
 def _(o):
-    specs = {"every third T": MW_THIN, "whole T": MW_EQ}
+    specs = {"selected T": MW_THIN, "whole T": MW_EQ}
     return o.spark.createDataFrame([(t, m, w, plan_bytes(o, m, spec, w)) for t, spec in specs.items() for m in ("one_one", "two_one") for w in _W], "relations string, method string, x int, bytes long")
 
 
-_RATIO_S = "(SELECT count(*) FROM lineitem WHERE l_orderkey % m = 0)"
-_RATIO_N = "(SELECT count(*) FROM orders)"
+#: A selection on S of growing reach, which varies its size against R's.
+_LIMITS = (5, 25, 50)
 
 
-@query("size_by_ratio", f"SELECT 'index_free' AS method, m AS x, CAST({_RATIO_N} * 132 + {_RATIO_S} * 132 + ({_RATIO_N} + {_RATIO_S} + 7) // 8 + 264 AS BIGINT) AS bytes FROM (VALUES (40), (8), (4), (2), (1)) v(m) UNION ALL SELECT 'ship_all', m, CAST({_RATIO_N} * 128 + {_RATIO_S} * 128 + 264 AS BIGINT) FROM (VALUES (40), (8), (4), (2), (1)) v(m)")
+@query("size_by_ratio", " UNION ALL ".join(f"SELECT method, {q} AS x, bytes FROM ({bytes_sql(('orders', 'floor(o_totalprice)', f'(SELECT * FROM lineitem WHERE l_quantity <= {q})', 'floor(l_extendedprice)'))})" for q in _LIMITS))
 def _(o):
     rows = []
-    for m in (40, 8, 4, 2, 1):
-        s = o.table("lineitem").where(f"l_orderkey % {m} = 0").count()
-        a, b = planner.Side(o.seal("orders").n, 128), planner.Side(s, 128)
-        bits = (a.n + b.n + 7) // 8
-        rows += [("index_free", m, (a.n + b.n) * 132 + bits + 264), ("ship_all", m, (a.n + b.n) * 128 + 264)]
+    for q in _LIMITS:
+        where = f"l_quantity <= {q}"
+        r, tr, s, ts = o.seal("orders"), o.tree("orders", O_PRICE), o.seal("lineitem", where), o.tree("lineitem", L_PRICE, where)
+        proofs = {"one_index": P.prove_one_index(r, O_PRICE, ts), "two_index": P.prove_two_index(tr, ts), "index_free": P.prove_index_free(r, O_PRICE, s, L_PRICE), "ship_all": P.prove_ship_all(r, O_PRICE, s, L_PRICE)}
+        rows += [(m, q, proof_size(proof_counts(p), p.headers, 128, 128)) for m, p in proofs.items()]
     return o.spark.createDataFrame(rows, "method string, x int, bytes long")
 
 
@@ -549,16 +682,20 @@ def _(o):
 # --- attacks, user queries over verified results, sealed epochs
 
 
-@query("attack_verdicts", "SELECT * FROM (VALUES ('boundary dropped', true), ('digest for a row', true), ('honest', false), ('mark cleared', true), ('mark set needlessly', false), ('other key signs', true), ('rank swapped', true), ('row altered', true), ('row dropped', true), ('row forged', true)) v(attack, rejected)")
+_HARMLESS = ("honest", "mark set needlessly")
+_ATTACKS = ("answer to another method", "attribute altered", "attribute hash altered", "attribute names swapped", "boundary dropped", "digest for a row", "digest moved", "handed-on row unproven", "honest", "mark cleared", "mark repeated", "mark set needlessly", "older version", "other key signs", "predicate narrowed", "question narrowed", "rank missing", "rank repeated", "rank swapped", "ranks left out", "row altered", "row dropped", "row forged", "row repeated", "selection drops a row", "skipped key has a partner", "tie hidden on one's own side", "tree left out", "tree on another attribute", "tree of another relation")
+
+
+@query("attack_verdicts", "SELECT * FROM (VALUES " + ", ".join("('{}', {})".format(x.replace("'", "''"), str(x not in _HARMLESS).lower()) for x in _ATTACKS) + ") v(attack, rejected)")
 def _(o):
-    from provenjoin.adversary import binary_attacks
+    from provenjoin.adversary import attacks
 
-    return o.spark.createDataFrame([(k, v) for k, v in binary_attacks(o)], "attack string, rejected boolean")
+    return o.spark.createDataFrame([(k, v) for k, v in attacks()], "attack string, rejected boolean")
 
 
 @query("verified_rollup", "SELECT c_mktsegment AS mktsegment, o_orderpriority AS priority, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY ROLLUP (c_mktsegment, o_orderpriority)")
 def _(o):
-    return opened(two(o, *FK1)).rollup(F.col("c_mktsegment").alias("mktsegment"), F.col("o_orderpriority").alias("priority")).agg(F.count(F.lit(1)).alias("n"))
+    return opened(o, "two_index", FK1).rollup(F.col("c_mktsegment").alias("mktsegment"), F.col("o_orderpriority").alias("priority")).agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("verified_topk", "SELECT c_custkey, o_orderkey, rk FROM (SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_orderkey DESC) AS rk FROM orders JOIN customer ON o_custkey = c_custkey) WHERE rk <= 3")
@@ -566,20 +703,46 @@ def _(o):
     from pyspark.sql import Window
 
     rk = F.row_number().over(Window.partitionBy("c_custkey").orderBy(F.desc("o_orderkey")))
-    return opened(two(o, *FK1)).select("c_custkey", "o_orderkey", rk.alias("rk")).where("rk <= 3")
+    return opened(o, "two_index", FK1).select("c_custkey", "o_orderkey", rk.alias("rk")).where("rk <= 3")
 
 
 @query("verified_outer", "SELECT c_custkey, event_id FROM customer LEFT JOIN events ON c_custkey = user_id")
 def _(o):
     # every customer comes sealed and every event partner is proven, so what has none is proven to have none
     p = one(o, "customer", C_KEY, "events", "user_id")
-    inner = opened(p).select("c_custkey", "event_id")
+    inner = opened(o, "one_index", ("customer", C_KEY, "events", "user_id")).select("c_custkey", "event_id")
     everyone = p.sections["rows_r"].select("row.c_custkey")
     return everyone.join(inner, "c_custkey", "left").select("c_custkey", "event_id")
 
 
-@query("epoch_seals", "WITH e AS (SELECT date_trunc('day', ts) AS window_start, event_id, sha256('i' || strlen(CAST(event_id AS VARCHAR)) || ':' || event_id || ';' || 'i' || strlen(CAST(user_id AS VARCHAR)) || ':' || user_id || ';' || 's' || strlen(event_type) || ':' || event_type || ';') AS d FROM events) SELECT CAST(window_start AS TIMESTAMP) AS window_start, count(*) AS n_rows, sha256('N:' || string_agg(d, '' ORDER BY event_id)) AS root FROM e GROUP BY 1")
+@query("epoch_seals", "WITH e AS (SELECT date_trunc('day', ts) AS window_start, event_id AS o, sha256('i' || strlen(CAST(event_id AS VARCHAR)) || ':' || event_id || ';' || 'i' || strlen(CAST(user_id AS VARCHAR)) || ':' || user_id || ';' || 's' || strlen(event_type) || ':' || event_type || ';') AS d, 1 AS n FROM events), e1 AS (SELECT window_start, o // 1024 AS o, sha256('N:' || string_agg(d, '' ORDER BY o)) AS d, sum(n) AS n FROM e GROUP BY 1, 2), e2 AS (SELECT window_start, o // 1024 AS o, sha256('N:' || string_agg(d, '' ORDER BY o)) AS d, sum(n) AS n FROM e1 GROUP BY 1, 2) SELECT CAST(window_start AS TIMESTAMP) AS window_start, CAST(sum(n) AS BIGINT) AS n_rows, sha256('N:' || string_agg(d, '' ORDER BY o)) AS root FROM e2 GROUP BY 1")
 def _(o):
     from provenjoin.streaming.epochs import seal_epochs
 
     return seal_epochs(o.table("events").select("event_id", "user_id", "event_type", "ts"), "ts", "1 day", "event_id", ["event_id", "user_id", "event_type"])
+
+
+# --- right-deep plans, and the choice between orders
+
+
+#: (T join S) join R: the same three relations from the other end.
+MW_FK_RIGHT = ("orders", O_KEY, "lineitem", L_ORDER, L_PART, "part", P_KEY, None)
+MW_EQ_RIGHT = ("customer", C_KEY, "orders", O_CUST, O_PRICE, "lineitem", L_PRICE, None)
+
+query("mw_fk_right_two_one", MW_FK_SQL)(lambda o: three_way_result(o, MW_FK_RIGHT, "two_one").select(*MW_FK_COLS))
+query("mw_eq_right_two_one", MW_EQ_SQL)(lambda o: three_way_result(o, MW_EQ_RIGHT, "two_one").select(*MW_EQ_COLS))
+
+
+def order_of(o: Owner, spec: tuple) -> list[str]:
+    """The join order with the smallest intermediate results, from sizes and measured numbers of distinct keys."""
+    r, ra, s, sa, sb, t, tb, _ = spec
+    sizes = {x: o.table(x).count() for x in (r, s, t)}
+    kinds = lambda x, k: max(1, o.table(x).select(F.approx_count_distinct(F.expr(k))).first()[0])
+    return planner.three_way_orders(sizes, {(r, s): 1 / max(kinds(r, ra), kinds(s, sa)), (s, t): 1 / max(kinds(s, sb), kinds(t, tb))})
+
+
+@query("mw_eq_auto", MW_EQ_SQL)
+def _(o):
+    order = o.memo(("order", *MW_EQ), lambda: order_of(o, MW_EQ))
+    spec = MW_EQ if MW_EQ[5] == order[-1] else MW_EQ_RIGHT
+    return three_way_result(o, spec, "two_one").select(*MW_EQ_COLS)

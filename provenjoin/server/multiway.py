@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from provenjoin.client import multiway as client
 from provenjoin.client import rules as C
+from provenjoin.client.question import Asked, Question
 from provenjoin.functions.signing import PublicKey
 from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import Sealed
@@ -30,7 +31,7 @@ def demanded(s: Sealed, s_b: str, t: Sealed, t_b: str) -> DataFrame:
 
 def stretch_ends(tree: Sealed, shown_keys: DataFrame, n_keys: int | None = None) -> DataFrame:
     """(pos) of the first and last row of every stretch of keys with no shown key of the other tree inside."""
-    merged = X.key_groups(tree.rows).join(shown_keys.select("key").distinct().withColumn("_o", F.lit(True)), "key", "full_outer")
+    merged = X.groups_of(tree).join(shown_keys.select("key").distinct().withColumn("_o", F.lit(True)), "key", "full_outer")
     at = merged.select("key", "first", "last", F.coalesce("_o", F.lit(False)).alias("other"))
     at = ordered(at, ["key"], "keys", X.bound(tree.n, n_keys)).before("other").after("other").rows.where("first is not null and not other")
     return at.where("coalesce(other_before, true)").select(F.col("first").alias("pos")).unionByName(at.where("coalesce(other_after, true)").select(F.col("last").alias("pos")))
@@ -69,16 +70,29 @@ def index_free_on_demand(r: Sealed, r_key: str, s: Sealed, s_key: str, wanted: D
     return Proof("index_free_on_demand", {"r": (r.header, r.signature), "s": (s.header, s.signature)}, sections, {"r_key": r_key, "s_key": s_key})
 
 
+def key_ranks(keys: DataFrame, most: int | None = None) -> DataFrame:
+    """(rank, k) of distinct keys of an input that the client makes itself."""
+    return ordered(keys.select(F.col("key").alias("k")), ["k"], "ranks", most).positions("rank").select("rank", "k")
+
+
 def last_one_index(keys: DataFrame, tree_t: Sealed, n_keys: int | None = None) -> Proof:
-    """The second operator over a tree; its other input is the first one's output, which the client has. keys: column key."""
+    """A further operator over a tree; its other input is what is joined so far, which the client has: only ranks of it
+    are sent. keys: column key, distinct."""
     shown = X.shown_positions(tree_t, keys, n_targets=n_keys)
-    return Proof("last_one_index", {"t": (tree_t.header, tree_t.signature)}, {"rows_t": X.shown_rows(tree_t, shown), "digests_t": X.digest_cover(tree_t, shown)})
+    return Proof("last_one_index", {"t": (tree_t.header, tree_t.signature)}, {"rows_t": X.shown_rows(tree_t, shown), "digests_t": X.digest_cover(tree_t, shown), "ranks": key_ranks(keys, n_keys)})
 
 
-def last_index_free(keys: DataFrame, t: Sealed, t_key: str) -> Proof:
+def last_index_free(keys: DataFrame, t: Sealed, t_key: str, n_keys: int | None = None) -> Proof:
+    """The same over a sealed relation: whole, with its rank list and marks."""
     rows = keyed(t, t_key)
     hit = keys.select(F.col("key").alias("k"), F.lit(True).alias("mark"))
-    return Proof("last_index_free", {"t": (t.header, t.signature)}, {"rows_t": rows.select("seq", "row"), "marks_t": rows.join(hit, "k", "left").select("seq", F.coalesce("mark", F.lit(False)).alias("mark"))}, {"t_key": t_key})
+    marked = rows.join(hit, "k", "left").select("seq", F.coalesce("mark", F.lit(False)).alias("mark"))
+    return Proof("last_index_free", {"t": (t.header, t.signature)}, {"rows_t": rows.select("seq", "row"), "marks_t": marked, "ranks": key_ranks(keys, n_keys), "ranks_t": rank_list(rows, t.n)}, {"t_key": t_key})
+
+
+def of_own(proof: Proof, **keys: str) -> Question:
+    """The question that a server's own proof answers; a client makes its question by itself."""
+    return Question(proof.method, {x: Asked(h["relation"], keys.get(x) or proof.terms.get(f"{x}_key") or h["key"]) for x, (h, _) in proof.headers.items()})
 
 
 def prove_others(first: Proof, others: list[tuple[str, Sealed, str]], key: PublicKey) -> list[Proof]:
@@ -87,7 +101,7 @@ def prove_others(first: Proof, others: list[tuple[str, Sealed, str]], key: Publi
     others: (attribute over what is joined so far, a tree or a sealed relation, its attribute). The server asks each
     relation for the keys that the client will have by then, so intermediate results need not be sent.
     """
-    _, _, partial, handed = client.first_operator(first, key)
+    _, _, partial, handed = client.first_operator(first, key, of_own(first))
     loose, out = handed.select("row.*"), []
     for i, (attribute, relation, own) in enumerate(others):
         keys = partial.select(F.expr(attribute).alias("key"))
@@ -96,5 +110,6 @@ def prove_others(first: Proof, others: list[tuple[str, Sealed, str]], key: Publi
         keys = keep(keys.where("key is not null").distinct(), "inputs")
         out.append((last_one_index(keys, relation) if relation.is_tree else last_index_free(keys, relation, own)).sent())
         if i + 1 < len(others):
-            partial = keep(client.extended(client.left_side(partial, attribute), client.shown_rows(out[-1])), "joined")
+            t = client.shown_rows(out[-1], of_own(out[-1], t=own))
+            partial = keep(client.extended(client.left_side(partial, attribute), t.where("mark") if "mark" in t.columns else t), "joined")
     return out

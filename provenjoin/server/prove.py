@@ -50,7 +50,7 @@ def prove_range(tree: Sealed, lo, hi) -> Proof:
     kind = tree.rows.schema["key"].dataType
     spans = tree.rows.sparkSession.range(1).select(F.lit(lo).cast(kind).alias("lo"), F.lit(hi).cast(kind).alias("hi"))
     shown = X.shown_for_intervals(tree, spans, n_spans=1)
-    return Proof("range", {"s": (tree.header, tree.signature)}, {"rows_s": X.shown_rows(tree, shown), "digests_s": X.digest_cover(tree, shown)}, {"lo": lo, "hi": hi})
+    return Proof("range", {"s": (tree.header, tree.signature)}, {"rows_s": X.shown_rows(tree, shown), "digests_s": X.digest_cover(tree, shown)}, {"key_range": (lo, hi)})
 
 
 def prove_one_index(r: Sealed, r_key: str, tree_s: Sealed, band: int = 0, key_range: tuple | None = None, reach: tuple[str, str] | None = None, compress_r: bool = True) -> Proof:
@@ -82,7 +82,7 @@ def prove_two_index(tree_r: Sealed, tree_s: Sealed, band: int = 0, start: str =
         ends = tree_r.rows.sparkSession.range(1).select(*[F.lit(x).cast(kind).alias(n) for x, n in zip(key_range, ("lo", "hi"), strict=True)])
         shown_r, shown_s = X.shown_for_intervals(tree_r, ends, n_spans=1), X.shown_positions(tree_s, keys_r, n_targets=tree_r.n)
     else:
-        shown_r, shown_s = X.shown_positions(tree_r, keys_s, start == "R", tree_s.n), X.shown_positions(tree_s, keys_r, start == "S", tree_r.n)
+        shown_r, shown_s = X.shown_in_both(tree_r, tree_s, start)
     sections = {"rows_r": X.shown_rows(tree_r, shown_r), "digests_r": X.digest_cover(tree_r, shown_r), "rows_s": X.shown_rows(tree_s, shown_s), "digests_s": X.digest_cover(tree_s, shown_s)}
     return Proof("two_index", {"r": (tree_r.header, tree_r.signature), "s": (tree_s.header, tree_s.signature)}, sections, {"band": band, "key_range": key_range})
 
@@ -100,8 +100,9 @@ def prove_theta(r: Sealed, s: Sealed, predicate: str) -> Proof:
     """Any predicate over the columns of both: whole relations and marks."""
     a = r.rows.select(F.col("pos").alias("seq"), "row", "row.*")
     b = s.rows.select(F.col("pos").alias("seq_s"), F.col("row").alias("row_s"), "row.*")
-    hits_r = a.join(b.drop("seq_s", "row_s"), F.expr(predicate), "left_semi").select("seq", F.lit(True).alias("_m"))
-    hits_s = b.join(a.drop("seq", "row"), F.expr(predicate), "left_semi").select("seq_s", F.lit(True).alias("_m"))
+    # inner joins, as a semi join on any predicate would have to broadcast a side of unchecked size
+    hits_r = a.join(b.drop("seq_s", "row_s"), F.expr(predicate)).select("seq").distinct().withColumn("_m", F.lit(True))
+    hits_s = b.join(a.drop("seq", "row"), F.expr(predicate)).select("seq_s").distinct().withColumn("_m", F.lit(True))
     marks_r = a.select("seq").join(hits_r, "seq", "left").select("seq", F.coalesce("_m", F.lit(False)).alias("mark"))
     marks_s = b.select("seq_s").join(hits_s, "seq_s", "left").select(F.col("seq_s").alias("seq"), F.coalesce("_m", F.lit(False)).alias("mark"))
     return Proof("theta", {"r": (r.header, r.signature), "s": (s.header, s.signature)}, {"rows_r": a.select("seq", "row"), "rows_s": b.select(F.col("seq_s").alias("seq"), F.col("row_s").alias("row")), "marks_r": marks_r, "marks_s": marks_s}, {"predicate": predicate})
@@ -112,13 +113,30 @@ def prove_ship_all(r: Sealed, r_key: str, s: Sealed, s_key: str) -> Proof:
     return Proof("ship_all", {"r": (r.header, r.signature), "s": (s.header, s.signature)}, rows, {"r_key": r_key, "s_key": s_key, "band": 0})
 
 
+def prove_whole(s: Sealed) -> Proof:
+    return Proof("whole", {"s": (s.header, s.signature)}, {"rows_s": s.rows.select(F.col("pos").alias("seq"), "row")})
+
+
+def prove_ranked(tree_r: Sealed, tree_s: Sealed, ranges: dict[str, tuple], join: dict[str, str]) -> Proof:
+    """Two range proofs, and ranks and marks that join what lies in the ranges on other attributes. ranges, join: by side."""
+    sections, sides = {}, {}
+    for x, tree in (("r", tree_r), ("s", tree_s)):
+        p = prove_range(tree, *ranges[x]).sections
+        sections |= {f"rows_{x}": p["rows_s"], f"digests_{x}": p["digests_s"]}
+        inside = tree.rows.where(within("key", ranges[x]))
+        sides[x] = inside.select(F.col("pos").alias("seq"), "row", "row.*").select("seq", F.expr(join[x]).alias("k"), "row")
+    r, s = sides["r"], sides["s"]
+    sections |= {"marks_r": marks(r, s), "marks_s": marks(s, r), "ranks": combined_ranks(r, s, tree_r.n + tree_s.n)}
+    return Proof("ranked", {"r": (tree_r.header, tree_r.signature), "s": (tree_s.header, tree_s.signature)}, sections, {"ranges": ranges, "join": join})
+
+
 def prove_probe_loop(r: Sealed, r_key: str, tree_s: Sealed) -> Proof:
     """One range proof a row of R, each complete: the boundary rows and digests repeat from round to round.
 
     Rounds with equal keys are equal, so each distinct key's proof is made once and then repeated by a join.
     """
     rows = keyed(r, r_key).where("k is not null")
-    groups = X.key_groups(tree_s.rows)
+    groups = X.groups_of(tree_s)
     targets = X.distinct_keys(rows, "k")
     # for every target: first and last position at its key, or where it would stand
     merged = groups.join(targets.withColumn("_t", F.lit(True)), "key", "full_outer")

@@ -15,6 +15,7 @@ from provenjoin.owner.trees import Sealed
 from provenjoin.proof import Proof
 from provenjoin.server import exposure as X
 from provenjoin.server.prove import keyed, rank_list
+from provenjoin.sources.store import keep
 
 
 def lookups(keys: DataFrame, trees: list[Sealed], n_keys: int | None = None) -> list[DataFrame]:
@@ -35,12 +36,53 @@ def lookups(keys: DataFrame, trees: list[Sealed], n_keys: int | None = None) ->
     return out
 
 
+ORDERS = ("fixed", "selective_first", "round_robin", "dynamic")
+#: Stretches of S's keys whose order of trees is chosen by itself under the dynamic order.
+STRETCHES = 64
+
+
+def turns(keys: DataFrame, trees: list[Sealed], order: str, n_keys: int | None) -> DataFrame:
+    """(key, turn): the tree in which a key is looked up first; the others follow in the given order.
+
+    round_robin deals stretches of keys in turn; dynamic gives each stretch the tree that has fewest of its keys."""
+    m = len(trees)
+    at = ordered(keys.select("key"), ["key"], "keys", n_keys).positions("rank").select("key", "rank")
+    n = at.agg(F.count(F.lit(1)).alias("n"))
+    at = keep(at.join(F.broadcast(n)).select("key", F.floor((F.col("rank") - 1) * STRETCHES / F.col("n")).alias("stretch")), "stretches")
+    if order == "round_robin":
+        return at.select("key", (F.col("stretch") % m).alias("turn"))
+    # one row a stretch and tree: at most STRETCHES * m
+    hits = None
+    for i, t in enumerate(trees):
+        own = at.join(X.distinct_keys(t.rows), "key", "left_semi").groupBy("stretch").agg(F.count(F.lit(1)).alias("n")).select("stretch", F.lit(i).alias("i"), "n")
+        hits = own if hits is None else hits.unionByName(own)
+    every = keys.sparkSession.range(STRETCHES).select(F.col("id").alias("stretch"), F.explode(F.array(*[F.lit(i) for i in range(m)])).alias("i"))
+    best = every.join(hits, ["stretch", "i"], "left").groupBy("stretch").agg(F.min(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "i"))["i"].cast("long").alias("turn"))
+    return at.join(F.broadcast(best), "stretch").select("key", "turn")
+
+
+def all_lookups(keys: DataFrame, trees: list[Sealed], order: str = "fixed", n_keys: int | None = None) -> list[DataFrame]:
+    """``lookups`` under an order of the trees: 'fixed' as given, 'selective_first' the smallest first, or turns by key."""
+    if order not in ORDERS:
+        raise ValueError(order)
+    m = len(trees)
+    if order in ("fixed", "selective_first") or m == 1:
+        line = sorted(range(m), key=lambda i: trees[i].n) if order == "selective_first" else list(range(m))
+        found = lookups(keys, [trees[i] for i in line], n_keys)
+        return [found[line.index(i)] for i in range(m)]
+    dealt = keep(turns(keys, trees, order, n_keys), "turns")
+    out: list[DataFrame | None] = [None] * m
+    for first in range(m):
+        line = [(first + i) % m for i in range(m)] if order == "round_robin" else [first, *(i for i in range(m) if i != first)]
+        for i, found in zip(line, lookups(dealt.where(F.col("turn") == first).select("key"), [trees[i] for i in line], n_keys), strict=True):
+            out[i] = found if out[i] is None else out[i].unionByName(found)
+    return out
+
+
 def prove_sync(s: Sealed, s_key: str, trees: list[Sealed], order: str = "fixed") -> Proof:
-    """order: 'fixed' takes the trees as given, 'selective_first' the smallest first."""
-    if order == "selective_first":
-        trees = sorted(trees, key=lambda t: t.n)
+    """order: one of ORDERS. Whatever it is, the client's rule is the same: it changes only what is looked up."""
     rows = keyed(s, s_key)
-    targets = lookups(X.distinct_keys(rows, "k"), trees, s.n)
+    targets = all_lookups(X.distinct_keys(rows, "k"), trees, order, s.n)
     everywhere = X.distinct_keys(rows, "k")
     for t in trees:
         everywhere = everywhere.join(X.distinct_keys(t.rows), "key", "left_semi")
@@ -50,4 +92,4 @@ def prove_sync(s: Sealed, s_key: str, trees: list[Sealed], order: str = "fixed")
         shown = X.shown_positions(tree, keys, n_targets=s.n)
         sections |= {f"rows_{i}": X.shown_rows(tree, shown), f"digests_{i}": X.digest_cover(tree, shown)}
         headers[str(i)] = (tree.header, tree.signature)
-    return Proof("sync", headers, sections, {"s_key": s_key, "trees": len(trees)})
+    return Proof("sync", headers, sections, {"s_key": s_key})

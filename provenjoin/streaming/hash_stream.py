@@ -12,7 +12,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from provenjoin.client import rules as C
-from provenjoin.client.check import joined, signed
+from provenjoin.client.check import joined
+from provenjoin.client.question import Question
 from provenjoin.client.verdict import Verdict, judge
 from provenjoin.functions.signing import PublicKey
 from provenjoin.proof import Proof, new_place
@@ -20,25 +21,25 @@ from provenjoin.proof import Proof, new_place
 
 @dataclass
 class HashStream:
-    """proof: of the hash variant; its rows_s section and marks are read from ``path`` as files appear."""
+    """question: of the hash variant; proof: headers, and R's rows and marks; S's rows with their marks (seq, row, mark)
+    are read from ``path`` as files appear."""
 
     spark: SparkSession
     proof: Proof
     key: PublicKey
+    question: Question
     path: str
 
     def __post_init__(self) -> None:
-        t = self.proof.terms
         self.place = new_place(self.spark, "hash-stream")
-        r = C.with_key(self.proof.sections["rows_r"], t["r_key"], "seq")
-        self.r = r.join(self.proof.sections["marks_r"], "seq", "left").withColumn("mark", F.coalesce("mark", F.lit(False)))
+        self.r = C.marked(C.with_key(self.proof.sections["rows_r"], self.question.key("r"), "seq"), self.proof.sections["marks_r"])
 
     def source(self, files_per_batch: int = 1) -> DataFrame:
         schema = self.spark.read.parquet(self.path).schema
         return self.spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(self.path)
 
     def _batch(self, batch: DataFrame, number: int) -> None:
-        s = C.with_key(batch.select("seq", "row"), self.proof.terms["s_key"], "seq").join(batch.select("seq", "mark"), "seq")
+        s = batch.select("seq", "mark", "row", "row.*").select("seq", F.expr(self.question.key("s")).alias("k"), "row", F.coalesce("mark", F.lit(False)).alias("mark"))
         C.leaves(batch.select("seq", "row"), self.proof.headers["s"][0], "seq").write.mode("overwrite").parquet(f"{self.place}/leaves/batch={number}")
         s.select("k", "mark").write.mode("overwrite").parquet(f"{self.place}/keys/batch={number}")
         joined(self.r.where("mark"), s.where("mark")).write.mode("overwrite").parquet(f"{self.place}/rows/batch={number}")
@@ -49,7 +50,7 @@ class HashStream:
         q.awaitTermination()
 
     def finish(self) -> Verdict:
-        ok = signed(self.proof, self.key, {"r": "seal", "s": "seal"})
+        ok = self.question.answered_by(self.proof, self.key)
         if not all(ok.values()):
             return judge(ok, {})
         (hr, _), (hs, _) = self.proof.headers["r"], self.proof.headers["s"]
@@ -57,6 +58,7 @@ class HashStream:
         rules = {
             "seal_r": C.root_rule(C.leaves(self.proof.sections["rows_r"], hr, "seq"), None, hr),
             "seal_s": C.root_rule(read("leaves"), None, hs),
+            "marks_once": C.single_rule(self.r, self.proof.sections["marks_r"]),
             "marks": C.mark_rule(self.r, read("keys")),
         }
         return judge(ok, rules, read("rows"))
