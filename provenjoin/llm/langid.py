@@ -26,6 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from provenjoin.llm.common import unused
 from provenjoin.llm.letters import letter_runs, packed, slot, unpacked
 from provenjoin.llm.sampling import labelled_sample
 
@@ -126,7 +127,8 @@ def infer(like: np.ndarray, starts: np.ndarray, rounds: int = ROUNDS) -> tuple[n
 
 
 def identify(docs: DataFrame, learn: DataFrame, per_language: int = PER_LANGUAGE) -> DataFrame:
-    """``docs`` with its columns, _lang_pred and _score. ``learn``: doc_id, label (a language) of documents to fit on."""
+    """``docs`` with its columns, _lang_pred and _score (with further underscores while ``docs`` has such a column).
+    ``learn``: doc_id, label (a language) of documents to fit on."""
     sample = labelled_sample(docs, learn.where("doc_id is not null and label is not null"), per_language)
     model = Trigrams({k: list(g) for k, g in sample.groupby("label")["text"]}) if len(sample) else None
     held = docs.sparkSession.sparkContext.broadcast(model)
@@ -166,4 +168,6 @@ def identify(docs: DataFrame, learn: DataFrame, per_language: int = PER_LANGUAGE
             yield pd.DataFrame({"lang_pred": names, "score": score})
 
     udf = F.pandas_udf(predict, "lang_pred string, score double")
-    return docs.withColumn("_p", udf("text")).withColumns({"_lang_pred": F.col("_p.lang_pred"), "_score": F.col("_p.score")}).drop("_p")
+    own = [F.col(f"`{c}`") for c in docs.columns]
+    both = docs.select(F.struct(*own).alias("_doc"), udf("text").alias("_found"))
+    return both.select("_doc.*", F.col("_found.lang_pred").alias(unused(docs.columns, "_lang_pred")), F.col("_found.score").alias(unused(docs.columns, "_score")))

@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from provenjoin.llm.common import WORD, materialise
+from provenjoin.llm.common import WORD, materialise, unused
 
 MIN_WORDS = 10
 
@@ -71,7 +71,8 @@ def runs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 
 
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """``docs`` with its columns, ``text`` without the deleted lines, and _n_lines, _n_removed, _n_runs (maximal deleted runs)."""
+    """``docs`` with its columns, ``text`` without the deleted lines, and _n_lines, _n_removed, _n_runs (maximal deleted
+    runs), with further underscores while ``docs`` has such a column."""
     cols = docs.columns
     keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in cols]).alias("_doc"), F.col("doc_id").alias("_d"), F.xxhash64("text").alias("_h"), F.col("text"))
     found = materialise(runs(keyed, min_words), "line-runs")
@@ -90,4 +91,4 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     text = F.when(hit, F.array_join(F.filter(F.transform("_every", lambda x, i: F.when(~F.array_contains("_at", i), x)), lambda x: x.isNotNull()), "\n")).otherwise(F.col("_doc.text"))
     n_runs = F.aggregate("_removed", F.struct(F.lit(-2).alias("p"), F.lit(0).alias("n")), lambda a, p: F.struct(p.alias("p"), (a["n"] + F.when(p > a["p"] + 1, 1).otherwise(0)).alias("n")))["n"]
     kept = [text.alias(c) if c == "text" else F.col(f"_doc.`{c}`") for c in cols]
-    return out.select(*kept, F.coalesce(F.size("_full"), F.lit(0)).cast("long").alias("_n_lines"), F.size("_removed").cast("long").alias("_n_removed"), n_runs.cast("long").alias("_n_runs"))
+    return out.select(*kept, F.coalesce(F.size("_full"), F.lit(0)).cast("long").alias(unused(cols, "_n_lines")), F.size("_removed").cast("long").alias(unused(cols, "_n_removed")), n_runs.cast("long").alias(unused(cols, "_n_runs")))

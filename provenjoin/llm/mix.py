@@ -31,7 +31,7 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, passes: int
     With sources sorted by cap over weight, the capped ones are a prefix; the common level of the rest
     follows from two running sums, which is where repeated resharing ends. One row per source.
     """
-    per = sizes.groupBy("_s").agg(F.sum("size").alias("source_size"))
+    per = sizes.groupBy("_s").agg(F.sum("_words").alias("source_size"))
     rank = F.row_number().over(W.orderBy("_s")) - 1
     per = per.select("*", F.element_at(F.array(*[F.lit(float(x)) for x in weights]), (F.pmod(rank, F.lit(len(weights))) + 1).cast("int")).alias("_w"))
     per = per.select("*", (passes * F.col("source_size") / F.col("_w")).alias("_r"))
@@ -42,13 +42,19 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, passes: int
     return per.select("_s", "source_size", F.least(passes * F.col("source_size").cast("double"), F.coalesce(level, F.lit(0.0)) * F.col("_w")).alias("target"))
 
 
-def queued(docs: DataFrame, seed: int = 0, **how) -> DataFrame:
-    """``docs`` (doc_id, source, size; materialised) with source_size, target and _before: the words
-    that the document's source sends before it in each pass. Every pass has the same shuffled order."""
+def queued(docs: DataFrame, key: Column, ties: list[str], seed: int = 0, **how) -> DataFrame:
+    """``docs`` (``ties``, source, size) with source_size, target and _before: the words that the document's source sends
+    before it in each pass. Every pass has the same shuffled order, by a hash of ``key``.
+
+    Rows equal in all of that are gathered before they are ordered and dealt out again behind, so an id that repeats
+    very often is one row where rows of one place in the order meet in a task."""
     docs = docs.withColumn("_s", F.when(F.col("source").isNull(), "1").otherwise(F.concat(F.lit("0"), "source")))
-    docs = docs.withColumn("_o", hex_order(F.lit(seed), F.col("doc_id")))
-    per = targets(docs, **how)
-    return prefix_sum(docs, ["_s"], "_o", ["doc_id", "size"], "size", "_before", docs.count()).join(per, "_s")
+    docs = docs.withColumn("_o", hex_order(F.lit(seed), key))
+    once = docs.groupBy("_s", "_o", *ties).agg(F.count(F.lit(1)).alias("_copies"))
+    once = materialise(once.withColumn("_words", F.col("size") * F.col("_copies")), "mix-queue")
+    out = prefix_sum(once, ["_s"], "_o", ties, "_words", "_before", once.count()).join(targets(once, **how), "_s")
+    out = out.withColumn("_copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("_copies") - 1)))
+    return out.withColumn("_before", F.col("_before") + F.col("_copy") * F.col("size"))
 
 
 def served(p: int) -> Column:
@@ -60,9 +66,9 @@ def served(p: int) -> Column:
 def shares(docs: DataFrame, passes: int = PASSES, **how) -> DataFrame:
     """Per document: doc_id, size, source_size, target, taken. A copy that the cut falls into is taken up to the cut,
     so every source misses its target by less than a word."""
-    sized = materialise(docs.select("doc_id", "source", n_words(F.col("text")).alias("size")), "mix-sizes")
+    sized = docs.select("doc_id", "source", n_words(F.col("text")).alias("size"))
     taken = sum((served(p) for p in range(1, passes)), served(0))
-    return queued(sized, passes=passes, **how).select("doc_id", "size", "source_size", "target", taken.alias("taken"))
+    return queued(sized, F.col("doc_id"), ["doc_id", "size"], passes=passes, **how).select("doc_id", "size", "source_size", "target", taken.alias("taken"))
 
 
 def mixed(docs: DataFrame, passes: int = PASSES, ordered: bool = True, **how) -> DataFrame:
@@ -71,8 +77,10 @@ def mixed(docs: DataFrame, passes: int = PASSES, ordered: bool = True, **how) ->
     a text moves once to meet its place in the queue and once to be sorted."""
     cols = [F.col(f"`{c}`") for c in docs.columns]
     keyed = docs.select(F.struct(*cols).alias("_doc"), F.xxhash64(*cols).alias("_h"), F.xxhash64(F.reverse(F.coalesce("text", F.lit(""))), "doc_id").alias("_g"))
-    sized = materialise(keyed.select("_h", "_g", F.col("_doc.doc_id").alias("doc_id"), F.col("_doc.source").alias("source"), n_words(F.col("_doc.text")).alias("size")), "mix-sizes")
-    copies = queued(sized, passes=passes, **how).where("size > 0 and target > 0").select("_h", "_g", "doc_id", F.explode(F.array(*[F.when(2 * served(p) >= F.col("size"), (F.col("_before") + p * F.col("source_size") + F.col("size")) / F.col("target")) for p in range(passes)])).alias("_finish"))
+    sized = keyed.select("_h", "_g", F.col("_doc.doc_id").alias("doc_id"), F.col("_doc.source").alias("source"), n_words(F.col("_doc.text")).alias("size"))
+    # rows without an id are spread by what they hold
+    key = F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("row "), F.col("_h")))
+    copies = queued(sized, key, ["doc_id", "_h", "_g", "size"], passes=passes, **how).where("size > 0 and target > 0").select("_h", "_g", "doc_id", F.explode(F.array(*[F.when(2 * served(p) >= F.col("size"), (F.col("_before") + p * F.col("source_size") + F.col("size")) / F.col("target")) for p in range(passes)])).alias("_finish"))
     out = keyed.dropDuplicates(["_h", "_g"]).join(copies.where("_finish is not null"), ["_h", "_g"])
     if ordered:
         out = out.repartitionByRange("_finish", "doc_id").sortWithinPartitions("_finish", "doc_id")

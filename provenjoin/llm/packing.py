@@ -183,7 +183,7 @@ def cut(docs: DataFrame, path: str, length: int = LENGTH, end: int = END, ids: b
             yield out[["doc_id", "doc_tokens", "crcs", *(["ids"] if ids else [])]]
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInPandas(scan, f"doc_id {kind}, doc_tokens long, crcs array<long>" + ", ids array<array<long>>" * ids)
+    return docs.select("doc_id", "text").mapInPandas(scan, f"doc_id {kind}, doc_tokens long, crcs array<long>" + ", ids array<array<int>>" * ids)
 
 
 def pack(docs: DataFrame, path: str | None = None, length: int = LENGTH, end: int = END, ids: bool = False) -> DataFrame:

@@ -5,8 +5,9 @@ fingerprints are cut into blocks of bits; two that differ in at most ``radius``
 agree on at least blocks - radius of them, so every such choice of blocks is a bucket
 key and no link is lost. Inside buckets the comparison is bit-sliced: members are
 transposed to bit planes (a plane holds one bit of every member), and the distances
-from one member to all are carried by two counter planes and one overflow plane that
-64 plane additions update; a block is abandoned once all counters have overflowed.
+from each member to all are carry-save counters that 64 plane additions update; a
+member's row of the block is abandoned once all its other members exceed the radius, which
+for unrelated members is after the first planes.
 A large bucket is cut into blocks of members and every pair of its blocks is one unit,
 so no task holds a whole bucket. A unit returns a spanning forest of its links, not
 its pairs; components of the forests are the components of the links.
@@ -62,35 +63,66 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE, seed: int = SEED, carr
     return docs.select(*carry, "text").mapInPandas(scan, kinds + "fp long")
 
 
-def close_pairs(fps: np.ndarray, radius: int = RADIUS) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs i < j of a block whose fingerprints differ in at most ``radius`` (at most 3) bits."""
-    n = len(fps)
-    if n < 2:
-        return np.zeros(0, int), np.zeros(0, int)
+ONES = np.uint64(0xFFFFFFFFFFFFFFFF)
+#: Planes between two looks at which members are still near any other.
+STRIDE = 8
+
+
+def distances(fps: np.ndarray, radius: int = RADIUS) -> tuple[np.ndarray, np.ndarray, int]:
+    """Members of a block that may have a neighbour, bits of their neighbours [member, 64 to a word], and how many
+    of the 64 planes were added for how many members (their product).
+
+    Distances are carry-save counters of as many planes as ``radius`` has bits, and one plane for what overflowed; a
+    member is given up as soon as all others, itself left out, have."""
+    n, depth = len(fps), max(1, radius.bit_length())
     bits = np.unpackbits(fps.view(np.uint8).reshape(n, 8), axis=1, bitorder="little")
-    width = -(-n // 64) * 8
-    planes = np.zeros((64, width), np.uint8)
+    words = -(-n // 64)
+    planes = np.zeros((64, words * 8), np.uint8)
     packed = np.packbits(bits.T, axis=1, bitorder="little")
     planes[:, : packed.shape[1]] = packed
     planes = planes.view(np.uint64)
-    flip = np.where(bits.T[:, :, None], np.uint64(0xFFFFFFFFFFFFFFFF), np.uint64(0))  # [bit, member, 1]
-    one, two, over = (np.zeros((n, planes.shape[1]), np.uint64) for _ in range(3))
+    flip = np.where(bits.T[:, :, None], ONES, np.uint64(0))  # [bit, member, 1]
+    live = np.arange(n)
+    counters = [np.zeros((n, words), np.uint64) for _ in range(depth)]
+    # a member itself, and places beyond the block, count as far away
+    over = np.zeros((n, words * 64), np.uint8)
+    over[:, n:] = 1
+    over[live, live] = 1
+    over = np.packbits(over, axis=1, bitorder="little").view(np.uint64)
+    work = 0
     for k in range(64):
-        differs = planes[k] ^ flip[k]
-        carry = one & differs
-        one ^= differs
-        over |= two & carry
-        two ^= carry
-        if k % 8 == 7 and k > 8 and (over == np.uint64(0xFFFFFFFFFFFFFFFF)).all():
-            break
-    near = ~over
-    if radius < 3:
-        near &= ~two if radius < 2 else ~(two & one)
-        if radius == 0:
-            near &= ~one
-    hit = np.unpackbits(near.view(np.uint8), axis=1, bitorder="little")[:, :n]
-    i, j = np.nonzero(np.triu(hit, 1))
-    return i, j
+        carry = planes[k] ^ flip[k][live]
+        for c in counters:
+            carry, c[...] = c & carry, c ^ carry
+        over |= carry
+        work += len(live)
+        if k % STRIDE == STRIDE - 1 and k < 63:
+            some = (over != ONES).any(axis=1)
+            if not some.all():
+                live, over, counters = live[some], over[some], [c[some] for c in counters]
+                if not len(live):
+                    break
+    # what did not overflow is below 2^depth; of that, keep what is at most the radius
+    above, equal = np.zeros_like(over), np.full_like(over, ONES)
+    for i in range(depth - 1, -1, -1):
+        if radius >> i & 1:
+            equal &= counters[i]
+        else:
+            above |= equal & counters[i]
+            equal &= ~counters[i]
+    return live, ~(over | above), work
+
+
+def close_pairs(fps: np.ndarray, radius: int = RADIUS) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs i < j of a block whose fingerprints differ in at most ``radius`` bits."""
+    if len(fps) < 2:
+        return np.zeros(0, int), np.zeros(0, int)
+    live, near, _ = distances(fps, radius)
+    if not len(live):
+        return np.zeros(0, int), np.zeros(0, int)
+    i, j = np.nonzero(np.unpackbits(near.view(np.uint8), axis=1, bitorder="little")[:, : len(fps)])
+    i = live[i]
+    return i[i < j], j[i < j]
 
 
 def forest(i: np.ndarray, j: np.ndarray, n: int) -> list[tuple[int, int]]:
@@ -149,6 +181,9 @@ def links(fps: DataFrame, n: int, radius: int = RADIUS, unit: int = UNIT) -> Dat
             nonlocal held
             ends = np.flatnonzero(np.append(np.diff(x[:, 0]) != 0, last)) + 1
             at = 0
+            if not len(ends):
+                held = x
+                return
             for e, after in zip(ends, np.append(ends[1:], 1 << 62), strict=True):
                 if after - at > unit // 2:
                     yield flush(x[at:e])
@@ -185,9 +220,9 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, radius: int = RADIU
 
 def drop_duplicates(docs: DataFrame, shingle: int = SHINGLE, radius: int = RADIUS, seed: int = SEED) -> DataFrame:
     """``docs`` with one row of each component: the smallest doc_id, null last, and one of its equal rows."""
-    keyed = docs.select("*", F.xxhash64("doc_id", "text").alias("_k"), F.xxhash64(F.length("text"), "text", "doc_id").alias("_g"))
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_doc"), "doc_id", "text", F.xxhash64("doc_id", "text").alias("_k"), F.xxhash64(F.length("text"), "text", "doc_id").alias("_g"))
     rows = materialise(fingerprints(keyed, shingle, seed, ("doc_id", "_k", "_g")), "fingerprints")
     place = F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "_k", "_g")
     per = rows.groupBy("fp").agg(F.min(place).alias("low")).join(components(rows, radius), "fp")
     keep = per.groupBy("root").agg(F.min("low").alias("low")).select("low._k", "low._g")
-    return keyed.join(keep, ["_k", "_g"], "left_semi").dropDuplicates(["_k", "_g"]).select(*[F.col(f"`{c}`") for c in docs.columns])
+    return keyed.join(keep, ["_k", "_g"], "left_semi").dropDuplicates(["_k", "_g"]).select("_doc.*")

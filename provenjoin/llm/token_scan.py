@@ -38,8 +38,8 @@ def read_token_files(spark: SparkSession, path: str, block: int = BLOCK, width:
 
 
 def write_blocks(docs: DataFrame, path: str, end: int = END, width: int = WIDTH, block: int = BLOCK) -> DataFrame:
-    """Token shards of ``docs``, one a task, as a table of blocks: file, block, data, and doc_ids of the documents that end there."""
-    kind = docs.schema["doc_id"].dataType.simpleString()
+    """Token shards of ``docs``, one a task, as a table of blocks: file, block, data, and doc_ids (as text, whatever
+    their type) of the documents that end there."""
 
     def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         from pyspark import TaskContext
@@ -58,7 +58,7 @@ def write_blocks(docs: DataFrame, path: str, end: int = END, width: int = WIDTH,
                     rest.append(part)
                     size, at = size + len(part), at + len(part)
                     if at == len(x):
-                        ids.append(None if pd.isna(d) else int(d))
+                        ids.append(d)
                     if size == block:
                         rows.append((file, number, np.concatenate(rest).tobytes(), ids))
                         rest, ids, size, number = [], [], 0, number + 1
@@ -66,7 +66,7 @@ def write_blocks(docs: DataFrame, path: str, end: int = END, width: int = WIDTH,
         if size:
             yield pd.DataFrame([(file, number, np.concatenate(rest).tobytes(), ids)], columns=["file", "block", "data", "doc_ids"])
 
-    return docs.select("doc_id", "text").mapInPandas(scan, f"file string, block long, data binary, doc_ids array<{kind}>")
+    return docs.select(F.col("doc_id").cast("string").alias("doc_id"), "text").mapInPandas(scan, "file string, block long, data binary, doc_ids array<string>")
 
 
 def separators(blocks: DataFrame, end: int = END, width: int = WIDTH) -> DataFrame:
@@ -87,18 +87,23 @@ def separators(blocks: DataFrame, end: int = END, width: int = WIDTH) -> DataFra
     return blocks.select("file", "block", "data").mapInPandas(scan, "file string, block long, ends long, parts array<long>")
 
 
-def document_lengths(blocks: DataFrame, end: int = END, width: int = WIDTH, group: int = 1 << 12) -> DataFrame:
-    """(file, number, n_tokens, ended): tokens of every document, its end id not counted; number from 0."""
-    seen = materialise(separators(blocks, end, width), "separators")
-    # two-level exclusive prefix sums of ends: within groups of blocks, and over groups
-    seen = seen.withColumn("_g", F.floor(F.col("block") / group))
+def numbered(blocks: DataFrame, count: str, group: int = 1 << 12) -> DataFrame:
+    """Adds _base, the sum of ``count`` over a file's earlier blocks, and _all, the file's sum: a prefix scan in two
+    levels, within groups of blocks and over groups. ``blocks`` is read twice."""
+    blocks = blocks.withColumn("_g", F.floor(F.col("block") / group))
     before = (W.unboundedPreceding, -1)
     zero = lambda c: F.coalesce(c, F.lit(0).cast("long"))
-    tops = seen.groupBy("file", "_g").agg(F.sum("ends").alias("_e"))
+    tops = blocks.groupBy("file", "_g").agg(F.sum(count).alias("_e"))
     tops = tops.select("file", "_g", zero(F.sum("_e").over(W.partitionBy("file").orderBy("_g").rowsBetween(*before))).alias("_top"), F.sum("_e").over(W.partitionBy("file")).alias("_all"))
-    own = zero(F.sum("ends").over(W.partitionBy("file", "_g").orderBy("block").rowsBetween(*before)))
-    placed = seen.withColumn("_own", own).join(tops, ["file", "_g"])
-    parts = placed.select("file", "_all", (F.col("_top") + F.col("_own")).alias("_base"), F.posexplode("parts").alias("_p", "n"))
+    own = zero(F.sum(count).over(W.partitionBy("file", "_g").orderBy("block").rowsBetween(*before)))
+    return blocks.withColumn("_own", own).join(tops, ["file", "_g"]).withColumn("_base", F.col("_top") + F.col("_own"))
+
+
+def document_lengths(blocks: DataFrame, end: int = END, width: int = WIDTH, group: int = 1 << 12) -> DataFrame:
+    """(file, number, n_tokens, ended): tokens of every document, its end id not counted; number from 0."""
+    seen = materialise(separators(blocks, end, width), "separators")
+    placed = numbered(seen, "ends", group)
+    parts = placed.select("file", "_all", "_base", F.posexplode("parts").alias("_p", "n"))
     docs = parts.groupBy("file", (F.col("_base") + F.col("_p")).alias("number")).agg(F.sum("n").alias("n_tokens"), F.max("_all").alias("_all"))
     return docs.where((F.col("number") < F.col("_all")) | (F.col("n_tokens") > 0)).select("file", "number", "n_tokens", (F.col("number") < F.col("_all")).alias("ended"))
 
@@ -109,6 +114,5 @@ def token_counts(docs: DataFrame, path: str, end: int = END, width: int = WIDTH,
     lengths = document_lengths(blocks, end, width)
     # whose documents they are: the writer's list, numbered the same way
     ids = blocks.select("file", "block", F.size("doc_ids").cast("long").alias("n"), "doc_ids")
-    first = F.coalesce(F.sum("n").over(W.partitionBy("file").orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    ids = ids.withColumn("_first", first).select("file", F.posexplode("doc_ids").alias("_p", "doc_id"), "_first").select("file", (F.col("_first") + F.col("_p")).alias("number"), "doc_id")
-    return lengths.join(ids, ["file", "number"]).select("doc_id", "n_tokens")
+    ids = numbered(ids, "n").select("file", F.posexplode("doc_ids").alias("_p", "doc_id"), "_base").select("file", (F.col("_base") + F.col("_p")).alias("number"), "doc_id")
+    return lengths.join(ids, ["file", "number"]).select(F.col("doc_id").cast(docs.schema["doc_id"].dataType).alias("doc_id"), "n_tokens")

@@ -34,7 +34,6 @@ PER_CLASS = 3000
 ORDER, TABLE = 6, 1 << 20
 DISCOUNT, PRIOR = 0.75, 4.0
 SPANS = (1, 20)
-ENOUGH = 300
 
 words_of = re.compile(r"\w+").findall
 
@@ -146,9 +145,9 @@ def count(texts: pd.Series, y: np.ndarray) -> KneserNey:
     return KneserNey(words, np.array([[c[w] for w in words] for c in counts]))
 
 
-def fit(sample: pd.DataFrame, enough: int = ENOUGH, folds: int = 5) -> tuple[KneserNey, np.ndarray] | None:
-    """The model and the curve. The curve is fitted on features from counts that did not see the document: fold by
-    fold, until the rarer class has ``enough`` of them. With every fold used the final counts are of all documents."""
+def fit(sample: pd.DataFrame, folds: int = 5) -> tuple[KneserNey, np.ndarray] | None:
+    """The model and the curve. The curve is fitted on features from counts that did not see the document, fold by
+    fold; the final counts are of all documents, whatever the size of the sample."""
     y, texts = sample["label"].to_numpy(int), sample["text"]
     if len(set(y)) < 2:
         return None
@@ -161,11 +160,7 @@ def fit(sample: pd.DataFrame, enough: int = ENOUGH, folds: int = 5) -> tuple[Kne
         model = count(texts[~apart], y[~apart])
         xs.append(Scorer(model)(list(texts[apart])))
         ys.append(y[apart])
-        if min(np.bincount(np.concatenate(ys), minlength=2)) >= enough:
-            break
-    else:
-        model = count(texts, y)
-    return model, logistic(np.concatenate(xs), np.concatenate(ys))
+    return count(texts, y), logistic(np.concatenate(xs), np.concatenate(ys))
 
 
 def score(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> DataFrame:

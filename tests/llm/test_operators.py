@@ -149,7 +149,24 @@ def test_toxicity_held_out(spark, medium):
     got = {r.doc_id: r for r in QUERIES["op3_toxicity"](spark, medium).collect()}
     assert len(got) == 1000 and all(0 <= r.score <= 1 and r.held_out == (zlib.crc32(str(d).encode()) % 5 == 0) for d, r in got.items())
     labels = [(got[r.doc_id].predicted, r.toxic) for r in spark.read.parquet(f"{medium}/labels.parquet").collect() if got[r.doc_id].held_out]
-    assert sum(p == t for p, t in labels) / len(labels) > 0.9
+    # a constant finds no toxic document, and one that calls all toxic spares none
+    caught, spared = ([p == t for p, t in labels if t == c] for c in (1, 0))
+    assert sum(caught) / len(caught) >= 0.5 and sum(spared) / len(spared) > 0.95
+
+
+def test_kneser_ney_tells_classes_apart():
+    """Held-out words and inflected forms of them, against the same features of a model without labels."""
+    rng = np.random.default_rng(5)
+    plain, rude = ["table", "garden", "window", "letter", "winter"], ["zorkful", "grimbly", "vexnard"]
+    texts = [" ".join([*rng.choice(plain, 30), *(rng.choice(rude, 2) if i % 4 == 0 else [])]) for i in range(200)]
+    y = np.array([int(i % 4 == 0) for i in range(200)])
+    import pandas as pd
+
+    model, weights = toxicity.fit(pd.DataFrame({"label": y, "text": texts}))
+    assert (weights[:-1] >= 0).all()
+    d = dict(zip(("zorkful", "zorkfully", "garden", "gardens"), model.differences(["zorkful", "zorkfully", "garden", "gardens"]), strict=True))
+    assert min(d["zorkful"], d["zorkfully"]) > 3 and d["garden"] < 0 and d["gardens"] < 2
+    assert toxicity.fit(pd.DataFrame({"label": y * 0, "text": texts})) is None
 
 
 def test_toxicity_awkward(spark, awkward):
@@ -229,6 +246,22 @@ def test_simhash_fingerprint_by_hand(spark):
     assert simhash.fingerprint_of(None) == simhash.fingerprint_of(" \n") == 0
 
 
+def test_bit_sliced_distances():
+    """Against counted bits at every radius, and members without a neighbour are given up after the first planes."""
+    rng = np.random.default_rng(11)
+    far = rng.integers(1 << 63, size=300, dtype=np.uint64)
+    near = np.array([x ^ np.uint64(sum(1 << int(b) for b in rng.choice(64, d, replace=False))) for x, d in zip(far[:40], list(range(20)) * 2, strict=True)], np.uint64)
+    fps = np.unique(np.concatenate([far, near]))
+    count = np.bitwise_count(fps[:, None] ^ fps[None, :])
+    for radius in (0, 1, 2, 3, 4, 5, 8, 16):
+        i, j = simhash.close_pairs(fps, radius)
+        assert set(zip(i.tolist(), j.tolist(), strict=True)) == set(zip(*(x.tolist() for x in np.nonzero(np.triu(count <= radius, 1))), strict=True)), radius
+    live, _, work = simhash.distances(far, 3)
+    assert not len(live) and work <= 40 * len(far)
+    live, _, work = simhash.distances(fps, 3)
+    assert len(live) < len(fps) / 2 and work < 48 * len(fps)
+
+
 def test_simhash_large_buckets(spark):
     """Chains in one bucket larger than a unit, and far pairs, against brute force."""
     rng = np.random.default_rng(3)
@@ -289,6 +322,44 @@ def test_quality_measures(spark, medium, awkward, which):
     assert quality.verdicts(empty(docs), labels).count() == 0
 
 
+def test_kept_is_what_the_exact_bounds_say(spark):
+    """kept against cutoffs chosen by an exact binomial tail in Python."""
+    from math import comb
+
+    rng = np.random.default_rng(9)
+    docs, good = [], []
+    for i in range(1300):
+        lang = "de" if i % 25 == 0 else "en"
+        words = [f"{x:x}q" * 2 for x in rng.integers(1 << 30, size=60)]
+        text = " ".join(words) + (" " + "#" * int(rng.integers(40, 400)) if i % 301 == 0 or i >= 1260 else "")
+        docs.append((i, lang, text))
+        if i < 1250:
+            good.append(i)
+    df = spark.createDataFrame(docs, "doc_id long, lang string, text string")
+    labels = spark.createDataFrame([(i, 1) for i in good], "doc_id long, quality int")
+    got = {r.doc_id: r for r in quality.verdicts(df, labels).collect()}
+    # the measures, turned so that more is worse
+    value = {}
+    for i, lang, text in docs:
+        n, chars, symbols, dup, repeat = brute_measures(text)
+        value[i] = lang, {"symbol_rate": symbols / max(chars, 1), "duplicate_line_rate": 0.0, "repeat_word_rate": repeat / n, "mean_word_high": chars / n, "mean_word_low": -chars / n}, got[i].base_failed
+    each, strata = quality.ALPHA / len(quality.CANDIDATES), sorted({v[0] for i, v in value.items() if i in set(good) and not v[2]})
+    tests = sum(map(len, quality.CANDIDATES.values())) * len(strata)
+    cut = {}
+    for lang in strata:
+        rows = [value[i][1] for i in good if value[i][0] == lang and not value[i][2]]
+        for m, cs in quality.CANDIDATES.items():
+            for c in sorted(-x if m == "mean_word_low" else x for x in cs):
+                k, n = sum(r[m] > c for r in rows), len(rows)
+                if k < each * n and sum(comb(n, j) * each**j * (1 - each) ** (n - j) for j in range(k + 1)) <= quality.DELTA / tests:
+                    cut[lang, m] = c
+                    break
+    assert cut and {lang for lang, _ in cut} == {"en"}
+    for i, (lang, ms, failed) in value.items():
+        assert got[i].kept == (not failed and not any(ms[m] > cut[lang, m] for m in ms if (lang, m) in cut)), i
+    assert {r.kept for r in got.values()} == {True, False}
+
+
 def test_binomial_tail_is_exact(spark):
     from fractions import Fraction
     from math import comb
@@ -342,13 +413,15 @@ def test_token_counts(spark, medium, awkward, which):
     from tokenizers import Tokenizer
 
     docs = (documents(spark, medium) if which == "medium" else awkward).select("doc_id", "text")
-    if which == "awkward":
-        docs = docs.withColumn("text", F.regexp_replace("text", r"<\|endoftext\|>", ""))
     tok = Tokenizer.from_file(packing.vocabulary())
     want = Counter((r.doc_id, len(tok.encode(r.text or "", add_special_tokens=False).ids)) for r in docs.collect())
     for block in (1 << 16, 97):
         assert Counter(map(tuple, token_scan.token_counts(docs, packing.vocabulary(), block=block).collect())) == want
     assert token_scan.token_counts(empty(docs), packing.vocabulary()).count() == 0
+    if which == "awkward":
+        named = docs.withColumn("doc_id", F.concat(F.lit("n"), "doc_id"))
+        got = token_scan.token_counts(named, packing.vocabulary(), block=97)
+        assert Counter(map(tuple, got.collect())) == Counter({(d if d is None else f"n{d}", n): c for (d, n), c in want.items()})
 
 
 def test_separator_scan_of_files(spark, tmp_path):
@@ -389,6 +462,29 @@ def test_topk(spark, medium):
     assert sorted(map(tuple, QUERIES["op8_topk"](spark, medium).collect())) == sorted(want)
 
 
+def test_topk_of_large_components(spark):
+    """Every finite vector takes part; scores beyond 2^53 are exact, beyond a long the nearest long."""
+    rows = [(0, [1.0, 2.0**-10]), (100, [2.0**31, 3.0]), (1, [2.0**41, 5.0]), (2, [2.0**31 + 1, -7.0]), (3, [1e300, 1.0]), (4, [-1e300, 1.0]), (5, [0.0, 0.0])]
+    whole = {i: [int(x * 1024) if abs(x) < 2**43 else int(x) * 1024 for x in v] for i, v in rows}
+    vectors = topk.whole_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>"))
+    got = {(r.query_id, r.vec_id): r.score for r in topk.top_k(vectors, vectors.where("vec_id % 100 = 0")).collect()}
+    clip = lambda n: max(-(2**63), min(2**63 - 1, n))
+    assert got == {(q, i): clip(sum(a * b for a, b in zip(whole[q], v, strict=True))) for q in (0, 100) for i, v in whole.items() if i != q}
+
+
+def test_topk_reads_few_exact_vectors(spark, medium):
+    """Bounds hold, and hold enough: few candidates are left for exact vectors."""
+    rng = np.random.default_rng(6)
+    q, v = rng.integers(-1024, 1024, (20, 32)).astype(float), rng.integers(-1024, 1024, (3000, 32)).astype(float)
+    step = np.abs(v).max(1) / 127
+    cells = np.rint(v / step[:, None]).astype(np.int8)
+    middle, slack = topk.bounds(q, cells, step)
+    assert (np.abs(q @ v.T - middle) <= slack).all()
+    i, c, low, up = topk.survivors(np.arange(20) + 10_000, q, np.arange(3000), cells, step, 10, np.full(20, -np.inf))
+    best = np.argsort(-(q @ v.T), axis=1)[:, :10]
+    assert all(set(best[j]) <= set(c[i == j]) for j in range(20)) and len(i) < 20 * 100
+
+
 def test_topk_awkward(spark):
     rng = np.random.default_rng(2)
     rows = [(i, [float(x) for x in rng.integers(-3, 3, 4)]) for i in range(300)] + [(1000 + i, [1.0, 2.0, -1.0, 0.5]) for i in range(60)]
@@ -397,8 +493,8 @@ def test_topk_awkward(spark):
     more = [(5000, None), (5025, [1.0, None, 2.0, 3.0]), (5050, [float("nan"), 1.0, 1.0, 1.0]), (None, [1.0] * 4), (5075, [float("inf")] * 4), (5100, [])]
     df = spark.createDataFrame(rows + rows[:40] + more, "vec_id long, embedding array<float>").repartition(3)
     vectors = topk.whole_vectors(df)
-    for block, shift in ((2048, 5), (3, 9)):
-        assert sorted(map(tuple, topk.top_k(vectors, vectors.where("vec_id % 25 = 0"), block=block, shift=shift).collect())) == sorted(want)
+    for block, bits in ((2048, 8), (5, 3)):
+        assert sorted(map(tuple, topk.top_k(vectors, vectors.where("vec_id % 25 = 0 and size(v) > 0"), block=block, bits=bits).collect())) == sorted(want)
     assert topk.top_k(vectors.limit(0), vectors.limit(0)).count() == 0
 
 
