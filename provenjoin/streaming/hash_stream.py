@@ -45,7 +45,10 @@ class HashStream:
         joined(self.r.where("mark"), s.where("mark")).write.mode("overwrite").parquet(f"{self.place}/rows/batch={number}")
 
     def run(self, files_per_batch: int = 1) -> None:
-        """Takes in what is there; a batch that is repeated after a failure overwrites itself."""
+        """Takes in what is there; a batch that is repeated after a failure overwrites itself. Nothing is read for a proof
+        that doesn't answer the question."""
+        if not all(self.question.answered_by(self.proof, self.key).values()):
+            return
         q = self.source(files_per_batch).writeStream.foreachBatch(self._batch).option("checkpointLocation", f"{self.place}/checkpoint").trigger(availableNow=True).start()
         q.awaitTermination()
 
