@@ -32,12 +32,14 @@ class Proof:
             kept = dict(zip(self.sections, pool.map(lambda x: keep(x[1], f"proof-{x[0]}"), self.sections.items()), strict=True))
         return Proof(self.method, self.headers, kept, self.terms)
 
+    def manifest(self) -> str:
+        return json.dumps({"method": self.method, "headers": self.headers, "sections": {k: v.schema.json() for k, v in self.sections.items()}, "terms": self.terms})
+
     def write(self, path: str) -> None:
         spark = next(iter(self.sections.values())).sparkSession
         for name, df in self.sections.items():
             df.write.parquet(f"{path}/{name}")
-        manifest = {"method": self.method, "headers": self.headers, "sections": {k: v.schema.json() for k, v in self.sections.items()}, "terms": self.terms}
-        spark.createDataFrame([(json.dumps(manifest),)], "value string").coalesce(1).write.text(f"{path}/manifest")
+        spark.createDataFrame([(self.manifest(),)], "value string").coalesce(1).write.text(f"{path}/manifest")
 
     @staticmethod
     def read(spark: SparkSession, path: str) -> Proof:

@@ -746,3 +746,26 @@ def _(o):
     order = o.memo(("order", *MW_EQ), lambda: order_of(o, MW_EQ))
     spec = MW_EQ if MW_EQ[5] == order[-1] else MW_EQ_RIGHT
     return three_way_result(o, spec, "two_one").select(*MW_EQ_COLS)
+
+
+# --- functions for SQL
+
+
+@query("sql_tree_nation", f"WITH l AS ({leaves_sql('nation', NATION_COLS, 'n_nationkey')}) SELECT idx // 8 AS idx, sha256('N:' || string_agg(digest, '' ORDER BY idx)) AS digest FROM l GROUP BY 1")
+def _(o):
+    from provenjoin.functions.sql import register
+
+    register(o.spark)
+    o.table("nation").createOrReplaceTempView("_nation")
+    text = " || ".join(f"attribute_text('{t}', CAST({c} AS STRING))" for c, t in NATION_COLS.items())
+    leaves = f"SELECT row_number() OVER (ORDER BY n_nationkey) - 1 AS idx, leaf_digest(row_digest({text}), CAST(n_nationkey AS STRING)) AS digest FROM _nation"
+    return o.spark.sql(f"SELECT idx DIV 8 AS idx, node_digest(transform(array_sort(collect_list(struct(idx, digest))), x -> x.digest)) AS digest FROM ({leaves}) GROUP BY 1")
+
+
+@query("proof_headers_fk3", "SELECT 'r' AS side, 'events' AS relation, 'seal' AS kind, (SELECT count(*) FROM events) AS n, true AS signed UNION ALL SELECT 's', 'customer', 'tree', (SELECT count(*) FROM customer), true")
+def _(o):
+    from provenjoin.functions.sql import register
+
+    register(o.spark)
+    text = one(o, *FK3).manifest().replace("\\", "\\\\").replace("'", "\\'")
+    return o.spark.sql(f"SELECT side, relation, kind, n, signed FROM proof_headers('{text}', '{public_key().n}')")

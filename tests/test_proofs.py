@@ -608,3 +608,26 @@ def test_growing_logs(spark, tmp_path):
     for i in range(1, 200):
         appended(levels, f"{i:064x}", 3, "sha256")
         assert all(len(x) < 3 for x in levels) and len(root_of(levels, i, 3, "sha256")) == 64
+
+
+def test_functions_for_sql(spark, fifteen):
+    from provenjoin.functions.sql import register
+
+    register(spark)
+    proof = P.prove_two_index(fifteen["tr"], fifteen["ts"])
+    spark.createDataFrame([(proof.manifest(),)], "manifest string").createOrReplaceTempView("manifests")
+    for key, good in ((KEY, True), (make_signer(4, 1024).public, False)):
+        found = spark.sql(f"SELECT h.* FROM manifests, LATERAL proof_headers(manifest, '{key.n}') h").collect()
+        assert [(r.side, r.relation, r.key, r.n, r.signed) for r in sorted(found, key=lambda r: r.side)] == [("r", "r", "r_key", 6, good), ("s", "s", "s_key", 15, good)]
+    top = fifteen["ts"].nodes.where("level = 2").orderBy("idx")
+    top.createOrReplaceTempView("top")
+    root = spark.sql("SELECT node_digest(transform(array_sort(collect_list(struct(idx, digest))), x -> x.digest)) AS d, proof_bytes(12, 32, 0, 9, 7, 2) AS n FROM top").first()
+    assert root.d == fifteen["ts"].header["root"] and root.n == 12 * 32 + 2 + 7 * 32 + 264
+
+
+def test_report_tables():
+    from provenjoin.experiments import orders, table
+
+    rows = [{"x": 1, "query": "FK", "method": m, "bytes": b} for m, b in (("a", 3), ("b", 2), ("c (estimate)", 9))]
+    assert orders(rows, "x", "bytes") == "* FK, x 1: b < a"
+    assert table(rows, "x").splitlines()[2] == "| 1 | FK | a | 3 |"
