@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -59,8 +60,11 @@ def _table(spark: SparkSession, name: str, keys: list[int]) -> DataFrame:
     return spark.createDataFrame([(i + 1, k, f"{name}{i + 1}", f"{name}-{k}") for i, k in enumerate(keys)], f"{name}_id long, {name}_key long, {name}_x string, {name}_y string")
 
 
-def attacks(fanout: int = 3) -> Iterator[tuple[str, bool]]:
-    """(attack, rejected) over small relations, so that every one of them is a change at a place that is known."""
+def attacks(fanout: int = 3) -> list[tuple[str, bool]]:
+    """(attack, rejected) over small relations, so that every one of them is a change at a place that is known. The
+    verdicts are small jobs and run side by side."""
+    made: list[tuple[str, Callable[[], bool]]] = []
+    add = lambda name, found: made.append((name, found))
     spark, signer = SparkSession.active(), make_signer()
     key = signer.public
     tables = {x: _table(spark, x, k) for x, k in (("r", R_KEYS), ("s", S_KEYS), ("t", T_KEYS))}
@@ -74,46 +78,46 @@ def attacks(fanout: int = 3) -> Iterator[tuple[str, bool]]:
     two, q_two = P.prove_two_index(tree["r"], tree["s"]).sent(), ask("two_index")
     free, q_free = P.prove_index_free(seal["r"], "r_key", seal["s"], "s_key").sent(), ask("index_free")
     p, f = one.sections, free.sections
-    yield "honest", any(rejected(x, q) for x, q in ((one, q_one), (two, q_two), (free, q_free)))
-    yield "row altered", rejected(one.replaced(rows_s=altered(p["rows_s"], "pos", 3, "s_x", "nobody")), q_one)
-    yield "row forged", rejected(one.replaced(rows_s=p["rows_s"].unionByName(altered(p["rows_s"].where("pos = 3"), "pos", 3, "s_id", 99))), q_one)
-    yield "row dropped", rejected(one.replaced(rows_r=without(p["rows_r"], "seq", 5)), q_one)
-    yield "row repeated", rejected(one.replaced(rows_s=twice(p["rows_s"], "pos = 3")), q_one)
-    yield "digest for a row", rejected(hidden_row(one, tree["s"].rows, 3), q_one)
-    yield "boundary dropped", rejected(hidden_row(one, tree["s"].rows, 15), q_one)
+    add("honest", lambda: any(rejected(x, q) for x, q in ((one, q_one), (two, q_two), (free, q_free))))
+    add("row altered", lambda: rejected(one.replaced(rows_s=altered(p["rows_s"], "pos", 3, "s_x", "nobody")), q_one))
+    add("row forged", lambda: rejected(one.replaced(rows_s=p["rows_s"].unionByName(altered(p["rows_s"].where("pos = 3"), "pos", 3, "s_id", 99))), q_one))
+    add("row dropped", lambda: rejected(one.replaced(rows_r=without(p["rows_r"], "seq", 5)), q_one))
+    add("row repeated", lambda: rejected(one.replaced(rows_s=twice(p["rows_s"], "pos = 3")), q_one))
+    add("digest for a row", lambda: rejected(hidden_row(one, tree["s"].rows, 3), q_one))
+    add("boundary dropped", lambda: rejected(hidden_row(one, tree["s"].rows, 15), q_one))
     other = {4: 5, 5: 4}
     moved = F.when((F.col("level") == 0) & F.col("idx").isin(*other), F.lit(9) - F.col("idx")).otherwise(F.col("idx"))
-    yield "digest moved", rejected(one.replaced(digests_s=p["digests_s"].withColumn("idx", moved)), q_one)
-    yield "rank swapped", rejected(one.replaced(ranks=swapped(p["ranks"], 2, 5)), q_one)
-    yield "rank repeated", rejected(free.replaced(ranks=twice(f["ranks"], "rank = 2")), q_free)
-    yield "rank missing", rejected(free.replaced(ranks=f["ranks"].where("rank <> 21")), q_free)
-    yield "ranks left out", rejected(Proof("index_free", free.headers, {k: v for k, v in f.items() if k != "ranks"}, free.terms), q_free)
-    yield "mark cleared", rejected(free.replaced(marks_s=flipped(f["marks_s"], 11, False)), q_free)
-    yield "mark repeated", rejected(free.replaced(marks_s=twice(f["marks_s"], "seq = 11")), q_free)
-    yield "mark set needlessly", rejected(free.replaced(marks_s=flipped(f["marks_s"], 1, True)), q_free)
-    yield "tie hidden on one's own side", rejected(hidden_row(two, tree["r"].rows, 3, "r"), q_two)
-    yield "other key signs", rejected(one, q_one, make_signer(99, 1024).public)
+    add("digest moved", lambda: rejected(one.replaced(digests_s=p["digests_s"].withColumn("idx", moved)), q_one))
+    add("rank swapped", lambda: rejected(one.replaced(ranks=swapped(p["ranks"], 2, 5)), q_one))
+    add("rank repeated", lambda: rejected(free.replaced(ranks=twice(f["ranks"], "rank = 2")), q_free))
+    add("rank missing", lambda: rejected(free.replaced(ranks=f["ranks"].where("rank <> 21")), q_free))
+    add("ranks left out", lambda: rejected(Proof("index_free", free.headers, {k: v for k, v in f.items() if k != "ranks"}, free.terms), q_free))
+    add("mark cleared", lambda: rejected(free.replaced(marks_s=flipped(f["marks_s"], 11, False)), q_free))
+    add("mark repeated", lambda: rejected(free.replaced(marks_s=twice(f["marks_s"], "seq = 11")), q_free))
+    add("mark set needlessly", lambda: rejected(free.replaced(marks_s=flipped(f["marks_s"], 1, True)), q_free))
+    add("tie hidden on one's own side", lambda: rejected(hidden_row(two, tree["r"].rows, 3, "r"), q_two))
+    add("other key signs", lambda: rejected(one, q_one, make_signer(99, 1024).public))
     newer = append_above(tree["s"], tables["s"].where("s_id = 1").withColumn("s_key", F.lit(200).cast("long")), signer)
-    yield "older version", rejected(two, q_two.at_least(s=newer.header["version"]))
-    yield "tree of another relation", rejected(P.prove_two_index(tree["r"], tree["t"]).sent(), q_two)
+    add("older version", lambda: rejected(two, q_two.at_least(s=newer.header["version"])))
+    add("tree of another relation", lambda: rejected(P.prove_two_index(tree["r"], tree["t"]).sent(), q_two))
     by_id = build_key_tree(tables["s"], "s", "s_id", signer, fanout)
-    yield "tree on another attribute", rejected(P.prove_two_index(tree["r"], by_id).sent(), q_two)
+    add("tree on another attribute", lambda: rejected(P.prove_two_index(tree["r"], by_id).sent(), q_two))
     narrow = P.prove_one_index(seal["r"], "r_key", tree["s"], key_range=(30, 30)).sent()
-    yield "question narrowed", rejected(narrow, q_one) and rejected(claiming(narrow, key_range=None), q_one)
+    add("question narrowed", lambda: rejected(narrow, q_one) and rejected(claiming(narrow, key_range=None), q_one))
     hashed = claiming(P.prove_index_free(seal["r"], "r_key", seal["s"], "s_key", ranks=False).sent())
-    yield "answer to another method", rejected(hashed, q_free) and rejected(claiming(hashed, "index_free"), q_free)
+    add("answer to another method", lambda: rejected(hashed, q_free) and rejected(claiming(hashed, "index_free"), q_free))
     wide, slim = "s_key > r_key + 25", "s_key > r_key + 25 and r_id < 3"
     theta = P.prove_theta(seal["r"], seal["s"], slim).sent()
-    yield "predicate narrowed", rejected(theta, ask("theta", predicate=wide)) and rejected(claiming(theta, predicate=wide), ask("theta", predicate=wide))
+    add("predicate narrowed", lambda: rejected(theta, ask("theta", predicate=wide)) and rejected(claiming(theta, predicate=wide), ask("theta", predicate=wide)))
 
     q_sync = Question("sync", {"s": s, "0": r, "1": Asked("t", "t_key")})
     walk = prove_sync(seal["s"], "s_key", [tree["r"], tree["t"]]).sent()
     less = prove_sync(seal["s"], "s_key", [tree["r"]]).sent()
-    yield "tree left out", not check_sync(less, key, q_sync).accepted
+    add("tree left out", lambda: not check_sync(less, key, q_sync).accepted)
     at = tree["t"].rows.where("key = 110").first().pos
     gone = tree["t"].rows.where(F.col("pos") == at).select(F.lit(0).alias("level"), (F.col("pos") - 1).alias("idx"), F.col("leaf").alias("digest"))
     skipped = walk.replaced(rows_1=without(walk.sections["rows_1"], "pos", at), digests_1=walk.sections["digests_1"].unionByName(gone))
-    yield "skipped key has a partner", not check_sync(skipped, key, q_sync).accepted
+    add("skipped key has a partner", lambda: not check_sync(skipped, key, q_sync).accepted)
 
     # R joins S, S joins T on the key of S; one wanted row of S is not probed
     first_q, last_q = ask("two_index_on_demand"), Question("last_one_index", {"t": Asked("t", "t_key")})
@@ -121,16 +125,18 @@ def attacks(fanout: int = 3) -> Iterator[tuple[str, bool]]:
     _, _, partial, handed = first_operator(lazy, key, first_q)
     keys = partial.select(F.col("s_key").alias("key")).unionByName(handed.select(F.col("row.s_key").alias("key"))).distinct()
     last = M.last_one_index(keys, tree["t"]).sent()
-    yield "handed-on row unproven", not check_plan(lazy, [last], key, first_q, [("s_key", last_q)]).accepted
-    yield "selection drops a row", not check_with_selection(lazy, key, first_q, "s_key <= 110").accepted
+    add("handed-on row unproven", lambda: not check_plan(lazy, [last], key, first_q, [("s_key", last_q)]).accepted)
+    add("selection drops a row", lambda: not check_with_selection(lazy, key, first_q, "s_key <= 110").accepted)
 
     kept = {"r": ("r_x",), "s": ("s_x",), "r_key": ("r_key",), "s_key": ("s_key",)}
     sides = [attribute_tree(tables[x], x, f"{x}_key", signer, fanout) for x in "rs"]
     cut, q_cut = prove_projected(*sides, kept).sent(), ask("projected", kept=kept)
     rows = cut.sections["rows_r"]
     fails = lambda **x: not check_projected(cut.replaced(**x), key, q_cut).accepted
-    yield "attribute altered", fails(rows_r=rows.withColumn("kept", F.col("kept").withField("r_x", F.lit("else"))))
-    yield "attribute hash altered", fails(rows_r=rows.withColumn("hashes", F.transform("hashes", lambda h: F.concat(F.lit("0"), F.substring(h, 2, 63)))))
+    add("attribute altered", lambda: fails(rows_r=rows.withColumn("kept", F.col("kept").withField("r_x", F.lit("else")))))
+    add("attribute hash altered", lambda: fails(rows_r=rows.withColumn("hashes", F.transform("hashes", lambda h: F.concat(F.lit("0"), F.substring(h, 2, 63))))))
     renamed = prove_projected(*sides, {**kept, "r": ("r_y",)}).sent()
     named = renamed.sections["rows_r"].withColumn("kept", F.struct(F.col("kept.r_key").alias("r_key"), F.col("kept.r_y").alias("r_x")))
-    yield "attribute names swapped", not check_projected(claiming(renamed.replaced(rows_r=named), kept=kept), key, q_cut).accepted and check_projected(cut, key, q_cut).accepted
+    add("attribute names swapped", lambda: not check_projected(claiming(renamed.replaced(rows_r=named), kept=kept), key, q_cut).accepted and check_projected(cut, key, q_cut).accepted)
+    with ThreadPoolExecutor(6) as pool:
+        return list(zip([name for name, _ in made], pool.map(lambda x: x[1](), made), strict=True))

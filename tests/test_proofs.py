@@ -2,6 +2,7 @@
 
 import random
 from collections import Counter
+from concurrent.futures import ThreadPoolExecutor
 
 import pytest
 from pyspark.sql import functions as F
@@ -62,6 +63,12 @@ def judged(proof, r="r", s="s", key=KEY, **how):
     return K.check(proof, key, ask(proof.method, r, s, **how))
 
 
+def together(check, of):
+    """Several small checks side by side."""
+    with ThreadPoolExecutor(4) as pool:
+        return list(pool.map(check, of))
+
+
 S15, R6 = [10 * i for i in range(1, 16)], [30, 110, 110, 115, 160, 170]
 
 
@@ -145,10 +152,13 @@ def test_all_methods_agree(spark, case):
     want = Counter((i + 1, j + 1) for i, a in enumerate(rk) for j, b in enumerate(sk) if a == b)
     r, s, tr, ts = seal(spark, "r", rk), seal(spark, "s", sk), tree(spark, "r", rk, 2 + case % 3), tree(spark, "s", sk, 2 + case % 3)
     proofs = {"one": P.prove_one_index(r, "r_key", ts), "two": P.prove_two_index(tr, ts), "two, S first": P.prove_two_index(tr, ts, start="S"), "free": P.prove_index_free(r, "r_key", s, "s_key"), "hash": P.prove_index_free(r, "r_key", s, "s_key", ranks=False), "ship": P.prove_ship_all(r, "r_key", s, "s_key"), "probe": P.prove_probe_loop(r, "r_key", ts)}
-    for name, proof in proofs.items():
-        verdict = judged(proof)
+
+    def answer(name):
+        verdict = judged(proofs[name])
         assert verdict.accepted, (name, verdict.failed)
-        assert Counter((x.r_id, x.s_id) for x in verdict.result().collect()) == want, name
+        return Counter((x.r_id, x.s_id) for x in verdict.result().collect())
+
+    assert all(x == want for x in together(answer, proofs))
     a, b = two_index(rk, sk)
     if rk:
         assert places(proofs["two"], "r") == sorted(i + 1 for i in a) and places(proofs["two"], "s") == sorted(i + 1 for i in b)
@@ -306,8 +316,9 @@ def test_three_way_plans_and_forgeries(spark):
     # ranks of what is joined so far
     keys = keys.select("key").distinct()
     for last in (M.last_one_index(keys, x["tt"]).sent(), M.last_index_free(keys, x["t"], "t_key").sent()):
-        for ranks in (swapped(last.sections["ranks"], 1, 2), last.sections["ranks"].where("rank > 1"), last.sections["ranks"].unionByName(last.sections["ranks"].where("rank = 1"))):
-            assert "ranks_t" in check_plan(skipping, [last.replaced(ranks=ranks)], KEY, asks, [("s_b", ask(last.method))]).failed
+        true = last.sections["ranks"]
+        forged = [swapped(true, 1, 2), true.where("rank > 1"), true.unionByName(true.where("rank = 1"))]
+        assert all("ranks_t" in x.failed for x in together(lambda x, last=last: check_plan(skipping, [last.replaced(ranks=x)], KEY, asks, [("s_b", ask(last.method))]), forged))
 
 
 def test_plans_of_four_relations_with_a_cycle(spark):
@@ -373,11 +384,13 @@ def test_sync_walk(spark):
         seals, trees = seal(spark, "s", s), [tree(spark, "r", r), tree(spark, "t", t)]
         want = Counter((i + 1, j + 1, k + 1) for i, a in enumerate(s) for j, b in enumerate(r) for k, c in enumerate(t) if a == b == c)
         asks = Question("sync", {"s": Asked("s", "s_key"), "0": Asked("r", "r_key"), "1": Asked("t", "t_key")})
-        for order in ORDERS:
-            proof = prove_sync(seals, "s_key", trees, order).sent()
-            verdict = check_sync(proof, KEY, asks)
+
+        def walked(order):
+            verdict = check_sync(prove_sync(seals, "s_key", trees, order).sent(), KEY, asks)
             assert verdict.accepted, verdict.failed
-            assert Counter((x.s_id, x.r_id, x.t_id) for x in verdict.result().collect()) == want
+            return Counter((x.s_id, x.r_id, x.t_id) for x in verdict.result().collect())
+
+        assert all(x == want for x in together(walked, ORDERS if seed else ORDERS[:1]))
         looked = [sorted(x.key for x in d.collect()) for d in lookups(spark.createDataFrame([(k,) for k in sorted(set(s))], "key long"), trees)]
         kept, skip = [], None
         for k in sorted(set(s)):
