@@ -48,7 +48,7 @@ def binary(spark: SparkSession, n_r: int, n_s: int, width: int, names: tuple[str
             seconds, proof, verdict = timed(lambda m=m, spec=spec: Q.METHODS[m](o, *spec), question, public_key())
             assert verdict.accepted, verdict.failed
             size = measured_size(proof)
-            yield {"query": name, "method": m, "bytes": size, "over floor": round(size / max(low, 1), 3), **seconds, **proof_work(proof, question)}
+            yield {"query": name, "method": m, "bytes": size, "over floor": round(size / low, 3) if low else "no match", **seconds, **proof_work(proof, question)}
             o.forget()
         hits = floor_bytes(tables[r], tables[s], rk, sk, (1, 0)) / n_r
         yield {"query": name, "method": "probe_loop (estimate)", "bytes": round(planner.probe_loop(planner.Side(n_r, width), planner.Side(n_s, width), FANOUT, 20, hits))}
@@ -119,7 +119,7 @@ def main() -> None:
         "three_width": ("Three-way joins by record size", "record bytes", a.widths, lambda w: three(spark, n // 2, n // 2, w, names)),
         "three_ratio": ("Three-way joins by size of R and T over S", "R / S", a.ratios, lambda x: three(spark, max(1, round(n // 2 * x)), n // 2, 128, names)),
     }
-    out = [f"# Experiments on generated relations of {n:,} rows", "", " ".join(main.__doc__.split()) if main.__doc__ else "", ""]
+    out = [f"# Experiments on generated relations of {n:,} rows", "", "Methods, sizes and ratios are those of `provenjoin/experiments.py`; sizes count rows at their own widths. Seconds are of one run in one process, with jobs of a few megabytes, so they show the number of small jobs more than the work in them.", ""]
     for part in a.parts:
         title, x, points, run = runs[part]
         rows: list[dict] = []
