@@ -26,6 +26,7 @@ from itertools import chain
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from provenjoin.llm.common import materialise, prefix_sum
@@ -167,8 +168,8 @@ def pieces(n: int, length: int = LENGTH) -> list[int]:
     return [length] * (n // length) + [1 << b for b in range(length.bit_length() - 2, -1, -1) if (n % length) >> b & 1]
 
 
-def cut(docs: DataFrame, path: str, length: int = LENGTH, end: int = END, ids: bool = False) -> DataFrame:
-    """One row per document: doc_id, doc_tokens, crcs (of its pieces in order), and with ``ids`` the ids of each piece."""
+def cut(docs: DataFrame, path: str, length: int = LENGTH, end: int = END) -> DataFrame:
+    """One row per document: doc_id, doc_tokens, crcs (of its pieces in order)."""
 
     def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encode = encoder(path)
@@ -177,18 +178,59 @@ def cut(docs: DataFrame, path: str, length: int = LENGTH, end: int = END, ids: b
             for x in encode(list(b["text"])):
                 x = np.append(x, np.uint32(end)).astype("<u4")
                 ends = np.cumsum(pieces(len(x), length))
-                parts = np.split(x, ends[:-1])
-                rows.append((len(x), [zlib.crc32(p.tobytes()) for p in parts], [p.tolist() for p in parts] if ids else None))
-            out = pd.DataFrame(rows, columns=["doc_tokens", "crcs", "ids"]).assign(doc_id=b["doc_id"].to_numpy())
-            yield out[["doc_id", "doc_tokens", "crcs", *(["ids"] if ids else [])]]
+                rows.append((len(x), [zlib.crc32(p.tobytes()) for p in np.split(x, ends[:-1])]))
+            out = pd.DataFrame(rows, columns=["doc_tokens", "crcs"]).assign(doc_id=b["doc_id"].to_numpy())
+            yield out[["doc_id", "doc_tokens", "crcs"]]
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInPandas(scan, f"doc_id {kind}, doc_tokens long, crcs array<long>" + ", ids array<array<int>>" * ids)
+    return docs.select("doc_id", "text").mapInPandas(scan, f"doc_id {kind}, doc_tokens long, crcs array<long>")
+
+
+PIECE = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "part", "nth", "ids"]
+
+
+def sequences(docs: DataFrame, path: str, length: int = LENGTH, end: int = END, most: int = 1 << 18) -> DataFrame:
+    """Per piece the columns of ``pack`` and its ids. Ids are written once and not shuffled: a task numbers its own pieces
+    of each length (part, nth), and what earlier tasks have of that length is added from one row a task and length.
+    A worker holds about ``most`` ids of finished pieces, or one document's."""
+
+    def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        from pyspark import TaskContext
+
+        encode, part, met = encoder(path), TaskContext.get().partitionId(), dict.fromkeys((1 << b for b in range(length.bit_length())), 0)
+        for b in batches:
+            rows, size = [], 0
+            for d, x in zip(b["doc_id"], encode(list(b["text"])), strict=True):
+                x = np.append(x, np.uint32(end)).astype("<u4")
+                at = 0
+                for n in pieces(len(x), length):
+                    piece = x[at : at + n]
+                    rows.append((d, at, n, zlib.crc32(piece.tobytes()), len(x), part, met[n], piece.astype(np.int32)))
+                    met[n] += 1
+                    at += n
+                size += len(x)
+                if size >= most:
+                    yield pd.DataFrame(rows, columns=PIECE)
+                    rows, size = [], 0
+            yield pd.DataFrame(rows, columns=PIECE)
+
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    schema = f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, part int, nth long, ids array<int>"
+    rows = materialise(docs.select("doc_id", "text").mapInPandas(scan, schema), "sequences")
+    met = rows.groupBy("length", "part").agg(F.count(F.lit(1)).alias("n"))
+    longer = met.groupBy("length").agg(F.sum("n").alias("n"))
+    longer = longer.select("length", F.coalesce(F.sum("n").over(W.orderBy(F.desc("length")).rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("_longer"))
+    before = F.coalesce(F.sum("n").over(W.partitionBy("length").orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    first = met.select("length", "part", before.alias("_before")).join(longer, "length").select("length", "part", (F.col("_longer") + F.col("_before")).alias("_first"))
+    out = rows.join(first, ["length", "part"])
+    return out.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.col("_first") + F.col("nth")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"), "ids")
 
 
 def pack(docs: DataFrame, path: str | None = None, length: int = LENGTH, end: int = END, ids: bool = False) -> DataFrame:
     """Per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (always 0), and with ``ids`` its ids."""
-    rows = materialise(cut(docs, path or vocabulary(), length, end, ids), "packed")
+    if ids:
+        return sequences(docs, path or vocabulary(), length, end)
+    rows = materialise(cut(docs, path or vocabulary(), length, end), "packed")
     # the places of a document's pieces follow from its length alone
     full, rest = F.floor(F.col("doc_tokens") / length), F.col("doc_tokens") % length
     digits = F.filter(F.array(*[F.lit(1 << b).cast("long") for b in range(length.bit_length() - 2, -1, -1)]), lambda d: F.col("_rest").bitwiseAND(d) != 0)
@@ -196,11 +238,11 @@ def pack(docs: DataFrame, path: str | None = None, length: int = LENGTH, end: in
     rows = rows.withColumns({"_full": full, "_rest": rest})
     rows = rows.select("*", F.posexplode(cuts).alias("_p", "length"))
     start = F.when(F.col("_p") < F.col("_full"), F.col("_p") * F.lit(length)).otherwise(F.col("doc_tokens") - F.col("_rest") % (2 * F.col("length")))
-    rows = rows.select("doc_id", start.cast("long").alias("start"), "length", F.get("crcs", F.col("_p")).alias("ids_crc32"), "doc_tokens", *([F.get("ids", F.col("_p")).alias("ids")] if ids else []))
+    rows = rows.select("doc_id", start.cast("long").alias("start"), "length", F.get("crcs", F.col("_p")).alias("ids_crc32"), "doc_tokens")
     narrow = rows.withColumn("_o", F.shiftrightunsigned(F.xxhash64("doc_id", "start", "ids_crc32"), 4)).withColumn("_one", F.lit(1).cast("long"))
     sizes = narrow.groupBy("length").agg(F.count(F.lit(1)).alias("n"))
     n = narrow.count()
     base = sizes.select("length", F.explode(F.transform(F.sequence(F.lit(0), F.lit(length.bit_length() - 1)), lambda b: F.pow(F.lit(2), b).cast("long"))).alias("_l"), "n").where("_l < length").groupBy("_l").agg(F.sum("n").alias("_base"))
     out = prefix_sum(narrow, ["length"], "_o", ["doc_id", "start"], "_one", "_rank", n, per_bucket=2048)
     out = out.join(F.broadcast(base), F.col("_l") == F.col("length"), "left")
-    return out.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.coalesce("_base", F.lit(0)) + F.col("_rank")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"), *(["ids"] if ids else []))
+    return out.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.coalesce("_base", F.lit(0)) + F.col("_rank")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
