@@ -70,6 +70,51 @@ def test_near_dedup_chain_beyond_the_star(spark):
     assert [r.doc_id for r in near_dedup.drop_near_duplicates(docs).collect()] == [0]
 
 
+def test_sketches_leave_out_no_similar_pair():
+    """Sets of 1 to 6,000 shingles, some of another width, one or two blocks to a unit; few pairs below 0.75 are left."""
+    rng, left, of, similar = np.random.default_rng(1), 0, 0, 0
+    for n in (1, 3, 20, 150, 150, 400, 400, 1500, 6000):
+        base, sets = rng.integers(1 << 64, size=n, dtype=np.uint64), []
+        for _ in range(24):
+            x, k = base.copy(), max(1, int(n * rng.uniform(0.02, 0.12)))
+            x[rng.choice(n, k, replace=False)] = rng.integers(1 << 64, size=k, dtype=np.uint64)
+            sets.append(np.unique(x[: max(1, int(n * rng.uniform(0.85, 1)))]))
+        unit = np.sort(rng.integers(3, size=24))
+        order = np.lexsort(([near_dedup.width_of(len(x)) for x in sets], unit))
+        sets, own, root = [sets[i] for i in order], np.where(unit == 1, np.arange(24) % 2, 0), rng.integers(20, size=24)
+        bits, size = [near_dedup.sketch(x).tobytes() for x in sets], np.array([len(x) for x in sets])
+        got = set(zip(*(x.tolist() for x in near_dedup.near_pairs(unit, own, root, size, bits)), strict=True))
+        nearest = set(zip(*(x.tolist() for x in near_dedup.near_pairs(unit, own, root, size, bits, nearest=True)), strict=True))
+        assert nearest <= got and {x for p in nearest for x in p} == {x for p in got for x in p}
+        for i in range(24):
+            for j in range(i + 1, 24):
+                if unit[i] != unit[j] or root[i] == root[j] or (unit[i] == 1 and own[i] == own[j]):
+                    assert (i, j) not in got
+                    continue
+                both = len(np.intersect1d(sets[i], sets[j]))
+                s = both / (len(sets[i]) + len(sets[j]) - both)
+                assert s < 0.8 or (i, j) in got
+                similar += s >= 0.8
+                of, left = of + (s < 0.75), left + (s < 0.75 and (i, j) in got)
+    assert similar > 50 and left < 0.02 * of
+
+
+@pytest.mark.parametrize("unit", [8, near_dedup.UNIT])
+def test_near_dedup_of_a_group_around_the_threshold(spark, unit, monkeypatch):
+    """300 copies of a text, each changed in places of its own: most pairs share a band and few are similar."""
+    monkeypatch.setattr(near_dedup.apart, "__defaults__", (near_dedup.SIMILAR, unit, False))
+    rng, rows = np.random.default_rng(5), []
+    for i in range(300):
+        x = [f"w{k}" for k in range(150)]
+        for at in rng.choice(150, rng.integers(1, 7), replace=False):
+            x[at] = f"n{i}-{at}"
+        rows.append((i, " ".join(x)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    want, _ = brute_survivors(rows)
+    assert 5 < len(want) < 250
+    assert Counter(r.doc_id for r in near_dedup.drop_near_duplicates(docs).collect()) == Counter(want)
+
+
 @pytest.mark.parametrize("hot", [1, suffix_dedup.HOT])
 def test_suffix_dedup_keeps_the_first_copy_of_a_repeated_row(spark, hot):
     passage = " ".join(f"p{i}" for i in range(60))
