@@ -1,11 +1,15 @@
-"""Shared helpers: word rules, materialised tables, exact prefix sums, bitmaps."""
+"""Shared helpers: word rules, materialised tables, exact prefix sums, bitmaps, memory of worker processes."""
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import math
 import tempfile
 import uuid
+from collections.abc import Callable, Hashable
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -102,3 +106,32 @@ def bitmap_of(df: DataFrame, col: str, bits: int) -> bytes:
     for r in rows:
         out[(r.b - 1) * 4096 : r.b * 4096] = r.m
     return bytes(out)
+
+
+_kept: dict[Hashable, object] = {}
+
+
+def kept(key: Hashable, make: Callable[[], object]) -> object:
+    """What this worker process keeps from task to task. It keeps one thing: what it has under another key goes first,
+    since Spark gives a worker that one operator used to the next one."""
+    if key not in _kept:
+        give_up()
+        _kept[key] = make()
+    return _kept[key]
+
+
+def give_up() -> None:
+    """Start or end of a task that keeps nothing: gives back what earlier tasks have kept here."""
+    if _kept:
+        _kept.clear()
+        gc.collect()
+    give_back()
+
+
+def give_back() -> None:
+    """Returns freed memory to the system: Arrow's pool and the C library hold on to that of past batches."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        pass

@@ -22,11 +22,11 @@ from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from provenjoin.llm.common import unused
+from provenjoin.llm.common import give_back, give_up, unused
 from provenjoin.llm.letters import letter_runs, packed, slot, unpacked
 from provenjoin.llm.sampling import labelled_sample
 
@@ -133,19 +133,19 @@ def identify(docs: DataFrame, learn: DataFrame, per_language: int = PER_LANGUAGE
     model = Trigrams({k: list(g) for k, g in sample.groupby("label")["text"]}) if len(sample) else None
     held = docs.sparkSession.sparkContext.broadcast(model)
 
-    def predict(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+    def predict(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        give_up()
         known: dict[str, int] = {}
         table = np.zeros((0, 0), np.float32)
         for texts in batches:
             model = held.value
             names, score = np.full(len(texts), UNKNOWN, object), np.zeros(len(texts))
-            texts = list(texts)
             at = 0
             while model and at < len(texts):
                 # as many documents as hold about 200,000 words
                 part, words, size = [], {}, 0
                 while at < len(texts) and (not part or size < 200_000):
-                    found = letters(texts[at]) if isinstance(texts[at], str) else []
+                    found = letters(texts[at].as_py() or "")
                     if found:
                         part.append(at)
                         words[at] = found
@@ -165,9 +165,12 @@ def identify(docs: DataFrame, learn: DataFrame, per_language: int = PER_LANGUAGE
                 share, best = infer(table[ids], starts)
                 names[part] = np.array(model.names, object)[best]
                 score[part] = np.clip(share[np.arange(len(part)), best], 0, 1)
-            yield pd.DataFrame({"lang_pred": names, "score": score})
+                del words
+            yield pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(score)], ["lang_pred", "score"])
+        del known, table
+        give_back()
 
-    udf = F.pandas_udf(predict, "lang_pred string, score double")
+    udf = F.arrow_udf(predict, "lang_pred string, score double")
     own = [F.col(f"`{c}`") for c in docs.columns]
     both = docs.select(F.struct(*own).alias("_doc"), udf("text").alias("_found"))
     return both.select("_doc.*", F.col("_found.lang_pred").alias(unused(docs.columns, "_lang_pred")), F.col("_found.score").alias(unused(docs.columns, "_score")))

@@ -20,16 +20,16 @@ from __future__ import annotations
 import re
 import zlib
 from collections.abc import Iterator
-from functools import lru_cache
 from itertools import chain
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from provenjoin.llm.common import materialise, prefix_sum
+from provenjoin.llm.common import give_back, kept, materialise, prefix_sum
 
 LENGTH, END = 2048, 1
 WORDS_KEPT = 600_000
@@ -157,10 +157,9 @@ class Encoder:
             yield from np.split(tokens, edges[:-1])
 
 
-@lru_cache(maxsize=2)
 def encoder(path: str) -> Encoder:
-    """One encoder a worker process, so that its words serve all tasks that run there."""
-    return Encoder(path)
+    """One encoder a worker process, so that its words serve all tasks that run there until another operator's do."""
+    return kept((Encoder, path), lambda: Encoder(path))
 
 
 def pieces(n: int, length: int = LENGTH) -> list[int]:
@@ -187,6 +186,8 @@ def cut(docs: DataFrame, path: str, length: int = LENGTH, end: int = END) -> Dat
 
 
 PIECE = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "part", "nth", "ids"]
+#: Texts of a batch that are Python's strings at once.
+TEXTS = 512
 
 
 def sequences(docs: DataFrame, path: str, length: int = LENGTH, end: int = END, most: int = 1 << 18) -> DataFrame:
@@ -194,29 +195,41 @@ def sequences(docs: DataFrame, path: str, length: int = LENGTH, end: int = END,
     of each length (part, nth), and what earlier tasks have of that length is added from one row a task and length.
     A worker holds about ``most`` ids of finished pieces, or one document's."""
 
-    def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         encode, part, met = encoder(path), TaskContext.get().partitionId(), dict.fromkeys((1 << b for b in range(length.bit_length())), 0)
+        give_back()
+
+        def found(ids: pa.Array, rows: list[tuple], cuts: list[np.ndarray]) -> pa.RecordBatch:
+            at, start, n, crc, whole, nth = (np.array(c, np.int64) for c in zip(*rows, strict=True))
+            flat = pa.array(np.concatenate(cuts).astype(np.int32))
+            each = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n)).astype(np.int32)), flat)
+            return pa.RecordBatch.from_arrays([ids.take(pa.array(at)), *map(pa.array, (start, n, crc, whole, np.full(len(n), part, np.int32), nth)), each], PIECE)
+
         for b in batches:
-            rows, size = [], 0
-            for d, x in zip(b["doc_id"], encode(list(b["text"])), strict=True):
-                x = np.append(x, np.uint32(end)).astype("<u4")
-                at = 0
-                for n in pieces(len(x), length):
-                    piece = x[at : at + n]
-                    rows.append((d, at, n, zlib.crc32(piece.tobytes()), len(x), part, met[n], piece.astype(np.int32)))
-                    met[n] += 1
-                    at += n
-                size += len(x)
-                if size >= most:
-                    yield pd.DataFrame(rows, columns=PIECE)
-                    rows, size = [], 0
-            yield pd.DataFrame(rows, columns=PIECE)
+            ids, text = b.column("doc_id"), b.column("text")
+            rows, cuts, size = [], [], 0
+            for at in range(0, len(text), TEXTS):
+                for i, x in enumerate(encode(text.slice(at, TEXTS).to_pylist()), at):
+                    x = np.append(x, np.uint32(end)).astype("<u4")
+                    start = 0
+                    for n in pieces(len(x), length):
+                        cuts.append(x[start : start + n])
+                        rows.append((i, start, n, zlib.crc32(cuts[-1].tobytes()), len(x), met[n]))
+                        met[n] += 1
+                        start += n
+                    size += len(x)
+                    if size >= most:
+                        yield found(ids, rows, cuts)
+                        rows, cuts, size = [], [], 0
+            if rows:
+                yield found(ids, rows, cuts)
+        give_back()
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     schema = f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, part int, nth long, ids array<int>"
-    rows = materialise(docs.select("doc_id", "text").mapInPandas(scan, schema), "sequences")
+    rows = materialise(docs.select("doc_id", "text").mapInArrow(scan, schema), "sequences")
     met = rows.groupBy("length", "part").agg(F.count(F.lit(1)).alias("n"))
     longer = met.groupBy("length").agg(F.sum("n").alias("n"))
     longer = longer.select("length", F.coalesce(F.sum("n").over(W.orderBy(F.desc("length")).rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("_longer"))
