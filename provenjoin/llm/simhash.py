@@ -19,7 +19,7 @@ other; other columns are ignored by ``near_duplicates`` and kept by ``drop_dupli
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 from itertools import combinations
 
 import numpy as np
@@ -44,6 +44,11 @@ def fingerprint_of(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -
         hashes = [xxh64_intdigest(b" ".join(words), seed)]
     else:
         hashes = [xxh64_intdigest(b" ".join(x), seed) for x in zip(*(words[i:] for i in range(shingle)), strict=False)]
+    return majority(hashes)
+
+
+def majority(hashes: Sequence[int] | np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
     counts = np.zeros(64, np.int64)
     for at in range(0, len(hashes), 1 << 16):
         h = np.array(hashes[at : at + (1 << 16)], "<u8")
