@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from provenjoin.operators.band import key_join
-from provenjoin.operators.interval import any_join
+from provenjoin.operators.interval import having_partner
 from provenjoin.operators.order import ordered
 from provenjoin.owner.trees import Sealed
 from provenjoin.proof import Proof
@@ -101,10 +101,8 @@ def prove_theta(r: Sealed, s: Sealed, predicate: str) -> Proof:
     """Any predicate over the columns of both: whole relations and marks."""
     a = r.rows.select(F.col("pos").alias("seq"), "row", "row.*")
     b = s.rows.select(F.col("pos").alias("seq_s"), F.col("row").alias("row_s"), "row.*")
-    # a semi join of tiles stops at a row's first partner in each and broadcasts no side
-    on = F.expr(predicate)
-    hits_r = any_join(a, b.drop("row_s"), on, "seq", "seq_s", s.n, "left_semi").select("seq").distinct().withColumn("_m", F.lit(True))
-    hits_s = any_join(b, a.drop("row"), on, "seq_s", "seq", r.n, "left_semi").select("seq_s").distinct().withColumn("_m", F.lit(True))
+    hits_r = having_partner(a, b.drop("row_s"), predicate, "seq", "seq_s", s.n).select("seq").distinct().withColumn("_m", F.lit(True))
+    hits_s = having_partner(b, a.drop("row"), predicate, "seq_s", "seq", r.n).select("seq_s").distinct().withColumn("_m", F.lit(True))
     marks_r = a.select("seq").join(hits_r, "seq", "left").select("seq", F.coalesce("_m", F.lit(False)).alias("mark"))
     marks_s = b.select("seq_s").join(hits_s, "seq_s", "left").select(F.col("seq_s").alias("seq"), F.coalesce("_m", F.lit(False)).alias("mark"))
     return Proof("theta", {"r": (r.header, r.signature), "s": (s.header, s.signature)}, {"rows_r": a.select("seq", "row"), "rows_s": b.select(F.col("seq_s").alias("seq"), F.col("row_s").alias("row")), "marks_r": marks_r, "marks_s": marks_s}, {"predicate": predicate})
